@@ -1,0 +1 @@
+"""Graphs: schemas, derivation from tables, generators, components."""
