@@ -4,7 +4,7 @@ An ARC record is a space-separated header line, a declared number of bytes and a
 start of a file says which header fields follow: version 1 has address, IP, date, type and length; version 2 adds
 result code, checksum, location, offset and file name before the length. Records are found by their declared lengths
 alone, so a payload may hold anything. A converted record gets a WARC-Record-ID derived from its archive and offset
-(reruns agree), a WARC-Date from the 14-digit ARC date, a WARC-Type, and block and payload digests; of records with
+(a file name is new in each run), a WARC-Date from the 14-digit ARC date, a WARC-Type, and block and payload digests; of records with
 equal payloads one is the response, the others are revisits that refer to it and carry no payload.
 
 Archives are gzip files with a member for each record, at most ARCHIVE_BYTES of records long unless one record is
