@@ -1,7 +1,7 @@
 """Exact deduplication by content sort, in DataFrame functions only.
 
-Normalised bytes are range-partitioned by sampled splitters, sorted externally, and equal neighbours, compared in
-full, collapse to one row. Before that, the copies inside one input split collapse the same way, so that a text which
+Normalised bytes (their head, then digest, then all of them) are range-partitioned by sampled splitters and sorted
+externally; equal neighbours, compared in full, collapse to one row. Before that, the copies inside one input split collapse the same way, so that a text which
 holds a large share of all rows reaches the range partition as one row for each split.
 
 Defined results. A null text is the empty text, and all empty texts (after normalisation) form one group. A null
@@ -17,6 +17,10 @@ from pyspark.sql import functions as F
 from partflow.llm.common import BLANKS, table, text_or_empty
 
 
+#: Characters of the sort key that splitters are drawn from.
+HEAD = 64
+
+
 def normalised(text: str = "text"):
     return F.translate(text_or_empty(text), BLANKS, "")
 
@@ -29,8 +33,10 @@ def content_classes(docs: DataFrame) -> DataFrame:
         F.spark_partition_id().alias("split"),
     )
     collapsed = rows.groupBy("body", "split").agg(F.max("best").alias("best"), F.count("*").alias("n"))
-    merged = collapsed.drop("split").repartitionByRange("body").groupBy("body").agg(F.max("best").alias("best"), F.sum("n").alias("group_size"))
-    return merged.select(F.sha2("body", 256).alias("text_sha256"), F.bitwise_not("best.back").alias("keep_id"), "group_size")
+    # Splitters are sampled on a bounded head and the digest, so that no sample carries whole texts to the driver.
+    keys = collapsed.select("body", F.substring("body", 1, HEAD).alias("head"), F.sha2("body", 256).alias("text_sha256"), "best", "n")
+    merged = keys.repartitionByRange("head", "text_sha256").groupBy("head", "text_sha256", "body").agg(F.max("best").alias("best"), F.sum("n").alias("group_size"))
+    return merged.select("text_sha256", F.bitwise_not("best.back").alias("keep_id"), "group_size")
 
 
 def decide(docs: DataFrame) -> DataFrame:
