@@ -92,12 +92,13 @@ def plan(docs: DataFrame, seed: int = SEED, **targets) -> DataFrame:
     return full.select("doc_id", "source", "size", "source_size", "target", passes.alias("passes"), (passes * F.col("size")).alias("taken"), at(0).alias("position"), at(1).alias("position2"), "tie")
 
 
-def positions(planned: DataFrame) -> DataFrame:
-    """The training order: a row for each time that a document is taken, range-sorted by position."""
+def positions(planned: DataFrame, sort: bool = True) -> DataFrame:
+    """The training order: a row for each time that a document is taken, range-sorted by position unless the caller will."""
     times = F.explode(F.filter(F.array("position", "position2"), lambda p: p.isNotNull())).alias("position")
-    return planned.select("doc_id", "source", "size", times).orderBy("position", "doc_id")
+    rows = planned.select("doc_id", "source", "size", times)
+    return rows.orderBy("position", "doc_id") if sort else rows
 
 
 def op10_curriculum(spark: SparkSession, sf_dir: str) -> DataFrame:
     planned = plan(table(spark, sf_dir, "documents"))
-    return planned.repartitionByRange("position").sortWithinPartitions("position", "doc_id").select("doc_id", "size", "source_size", "target", "taken", "position", "position2")
+    return planned.repartitionByRange("position", "doc_id").sortWithinPartitions("position", "doc_id").select("doc_id", "size", "source_size", "target", "taken", "position", "position2")
