@@ -29,13 +29,14 @@ class Workspace:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None) -> DataFrame:
-        """``df``, written once and read back. Shuffle files of what made it can go."""
+    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None, free: bool = True) -> DataFrame:
+        """``df``, written once and read back. With ``free``, shuffle files of what made it can go at once."""
         schema = df.schema
         df.write.parquet(self.path(name), mode="overwrite", compression="zstd", partitionBy=partition_by)
         del df
-        gc.collect()
-        self.spark._jvm.System.gc()
+        if free:
+            gc.collect()
+            self.spark._jvm.System.gc()
         return self.spark.read.schema(schema).parquet(self.path(name))
 
     def drop(self, name: str) -> None:
