@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from partflow.plans.ordering import ranked  # noqa: F401
 from partflow.storage import Workspace
 
 #: Characters of ``[\x20\x09-\x0D]``.
@@ -37,17 +38,3 @@ def maybe_in(big: DataFrame, keys: DataFrame, column: str) -> DataFrame:
         .where(F.col("_bits").bitwiseAND(bit) != 0)
         .select(*[big[c] for c in big.columns])
     )
-
-
-def ranked(ws: Workspace, df: DataFrame, order: list[Column], rank: str, tag: str) -> DataFrame:
-    """``df`` with its 0-based place in a global order, without a single-task window.
-
-    Rows are range-partitioned and sorted; a place is the offset of the partition (from its row count; one row for
-    each partition) plus the index inside it. The numbered rows are written first, since a second run of the
-    sampling could cut the ranges elsewhere.
-    """
-    ids = ws.keep(df.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_id", F.monotonically_increasing_id()), tag)
-    part = F.shiftright("_id", 33).alias("_part")
-    counts = ids.groupBy(part).agg(F.count("*").alias("_n"))
-    before = counts.alias("a").join(counts.alias("b"), F.col("b._part") < F.col("a._part"), "left").groupBy(F.col("a._part").alias("_part")).agg(F.coalesce(F.sum("b._n"), F.lit(0)).alias("_before"))
-    return ids.withColumn("_part", part).join(F.broadcast(before), "_part").withColumn(rank, F.col("_before") + F.col("_id").bitwiseAND(F.lit((1 << 33) - 1))).drop("_part", "_id", "_before")

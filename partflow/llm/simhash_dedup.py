@@ -22,7 +22,7 @@ from collections.abc import Iterator
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from partflow.graph.components import connected_components
+from partflow.operators.components import connected_components
 from partflow.llm.common import Workspace, maybe_in, table
 
 WORDS = 4
