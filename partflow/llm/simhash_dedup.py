@@ -5,10 +5,9 @@ A fingerprint is the majority of the 64 bits of the XXH64 of a text's word shing
 pair differs in at most one bit. Every segment is indexed under each of its variants with one bit deleted: segments at
 most one bit apart share the variant at that bit. Fingerprints that share a key are verified in full.
 
-Skew. Equal fingerprints collapse before the index. A key held by two fingerprints is verified from its minimum and
-maximum, with no second pass. A key held by more is cut into blocks of BLOCK fingerprints and all block pairs are
-searched as tasks of their own; each gives a spanning forest of its links, not the links, so no group is
-emitted as pairs and none is gathered in one task. Components come from star contraction. No candidate is dropped.
+Skew. Equal fingerprints collapse before the index. Each key gives a spanning forest of its links, not the links, so no
+group is emitted as pairs. A key held by more than 2 BLOCK fingerprints is cut into blocks, and every pair of blocks is
+a unit of its own, so no group is gathered in one task. Components come from star contraction. No candidate is dropped.
 
 Defined results. A null or blank text has the fingerprint zero and links like any other. A text of fewer words than a
 shingle is one shingle. Repeated rows get a row each. Rows with a null doc_id are linked, but name no component while
@@ -23,12 +22,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from partflow.operators.components import connected_components
-from partflow.llm.common import Workspace, maybe_in, table
+from partflow.llm.common import Workspace, table
 
 WORDS = 4
 BITS = 4
 SEED = 42
-BLOCK = 256
+BLOCK = 2048
 
 
 def fingerprint(text: str | None, words: int = WORDS) -> int:
@@ -85,17 +84,10 @@ def variants(fp: Column, bits: int) -> Column:
     return F.array(*[k.cast("long") for k in keys])
 
 
-def apart(a: Column, b: Column) -> Column:
-    return F.bit_count(a.bitwiseXOR(b))
-
-
 def _trees(values, bits: int) -> list[tuple[int, int]]:
     """A spanning forest of the links among a key's fingerprints."""
     import numpy as np
 
-    if len(values) == 2:
-        a, b = int(values[0]), int(values[1])
-        return [(a, b)] if ((a ^ b) & 0xFFFFFFFFFFFFFFFF).bit_count() <= bits else []
     links, left = [], np.ones(len(values), bool)
     marks = values.view(np.uint64)
     for start in range(len(values)):
@@ -114,39 +106,50 @@ def _trees(values, bits: int) -> list[tuple[int, int]]:
 def near_links(marks: DataFrame, bits: int = BITS) -> DataFrame:
     """Links (a, b) that connect the same fingerprints ``fp`` (distinct) as all pairs at most ``bits`` apart do."""
     index = marks.select("fp", F.explode(variants(F.col("fp"), bits)).alias("key"))
-    keys = index.groupBy("key").agg(F.count("*").alias("n"), F.min("fp").alias("a"), F.max("fp").alias("b"))
-    keys = Workspace(marks.sparkSession, "simhash").keep(keys.where("n > 1"), "keys")
-    twos = keys.where((F.col("n") == 2) & (apart(F.col("a"), F.col("b")) <= bits)).select("a", "b")
-    many = keys.where("n > 2").select("key", F.expr(f"cast(ceil(n / {BLOCK}) as int)").alias("blocks"))
-    held = maybe_in(index, many, "key").join(many, "key")
+    hot = index.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > 2 * BLOCK).select("key", F.expr(f"cast(ceil(n / {BLOCK}) as int)").alias("blocks"))
+    hot = Workspace(marks.sparkSession, "simhash").keep(hot, "hot")
+    held = index.join(hot, "key", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
     own = F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")
     other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("y")
     units = held.withColumn("x", own).select("key", "fp", "x", other).select("key", F.least("x", "y").alias("i"), F.greatest("x", "y").alias("j"), "fp")
 
     def search(frames: Iterator) -> Iterator:
-        import numpy as np
         import pandas as pd
 
         rest = None
         for frame in frames:
             rest = frame if rest is None else pd.concat([rest, frame], ignore_index=True)
-            unit = rest[["key", "i", "j"]].to_numpy()
-            cuts = np.flatnonzero((unit[1:] != unit[:-1]).any(axis=1)) + 1
+            cuts = _cuts(rest)
             if len(cuts):
-                yield out(rest["fp"].to_numpy()[: cuts[-1]], cuts[:-1])
+                yield _links(rest.iloc[: cuts[-1]], cuts[:-1], bits)
                 rest = rest.iloc[cuts[-1] :]
         if rest is not None and len(rest):
-            yield out(rest["fp"].to_numpy(), [])
+            yield _links(rest, [], bits)
 
-    def out(fps, cuts):
-        import numpy as np
-        import pandas as pd
+    return units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInPandas(search, "a long, b long").distinct()
 
-        links = [link for group in np.split(fps, cuts) for link in _trees(group, bits)]
-        return pd.DataFrame(links, columns=["a", "b"], dtype="int64")
 
-    found = units.repartition("key", "i", "j").sortWithinPartitions("key", "i", "j").mapInPandas(search, "a long, b long")
-    return twos.unionByName(found).distinct()
+def _cuts(rows):
+    """Where a unit (key, i, j) of sorted rows ends and the next begins."""
+    import numpy as np
+
+    unit = rows[["key", "i", "j"]].to_numpy()
+    return np.flatnonzero((unit[1:] != unit[:-1]).any(axis=1)) + 1
+
+
+def _links(rows, cuts, bits: int):
+    """Links of whole units: those of two fingerprints at once, the others by their spanning forests."""
+    import numpy as np
+    import pandas as pd
+
+    fps = rows["fp"].to_numpy()
+    bounds = np.concatenate([[0], cuts, [len(fps)]]).astype(np.int64)
+    n = np.diff(bounds)
+    a, b = fps[bounds[:-1][n == 2]], fps[bounds[:-1][n == 2] + 1]
+    near = np.bitwise_count((a ^ b).view(np.uint64)) <= bits
+    links = [link for s, e in zip(bounds[:-1][n > 2].tolist(), bounds[1:][n > 2].tolist(), strict=True) for link in _trees(fps[s:e], bits)]
+    both = np.concatenate([np.stack([a[near], b[near]], 1), np.array(links, np.int64).reshape(-1, 2)])
+    return pd.DataFrame({"a": both.min(1), "b": both.max(1)})
 
 
 def classes(docs: DataFrame, words: int = WORDS, bits: int = BITS) -> DataFrame:
