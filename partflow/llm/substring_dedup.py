@@ -32,6 +32,9 @@ from partflow.llm.common import Workspace, maybe_in, table, text_or_empty
 DEPTH = 200
 SPAN = 128
 ROLL = 16
+#: Places of a phrase that are looked into together.
+CELL = 8
+COLUMNS = "k1 long, k2 long, lo long, places int, lead int, alone boolean, near long, full long"
 #: Places of a text that are parsed at once.
 CHUNK = 1 << 19
 KEY = ["k1", "k2"]
@@ -79,7 +82,7 @@ def _bytes(text: str) -> bytes:
 
 
 def parse(texts: DataFrame, depth: int = DEPTH) -> DataFrame:
-    """k1, k2, lo, places, near, full of each phrase of each row (k1, k2, body)."""
+    """COLUMNS of each phrase of each row (k1, k2, body); ``lead`` is the trigger's distance from the first place."""
     shared = depth - SPAN + 1
 
     def run(frames: Iterator) -> Iterator:
@@ -95,21 +98,76 @@ def parse(texts: DataFrame, depth: int = DEPTH) -> DataFrame:
                 for lo, hi, at in phrases(data, depth):
                     near = np.fromiter((mark(view[i : i + shared]) for i in at.tolist()), np.uint64, len(at))
                     full = np.fromiter((mark(view[i : j + depth]) for i, j in zip(lo.tolist(), hi.tolist(), strict=True)), np.uint64, len(lo))
-                    out.append((np.full(len(lo), k1), np.full(len(lo), k2), lo, (hi - lo + 1).astype(np.int32), near.view(np.int64), full.view(np.int64)))
+                    out.append((np.full(len(lo), k1), np.full(len(lo), k2), lo, (hi - lo + 1).astype(np.int32), (at - lo).astype(np.int32), np.ones(len(lo), bool), near.view(np.int64), full.view(np.int64)))
                 if sum(len(o[0]) for o in out) > 200_000:
                     yield _frame(out)
                     out = []
             if out:
                 yield _frame(out)
 
-    return texts.select(*KEY, "body").mapInPandas(run, "k1 long, k2 long, lo long, places int, near long, full long")
+    return texts.select(*KEY, "body").mapInPandas(run, COLUMNS)
 
 
 def _frame(parts):
     import numpy as np
     import pandas as pd
 
-    return pd.DataFrame({c: np.concatenate([p[i] for p in parts]) for i, c in enumerate(["k1", "k2", "lo", "places", "near", "full"])})
+    return pd.DataFrame({c.split()[0]: np.concatenate([p[i] for p in parts]) for i, c in enumerate(COLUMNS.split(", "))})
+
+
+def cells(work: DataFrame, depth: int = DEPTH) -> DataFrame:
+    """COLUMNS of the cells of the listed phrases: CELL places each, counted back from the trigger.
+
+    All strings of a cell share the ``near`` bytes, which are taken as if no text or phrase had cut the cell short, so
+    that equal strings find equal ones; ``full`` covers the places that the phrase does have.
+    """
+
+    def run(frames: Iterator) -> Iterator:
+        import numpy as np
+        from xxhash import xxh3_64_intdigest as mark
+
+        for frame in frames:
+            out = []
+            for k1, k2, text, listed in zip(frame["k1"], frame["k2"], frame["body"], frame["listed"], strict=True):
+                view, rows = memoryview(_bytes(text)), []
+                for p in listed:
+                    first, last, at = p["lo"], p["lo"] + p["places"] - 1, p["lo"] + p["lead"]
+                    for q in range((at - last) // CELL, (at - first) // CELL + 1):
+                        end = at - CELL * q
+                        start = end - CELL + 1
+                        lo, hi = max(first, start), min(last, end)
+                        rows.append((lo, hi - lo + 1, p["alone"], mark(view[end : start + depth]), mark(view[lo : hi + depth])))
+                lo, places, alone, near, full = (np.array(c) for c in zip(*rows, strict=True))
+                n = len(lo)
+                out.append((np.full(n, k1), np.full(n, k2), lo, places.astype(np.int32), np.zeros(n, np.int32), alone, near.astype(np.uint64).view(np.int64), full.astype(np.uint64).view(np.int64)))
+                if sum(len(o[0]) for o in out) > 200_000:
+                    yield _frame(out)
+                    out = []
+            if out:
+                yield _frame(out)
+
+    return work.select(*KEY, "body", "listed").mapInPandas(run, COLUMNS)
+
+
+def narrow(ws: Workspace, rows: DataFrame, tag: str) -> tuple[DataFrame, DataFrame]:
+    """From rows of COLUMNS: places repeated as a whole, and by text the phrases (or cells) that are to be looked into.
+
+    Only rows whose ``near`` is not their own go on. One row stands for all with the same ``near`` and ``full``.
+    """
+    twice = ws.keep(rows.groupBy("near").agg(F.count("*").alias("n")).where("n > 1").select("near"), f"{tag}-near")
+    close = ws.keep(maybe_in(rows, twice, "near").join(twice, "near"), f"{tag}-close")
+    first = F.min(F.struct(*KEY, "lo", "places", "lead"))
+    dictionary = ws.keep(close.groupBy("near", "full").agg(F.count("*").alias("n"), F.min("alone").alias("alone"), first.alias("one")), f"{tag}-dictionary")
+    whole = close.where("alone").join(dictionary.where("n > 1").select("near", "full"), ["near", "full"]).select(*KEY, "lo", "places").distinct()
+    mixed = dictionary.groupBy("near").agg(F.count("*").alias("m"), F.max((F.col("n") == 1) & F.col("alone")).alias("open")).where("m > 1 AND open").select("near")
+    todo = dictionary.join(mixed, "near").select("one.*", ((F.col("n") == 1) & F.col("alone")).alias("alone"))
+    listed = todo.groupBy(*KEY).agg(F.collect_list(F.struct("lo", "places", "lead", "alone")).alias("listed"))
+    return ws.keep(whole, f"{tag}-whole"), ws.keep(listed, f"{tag}-todo")
+
+
+def _with_bodies(texts: DataFrame, todo: DataFrame) -> DataFrame:
+    bodies = maybe_in(texts.select(*KEY, "body"), todo, "k1").join(todo.select(*KEY), KEY, "left_semi").groupBy(*KEY).agg(F.first("body").alias("body"))
+    return bodies.join(todo, KEY)
 
 
 def suffixes(work: DataFrame, depth: int = DEPTH) -> DataFrame:
@@ -165,20 +223,15 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     ws = Workspace(docs.sparkSession, "substrings")
     texts = keyed(docs)
     parsed = ws.keep(parse(texts.where(F.octet_length("body") >= depth), depth), "phrases")
-    twice = ws.keep(parsed.groupBy("near").agg(F.count("*").alias("n")).where("n > 1").select("near"), "near")
-    close = ws.keep(maybe_in(parsed, twice, "near").join(twice, "near"), "close")
+    phrases_whole, todo = narrow(ws, parsed, "phrases")
     ws.drop("phrases")
-    first = F.min(F.struct(*KEY, "lo", "places"))
-    dictionary = ws.keep(close.groupBy("near", "full").agg(F.count("*").alias("n"), first.alias("one")), "dictionary")
-    whole = close.join(dictionary.where("n > 1").select("near", "full"), ["near", "full"]).select(*KEY, "lo", "places").distinct()
-    # One phrase for all its occurrences, where the dictionary has others with the same bytes after the trigger.
-    mixed = dictionary.groupBy("near").agg(F.count("*").alias("m")).where("m > 1").select("near")
-    todo = dictionary.join(mixed, "near").select("one.*", (F.col("n") == 1).alias("alone")).groupBy(*KEY).agg(F.collect_list(F.struct("lo", "places", "alone")).alias("listed"))
-    todo = ws.keep(todo, "todo")
-    bodies = maybe_in(texts.select(*KEY, "body"), todo, "k1").join(todo.select(*KEY), KEY, "left_semi").groupBy(*KEY).agg(F.first("body").alias("body"))
-    strings = ws.keep(suffixes(bodies.join(todo, KEY), depth), "strings")
+    small = ws.keep(cells(_with_bodies(texts, todo), depth), "cells")
+    cells_whole, todo = narrow(ws, small, "cells")
+    ws.drop("cells")
+    strings = ws.keep(suffixes(_with_bodies(texts, todo), depth), "strings")
     again = strings.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
     parts = strings.where("alone").join(again, ["h1", "h2"]).select(*KEY, "lo", F.lit(1).alias("places"))
+    whole = phrases_whole.unionByName(cells_whole)
     listed = whole.unionByName(parts).groupBy(*KEY).agg(F.collect_list(F.struct("lo", "places")).alias("listed"))
     return ws.keep(spans(listed, depth), "spans")
 
