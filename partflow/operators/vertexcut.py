@@ -15,6 +15,7 @@ from partflow.functions.hashing import capacity, edge_mix, mix
 from partflow.operators.measures import cover
 from partflow.operators.rebalance import local_stats, pick_cancelled, plan_cancellations
 from partflow.operators.updates import apply_updates, arcs, net, vertices
+from partflow.plans.local import LOCAL_EDGES, expansion_rounds
 from partflow.plans.state import Accounting, PartitionState, small
 from partflow.storage import Workspace
 
@@ -94,7 +95,7 @@ def restarts(free: DataFrame, parts: list[int], seed: int, number: int) -> DataF
 # ---------------------------------------------------------------- runs
 
 
-def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[int, int], start: DataFrame | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, max_rounds: int = 2000) -> tuple[DataFrame, Accounting]:
+def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[int, int], start: DataFrame | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, max_rounds: int = 2000, local_edges: int = LOCAL_EDGES) -> tuple[DataFrame, Accounting]:
     """Assigns every free edge. ``taken``: assigned segments (u, v, part); ``held``: size of each part; ``start``: seeds (part, v).
 
     Returns all assigned edges and the account of the rounds.
@@ -103,6 +104,8 @@ def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[i
     ws, log, size = Workspace(spark, "grow"), Accounting(), dict(held)
     free = ws.keep(free.select("u", "v"), "free0", free=False)
     left = free.count()
+    if left <= local_edges:
+        return _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part)
     cov = ws.keep(_covered(taken, spark), "cover0", free=False)
     for number in range(1, max_rounds + 1):
         if not left:
@@ -156,6 +159,33 @@ def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[i
     return ws.keep(_union(taken), "result", free=False), log
 
 
+def _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part):
+    """The rounds on arrays: free edges and the cover of their vertices go to one task; their number was checked."""
+    spark = free.sparkSession
+    first = None if start is None else [(r["part"], r["v"]) for r in start.select("part", "v").collect()]
+    rows = free.select("u", "v", F.lit(None).cast("int").alias("part"))
+    if taken:
+        rows = rows.unionByName(_covered(taken, spark).join(vertices(free), "v", "left_semi").select(F.col("v").alias("u"), F.lit(None).cast("long").alias("v"), "part"))
+
+    def run(frames):
+        import numpy as np
+        import pandas as pd
+
+        got = pd.concat([pd.DataFrame({"u": [], "v": [], "part": []}), *frames])
+        own = got["part"].isna()
+        cov = got[~own]
+        u, v = got.loc[own, "u"].to_numpy(np.int64), got.loc[own, "v"].to_numpy(np.int64)
+        part, rounds = expansion_rounds(u, v, cov["u"].to_numpy(np.int64), cov["part"].to_numpy(np.int64), k, cap, size, first, k_select, select_frac, seed, two_hop, one_part)
+        yield pd.DataFrame({"u": u, "v": v, "part": part, "note": pd.Series([None] * len(u), dtype=object)})
+        yield pd.DataFrame({"u": range(len(rounds)), "v": 0, "part": 0, "note": [",".join(map(str, r)) for r in rounds]})
+
+    done = ws.keep(rows.coalesce(1).mapInPandas(run, "u long, v long, part int, note string"), "local", free=False)
+    log = Accounting()
+    for r in done.where("note IS NOT NULL").orderBy("u").collect():
+        log.add(**dict(zip(("rows", "assigned", "restarts", "one_hop", "two_hop"), map(int, r["note"].split(",")), strict=True)))
+    return _union([*taken, done.where("note IS NULL")]), log
+
+
 def _union(parts: list[DataFrame]) -> DataFrame:
     out = parts[0].select("u", "v", F.col("part").cast("int").alias("part"))
     for p in parts[1:]:

@@ -5,6 +5,8 @@ from __future__ import annotations
 import gc
 import tempfile
 import uuid
+import zipfile
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -19,10 +21,25 @@ def shared_dir(spark: SparkSession) -> str:
     return place.rstrip("/")
 
 
+def ship(spark: SparkSession) -> None:
+    """Sends this package to the Python workers, once for each context; they may not have it on their path."""
+    context = spark.sparkContext
+    if getattr(context, "_partflow_sent", False):
+        return
+    here = Path(__file__).parent
+    archive = Path(tempfile.mkdtemp(prefix="partflow-")) / "partflow.zip"
+    with zipfile.ZipFile(archive, "w") as out:
+        for file in sorted(here.rglob("*.py")):
+            out.write(file, file.relative_to(here.parent))
+    context.addPyFile(str(archive))
+    context._partflow_sent = True
+
+
 class Workspace:
     """Tables written to the shared folder. They cut lineage and survive lost executors, unlike a local checkpoint."""
 
     def __init__(self, spark: SparkSession, name: str) -> None:
+        ship(spark)
         self.spark = spark
         self.root = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
