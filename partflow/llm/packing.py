@@ -23,6 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from partflow.llm.common import table
+from partflow.storage import ship
 
 LONGEST = 4096
 END_ID = 2
@@ -114,6 +115,7 @@ def pieces(docs: DataFrame, path: str | None = None, longest: int = LONGEST, end
     if longest & (longest - 1):
         raise ValueError("the longest length is a power of two")
     path = path or vocabulary()
+    ship(docs.sparkSession)
     end = end_id.to_bytes(4, "little")
 
     def cut(frames: Iterator) -> Iterator:
