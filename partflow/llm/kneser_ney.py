@@ -97,7 +97,7 @@ def estimate(ws: Workspace, top: DataFrame, order: int = ORDER) -> DataFrame:
         y = F.when(F.col("n1") > 0, F.col("n1") / (F.col("n1") + 2 * F.col("n2"))).otherwise(0.5)
         off = lambda i: F.greatest(F.lit(0.05), F.least(F.lit(i - 0.05), F.when(F.col(f"n{i}") > 0, i - (i + 1) * y * F.col(f"n{i + 1}") / F.col(f"n{i}")).otherwise(i / 2.0)))
         spread = spread.select("lang", *[off(i).alias(f"d{i}") for i in (1, 2, 3)])
-        rows = counts[k].join(spread, "lang").withColumn("h", F.shiftright("g", 8)).withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
+        rows = counts[k].join(F.broadcast(spread), "lang")  # a row for each language.withColumn("h", F.shiftright("g", 8)).withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
         contexts = rows.groupBy("lang", "h").agg(F.sum("c").cast("double").alias("total"), F.sum("d").alias("left"))
         rows = rows.join(contexts, ["lang", "h"]).withColumn("own", (F.col("c") - F.col("d")) / F.col("total")).withColumn("w", F.col("left") / F.col("total"))
         if lower is None:
@@ -211,11 +211,11 @@ def classify(docs: DataFrame, labels: DataFrame, order: int = ORDER, quantile: f
     shards = write_shards(ws, estimate(ws, top, order))
     trained = top.select("lang").distinct()
     got = ws.keep(scores(docs, ws.path("shards"), shards, order), "scores")
-    held = got.join(good.where("held_out").select("doc_id"), "doc_id", "left_semi").where("n > 0").join(trained, "lang", "left_semi")
+    held = got.join(good.where("held_out").select("doc_id"), "doc_id", "left_semi").where("n > 0").join(F.broadcast(trained), "lang", "left_semi")
     means = held.groupBy("lang").agg((F.sum("cost") / F.sum("n")).alias("mean"))
     score = (F.col("cost") + PULL * F.col("mean")) / (F.col("n") + PULL)
-    cuts = held.join(means, "lang").withColumn("score", score).groupBy("lang").agg(F.first("mean").alias("mean"), (F.percentile_approx("score", quantile, 10_000) * (1 + SLACK)).alias("threshold"))
-    judged = got.join(cuts, "lang", "left").withColumn("score", F.when(F.col("n") > 0, score))
+    cuts = held.join(F.broadcast(means), "lang").withColumn("score", score).groupBy("lang").agg(F.first("mean").alias("mean"), (F.percentile_approx("score", quantile, 10_000) * (1 + SLACK)).alias("threshold"))
+    judged = got.join(F.broadcast(cuts), "lang", "left").withColumn("score", F.when(F.col("n") > 0, score))
     mean = F.when((F.col("n") > 0) & F.col("mean").isNotNull(), F.exp(F.col("cost") / F.col("n")))
     return judged.select("doc_id", "lang", F.col("n").alias("n_bytes"), mean.alias("perplexity"), "score", "threshold", F.coalesce(F.col("score") <= F.col("threshold"), F.lit(True)).alias("kept"))
 
