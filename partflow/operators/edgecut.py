@@ -77,7 +77,10 @@ def grow_vertices(edges: DataFrame, kept: DataFrame, k: int, cap: int, start: li
     size = {p: held.get(p, 0) for p in range(1, k + 1)}
     todo = ws.keep(vertices(edges).join(kept, "v", "left_anti"), "todo", free=False)
     links = ws.keep(arcs_of(edges, todo), "links", free=False)
-    if links.count() <= 2 * local_edges:
+    n_links = links.count()
+    if not n_links:
+        return kept, log
+    if n_links <= 2 * local_edges:
         done, rounds = _one_task(ws, links, kept, k, cap, size, start, k_select, select_frac, seed, weights, parts_open)
         for r in rounds:
             log.add(**dict(zip(("rows", "assigned", "restarts"), r, strict=True)))

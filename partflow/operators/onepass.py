@@ -57,7 +57,10 @@ def _edge_pass(free, kept, k: int, cap: int, lam: float, seed: int, cases: bool,
     size = {p: held.get(p, 0) for p in range(1, k + 1)}
     ends = vertices(free)
     cov = cover(kept).join(ends, "v", "left_semi")
-    if free.count() <= local_edges:
+    n_free = free.count()
+    if not n_free:
+        return kept.select("u", "v", "part").limit(0)
+    if n_free <= local_edges:
         rows = free.select("u", "v", F.lit(None).cast("int").alias("part"), F.lit(0).cast("long").alias("cnt")).unionByName(cov.select(F.col("v").alias("u"), F.lit(None).cast("long").alias("v"), "part", "cnt"))
 
         def run(frames):
@@ -213,7 +216,10 @@ def _vertex_pass(edges, todo, kept, k: int, cap: int, seed: int, batches: int, l
     size = {p: held.get(p, 0) for p in range(1, k + 1)}
     n_edges, n_vertices = edges.count(), vertices(edges).count()
     links = ws.keep(arcs(edges).join(todo.select(F.col("v").alias("src")), "src", "left_semi").join(kept.select(F.col("v").alias("dst"), "part"), "dst", "left"), "links", free=False)
-    if links.count() <= 2 * local_edges:
+    n_links = links.count()
+    if not n_links:
+        return kept.limit(0)
+    if n_links <= 2 * local_edges:
         price = PPM * 1.5 * (math.sqrt(k) * n_edges / (n_vertices * math.sqrt(n_vertices))) if n_vertices else 0.0
 
         def run(frames):

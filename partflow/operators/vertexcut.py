@@ -104,6 +104,8 @@ def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[i
     ws, log, size = Workspace(spark, "grow"), Accounting(), dict(held)
     free = ws.keep(free.select("u", "v"), "free0", free=False)
     left = free.count()
+    if not left:
+        return _union(taken), log
     if left <= local_edges:
         return _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part)
     cov = ws.keep(_covered(taken, spark), "cover0", free=False)
