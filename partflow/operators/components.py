@@ -43,9 +43,9 @@ def connected_components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
     """
     ws = Workspace(links.sparkSession, "components")
     rows = links.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a IS NOT NULL AND b IS NOT NULL")
-    nodes = ws.keep(rows.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes")
+    nodes = ws.keep(rows.select(F.explode(F.array("a", "b")).alias("node")).distinct(), "nodes", compact=True)
     stars = rows.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).mapInPandas(forest, "a long, b long").distinct()
-    stars, mark = _mark(ws.keep(stars, "round0"))
+    stars, mark = _mark(ws.keep(stars, "round0", compact=True))
     for turn in range(1, max_rounds + 1):
         if not mark[0]:
             break
@@ -55,7 +55,7 @@ def connected_components(links: DataFrame, max_rounds: int = 60) -> DataFrame:
         least = large.groupBy("a").agg(F.min("b").alias("m"))
         small = large.join(least, "a")
         after = small.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).unionByName(least.select("a", F.col("m").alias("b"))).distinct()
-        before, (stars, mark) = mark, _mark(ws.keep(after, f"round{turn}"))
+        before, (stars, mark) = mark, _mark(ws.keep(after, f"round{turn}", compact=True))
         if turn > 1:
             ws.drop(f"round{turn - 2}")
         if mark == before:

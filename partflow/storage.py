@@ -46,9 +46,14 @@ class Workspace:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None, free: bool = True) -> DataFrame:
-        """``df``, written once and read back. With ``free``, shuffle files of what made it can go at once."""
+    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None, free: bool = True, compact: bool = False) -> DataFrame:
+        """``df``, written once and read back. With ``free``, shuffle files of what made it can go at once.
+
+        ``compact`` is for tables of short rows: they are dealt to as many files as the cluster has cores.
+        """
         schema = df.schema
+        if compact:
+            df = df.repartition(self.spark.sparkContext.defaultParallelism)
         df.write.parquet(self.path(name), mode="overwrite", compression="zstd", partitionBy=partition_by)
         del df
         if free:
