@@ -85,7 +85,7 @@ class BlobLedger:
         if self.updates:
             new = new.join(self.known().select("blob"), "blob", "left_anti")
         rows = scan(new)
-        rows.withColumn("rules", F.lit(self.rules)).select(*[x.split()[0] for x in LEDGER_SCHEMA.split(", ")]).write.parquet(f"{self.path}/update={self.updates}")
+        rows.withColumn("rules", F.lit(self.rules)).select(*[x.split()[0] for x in LEDGER_SCHEMA.split(", ")]).repartition(self.spark.sparkContext.defaultParallelism).write.parquet(f"{self.path}/update={self.updates}")
         self.updates += 1
 
     def paths(self, docs: DataFrame) -> DataFrame:
