@@ -154,15 +154,15 @@ def narrow(ws: Workspace, rows: DataFrame, tag: str) -> tuple[DataFrame, DataFra
 
     Only rows whose ``near`` is not their own go on. One row stands for all with the same ``near`` and ``full``.
     """
-    twice = ws.keep(rows.groupBy("near").agg(F.count("*").alias("n")).where("n > 1").select("near"), f"{tag}-near")
-    close = ws.keep(maybe_in(rows, twice, "near").join(twice, "near"), f"{tag}-close")
+    twice = ws.keep(rows.groupBy("near").agg(F.count("*").alias("n")).where("n > 1").select("near"), f"{tag}-near", compact=True)
+    close = ws.keep(maybe_in(rows, twice, "near").join(twice, "near"), f"{tag}-close", compact=True)
     first = F.min(F.struct(*KEY, "lo", "places", "lead"))
-    dictionary = ws.keep(close.groupBy("near", "full").agg(F.count("*").alias("n"), F.min("alone").alias("alone"), first.alias("one")), f"{tag}-dictionary")
+    dictionary = ws.keep(close.groupBy("near", "full").agg(F.count("*").alias("n"), F.min("alone").alias("alone"), first.alias("one")), f"{tag}-dictionary", compact=True)
     whole = close.where("alone").join(dictionary.where("n > 1").select("near", "full"), ["near", "full"]).select(*KEY, "lo", "places").distinct()
     mixed = dictionary.groupBy("near").agg(F.count("*").alias("m"), F.max((F.col("n") == 1) & F.col("alone")).alias("open")).where("m > 1 AND open").select("near")
     todo = dictionary.join(mixed, "near").select("one.*", ((F.col("n") == 1) & F.col("alone")).alias("alone"))
     listed = todo.groupBy(*KEY).agg(F.collect_list(F.struct("lo", "places", "lead", "alone")).alias("listed"))
-    return ws.keep(whole, f"{tag}-whole"), ws.keep(listed, f"{tag}-todo")
+    return ws.keep(whole, f"{tag}-whole", compact=True), ws.keep(listed, f"{tag}-todo", compact=True)
 
 
 def _with_bodies(texts: DataFrame, todo: DataFrame) -> DataFrame:
@@ -225,15 +225,15 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     parsed = ws.keep(parse(texts.where(F.octet_length("body") >= depth), depth), "phrases")
     phrases_whole, todo = narrow(ws, parsed, "phrases")
     ws.drop("phrases")
-    small = ws.keep(cells(_with_bodies(texts, todo), depth), "cells")
-    cells_whole, todo = narrow(ws, small, "cells")
-    ws.drop("cells")
-    strings = ws.keep(suffixes(_with_bodies(texts, todo), depth), "strings")
+    small = ws.keep(cells(_with_bodies(texts, todo), depth), "cells", compact=True)
+    cells_whole, todo = narrow(ws, small, "cells", compact=True)
+    ws.drop("cells", compact=True)
+    strings = ws.keep(suffixes(_with_bodies(texts, todo), depth), "strings", compact=True)
     again = strings.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
     parts = strings.where("alone").join(again, ["h1", "h2"]).select(*KEY, "lo", F.lit(1).alias("places"))
     whole = phrases_whole.unionByName(cells_whole)
     listed = whole.unionByName(parts).groupBy(*KEY).agg(F.collect_list(F.struct("lo", "places")).alias("listed"))
-    return ws.keep(spans(listed, depth), "spans")
+    return ws.keep(spans(listed, depth), "spans", compact=True)
 
 
 def removals(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
