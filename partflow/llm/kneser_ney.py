@@ -97,7 +97,8 @@ def estimate(ws: Workspace, top: DataFrame, order: int = ORDER) -> DataFrame:
         y = F.when(F.col("n1") > 0, F.col("n1") / (F.col("n1") + 2 * F.col("n2"))).otherwise(0.5)
         off = lambda i: F.greatest(F.lit(0.05), F.least(F.lit(i - 0.05), F.when(F.col(f"n{i}") > 0, i - (i + 1) * y * F.col(f"n{i + 1}") / F.col(f"n{i}")).otherwise(i / 2.0)))
         spread = spread.select("lang", *[off(i).alias(f"d{i}") for i in (1, 2, 3)])
-        rows = counts[k].join(F.broadcast(spread), "lang")  # a row for each language.withColumn("h", F.shiftright("g", 8)).withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
+        # ``spread`` has a row for each language.
+        rows = counts[k].join(F.broadcast(spread), "lang").withColumn("h", F.shiftright("g", 8)).withColumn("d", F.when(F.col("c") == 1, F.col("d1")).when(F.col("c") == 2, F.col("d2")).otherwise(F.col("d3")))
         contexts = rows.groupBy("lang", "h").agg(F.sum("c").cast("double").alias("total"), F.sum("d").alias("left"))
         rows = rows.join(contexts, ["lang", "h"]).withColumn("own", (F.col("c") - F.col("d")) / F.col("total")).withColumn("w", F.col("left") / F.col("total"))
         if lower is None:

@@ -68,7 +68,7 @@ def fingerprints(docs: DataFrame, words: int = WORDS) -> DataFrame:
 
 def segments(bits: int) -> list[tuple[int, int]]:
     """(offset, width) of the segments, the fewest of which one differs by at most one bit."""
-    count = bits // 2 + 1
+    count = max(2, bits // 2 + 1)
     widths = [64 // count + (i < 64 % count) for i in range(count)]
     return [(sum(widths[:i]), w) for i, w in enumerate(widths)]
 

@@ -226,8 +226,8 @@ def repeated_spans(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     phrases_whole, todo = narrow(ws, parsed, "phrases")
     ws.drop("phrases")
     small = ws.keep(cells(_with_bodies(texts, todo), depth), "cells", compact=True)
-    cells_whole, todo = narrow(ws, small, "cells", compact=True)
-    ws.drop("cells", compact=True)
+    cells_whole, todo = narrow(ws, small, "cells")
+    ws.drop("cells")
     strings = ws.keep(suffixes(_with_bodies(texts, todo), depth), "strings", compact=True)
     again = strings.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
     parts = strings.where("alone").join(again, ["h1", "h2"]).select(*KEY, "lo", F.lit(1).alias("places"))
