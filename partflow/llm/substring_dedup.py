@@ -137,9 +137,10 @@ def cells(work: DataFrame, depth: int = DEPTH) -> DataFrame:
                         start = end - CELL + 1
                         lo, hi = max(first, start), min(last, end)
                         rows.append((lo, hi - lo + 1, p["alone"], mark(view[end : start + depth]), mark(view[lo : hi + depth])))
-                lo, places, alone, near, full = (np.array(c) for c in zip(*rows, strict=True))
+                kinds = (np.int64, np.int32, bool, np.uint64, np.uint64)
+                lo, places, alone, near, full = (np.array(c, kind) for c, kind in zip(zip(*rows, strict=True), kinds, strict=True))
                 n = len(lo)
-                out.append((np.full(n, k1), np.full(n, k2), lo, places.astype(np.int32), np.zeros(n, np.int32), alone, near.astype(np.uint64).view(np.int64), full.astype(np.uint64).view(np.int64)))
+                out.append((np.full(n, k1), np.full(n, k2), lo, places, np.zeros(n, np.int32), alone, near.view(np.int64), full.view(np.int64)))
                 if sum(len(o[0]) for o in out) > 200_000:
                     yield _frame(out)
                     out = []

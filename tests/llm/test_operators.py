@@ -294,7 +294,7 @@ def test_shards_score_alike(spark, monkeypatch):
     top = ws.keep(kneser_ney.ngram_counts(docs.select("lang", "text")), "top")
     model = ws.keep(kneser_ney.estimate(ws, top), "m")
     one = kneser_ney.write_shards(ws, model, "one")
-    monkeypatch.setattr(kneser_ney, "SHARD_ROWS", 300)
+    monkeypatch.setattr(kneser_ney, "SHARD_ROWS", 50)
     many = kneser_ney.write_shards(ws, model, "many")
     assert one == 1 and many > 1
     a = {r["doc_id"]: r["cost"] for r in kneser_ney.scores(docs, ws.path("one"), one).collect()}
