@@ -21,7 +21,8 @@ def exact_search(edges: list[tuple[int, int]], k: int, eps_ppm: int, spark, kind
     digit = lambda i: F.expr(f"cast((id div {k**i}) % {k} as int)")
     rows = spark.range(k**n).select("id", F.array(*[digit(i) for i in range(n)]).alias("p"))
     for j in range(k):
-        rows = rows.where(F.size(F.filter("p", lambda x, j=j: x == j)) <= cap)
+        held = F.aggregate("p", F.lit(0), lambda n, x: n + (x == F.lit(j)).cast("int"))  # noqa: B023
+        rows = rows.where(held <= cap)
     total = F.lit(0)
     if kind == "vertices":
         for a, b in edges:
