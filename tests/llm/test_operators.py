@@ -136,6 +136,44 @@ def test_near_links_lose_no_component(spark, bits):
     assert {f: got.get(f, f) for f in fps} == up
 
 
+def test_similar_classes_equal_brute_force(spark):
+    """Near copies at several rates of changed words, unrelated and blank texts, against every pair."""
+    import random
+
+    import numpy as np
+
+    rng = random.Random(5)
+    vocab = [f"w{i}" for i in range(3000)]
+    made = []
+    for _ in range(12):
+        base = rng.choices(vocab, k=rng.choice([6, 40, 150, 400]))
+        made += [" ".join(w if rng.random() > rate else rng.choice(vocab) for w in base) for rate in (0, 0.005, 0.01, 0.02, 0.05)]
+    made += [None, "", " ", made[0], made[0].upper()]
+    rows = list(enumerate(made))
+
+    def marks(text):
+        h = np.unique(simhash_dedup.shingle_hashes(text, 5))
+        return np.array([simhash_dedup.majority(h), simhash_dedup.second_fingerprint(h)], np.uint64)
+
+    fps = [marks(t) for t in made]
+
+    def meet(a, b):
+        gaps = [int(x) for x in a ^ b]
+        return any(((g >> o) & ((1 << w) - 1)).bit_count() <= 1 for g in gaps for o, w in simhash_dedup.segments(5))
+
+    root = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if fps[i][0] == fps[j][0] or (meet(fps[i], fps[j]) and simhash_dedup._near(fps[i], fps[j][None], simhash_dedup.SIMILAR_BITS)[0]):
+                keep, gone = sorted((root[i], root[j]))
+                root = [keep if r == gone else r for r in root]
+    frame = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.component_id for r in simhash_dedup.similar_classes(frame).collect()}
+    assert got == dict(enumerate(root))
+    assert {root[i] // 5 for i in range(60)} == set(range(12))
+    assert simhash_dedup.similar_classes(frame.where("doc_id < 0")).count() == 0
+
+
 def test_substrings(docs):
     rows = [(i, t.encode()) for i, t in rows_of(docs)]
     seen = Counter(b[x : x + 200] for _, b in rows for x in range(len(b) - 199))
