@@ -63,11 +63,15 @@ def inverse_schedule(share: Column, slope: Column) -> Column:
     return F.when(F.abs(slope) < 1e-9, share).otherwise((F.sqrt(steady * steady + 4 * slope * share) - steady) / (2 * slope))
 
 
-def plan(docs: DataFrame, seed: int = SEED, **targets) -> DataFrame:
-    """doc_id, source, size, source_size, target, passes, taken, position, position2 of every row of ``docs``."""
+def plan(docs: DataFrame, seed: int = SEED, mark: Column | None = None, **targets) -> DataFrame:
+    """doc_id, source, size, source_size, target, passes, taken, position, position2 of every row of ``docs``.
+
+    ``mark``, if given, is a column of ``docs`` to carry along, which tells rows of one doc_id apart.
+    """
     ws = Workspace(docs.sparkSession, "mixture")
     order = F.xxhash64(F.lit(seed), "doc_id")
-    rows = ws.keep(docs.select("doc_id", "source", word_count(text_or_empty()).alias("size"), order.alias("order")).withColumn("tie", F.monotonically_increasing_id()), "sizes")
+    marks = [] if mark is None else ["mark"]
+    rows = ws.keep(docs.select("doc_id", "source", *([] if mark is None else [mark.alias("mark")]), word_count(text_or_empty()).alias("size"), order.alias("order")).withColumn("tie", F.monotonically_increasing_id()), "sizes")
     goals = source_targets(ws, rows, **targets)
     slices = max(1, -(-rows.count() // SLICE_ROWS))
     rows = rows.withColumn("slice", F.floor((F.col("order").cast("double") / 2.0**64 + 0.5) * slices).cast("long"))
@@ -75,7 +79,7 @@ def plan(docs: DataFrame, seed: int = SEED, **targets) -> DataFrame:
     sums = rows.groupBy(*key).agg(F.sum("size").alias("words"))
     ahead = Window.partitionBy("source").orderBy("slice").rowsBetween(Window.unboundedPreceding, -1)
     starts = sums.withColumn("start", F.coalesce(F.sum("words").over(ahead), F.lit(0))).drop("words")
-    inside = Window.partitionBy(*key).orderBy("order", "doc_id", "size", "tie").rowsBetween(Window.unboundedPreceding, -1)
+    inside = Window.partitionBy(*key).orderBy("order", "doc_id", "size", *marks, "tie").rowsBetween(Window.unboundedPreceding, -1)
     queued = rows.withColumn("inside", F.coalesce(F.sum("size").over(inside), F.lit(0))).withColumn("null", F.col("source").isNull()).withColumn("name", F.coalesce("source", F.lit("")))
     starts = starts.select(F.coalesce("source", F.lit("")).alias("name"), F.col("source").isNull().alias("null"), "slice", "start")
     goals = goals.select(F.coalesce("source", F.lit("")).alias("name"), F.col("source").isNull().alias("null"), "source_size", "target", "place")
@@ -89,13 +93,13 @@ def plan(docs: DataFrame, seed: int = SEED, **targets) -> DataFrame:
     slope = F.get(F.array(F.lit(-0.5), F.lit(0.0), F.lit(0.5)), (F.col("place") % 3).cast("int"))
     share = lambda turn: F.least(F.lit(1.0), F.when(F.col("target") > 0, (before + turn * F.col("source_size")) / F.col("target")).otherwise(0.0))
     at = lambda turn: F.when(passes > turn, inverse_schedule(share(turn), slope))
-    return full.select("doc_id", "source", "size", "source_size", "target", passes.alias("passes"), (passes * F.col("size")).alias("taken"), at(0).alias("position"), at(1).alias("position2"), "tie")
+    return full.select("doc_id", *marks, "source", "size", "source_size", "target", passes.alias("passes"), (passes * F.col("size")).alias("taken"), at(0).alias("position"), at(1).alias("position2"), "tie")
 
 
 def positions(planned: DataFrame, sort: bool = True) -> DataFrame:
     """The training order: a row for each time that a document is taken, range-sorted by position unless the caller will."""
     times = F.explode(F.filter(F.array("position", "position2"), lambda p: p.isNotNull())).alias("position")
-    rows = planned.select("doc_id", "source", "size", times)
+    rows = planned.select("doc_id", *[c for c in ("mark",) if c in planned.columns], "source", "size", times)
     return rows.orderBy("position", "doc_id") if sort else rows
 
 
