@@ -11,7 +11,7 @@ shard in turn. Neither documents nor their n-grams are shuffled.
 
 A document's score is its mean negative log probability, drawn towards its language's mean by PULL bytes (a short text
 says little). A language's threshold is a quantile of the scores of trusted rows that were held out of training (a
-fifth, by hash of doc_id), times 1 + SLACK. Rows above it are dropped.
+fifth, by hash of doc_id). Rows above it are dropped.
 
 Defined results. A null or empty text has no perplexity and is kept (nothing speaks against it); so is a row whose language is null or
 has no trusted text or no held-out row. Labels without a document and repeated labels add nothing. Repeated rows get a row each, and
@@ -30,7 +30,6 @@ from partflow.llm.common import Workspace, maybe_in, table
 ORDER = 5
 HELD_OUT = 5
 QUANTILE = 0.995
-SLACK = 0.15
 PULL = 100.0
 SHARD_ROWS = 4_000_000
 CHUNK = 1 << 23
@@ -215,7 +214,7 @@ def classify(docs: DataFrame, labels: DataFrame, order: int = ORDER, quantile: f
     held = got.join(good.where("held_out").select("doc_id"), "doc_id", "left_semi").where("n > 0").join(F.broadcast(trained), "lang", "left_semi")
     means = held.groupBy("lang").agg((F.sum("cost") / F.sum("n")).alias("mean"))
     score = (F.col("cost") + PULL * F.col("mean")) / (F.col("n") + PULL)
-    cuts = held.join(F.broadcast(means), "lang").withColumn("score", score).groupBy("lang").agg(F.first("mean").alias("mean"), (F.percentile_approx("score", quantile, 10_000) * (1 + SLACK)).alias("threshold"))
+    cuts = held.join(F.broadcast(means), "lang").withColumn("score", score).groupBy("lang").agg(F.first("mean").alias("mean"), F.percentile_approx("score", quantile, 10_000).alias("threshold"))
     judged = got.join(F.broadcast(cuts), "lang", "left").withColumn("score", F.when(F.col("n") > 0, score))
     mean = F.when((F.col("n") > 0) & F.col("mean").isNotNull(), F.exp(F.col("cost") / F.col("n")))
     return judged.select("doc_id", "lang", F.col("n").alias("n_bytes"), mean.alias("perplexity"), "score", "threshold", F.coalesce(F.col("score") <= F.col("threshold"), F.lit(True)).alias("kept"))
