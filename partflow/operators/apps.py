@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from partflow.operators.components import connected_components
 from partflow.operators.measures import comm_edgecut, comm_vertexcut
 from partflow.operators.updates import arcs, vertices
-from partflow.plans.state import PartitionState
+from partflow.plans.state import PartitionState, turns
 from partflow.storage import Workspace
 
 NANO = 1_000_000_000
@@ -21,13 +21,13 @@ def _messages(state: PartitionState | None, edges: DataFrame, active: DataFrame
     return int(got.first()["messages"] or 0)
 
 
-def sssp(edges: DataFrame, source: int, state: PartitionState | None = None, max_rounds: int = 10_000) -> tuple[DataFrame, int]:
+def sssp(edges: DataFrame, source: int, state: PartitionState | None = None, max_rounds: int | None = None) -> tuple[DataFrame, int]:
     """(v, dist) by unit arcs from ``source``, and the messages; a superstep follows the vertices improved in the last."""
     ws = Workspace(edges.sparkSession, "sssp")
     links = ws.keep(arcs(edges), "links", free=False)
     dist = ws.keep(edges.sparkSession.createDataFrame([(source, 0)], "v long, dist long"), "dist0", free=False)
     last, sent = dist, 0
-    for number in range(1, max_rounds + 1):
+    for number in turns(max_rounds):
         sent += _messages(state, edges, last)
         offer = links.join(last.select(F.col("v").alias("src"), "dist"), "src").groupBy(F.col("dst").alias("v")).agg((F.min("dist") + 1).alias("dist"))
         last = ws.keep(offer.join(dist.select("v"), "v", "left_anti"), f"new{number}", free=False)
@@ -37,13 +37,13 @@ def sssp(edges: DataFrame, source: int, state: PartitionState | None = None, max
     return dist, sent
 
 
-def wcc(edges: DataFrame, state: PartitionState | None = None, max_rounds: int = 10_000) -> tuple[DataFrame, int]:
+def wcc(edges: DataFrame, state: PartitionState | None = None, max_rounds: int | None = None) -> tuple[DataFrame, int]:
     """(v, component) by least labels in supersteps, and the messages."""
     ws = Workspace(edges.sparkSession, "wcc")
     links = ws.keep(arcs(edges), "links", free=False)
     label = ws.keep(vertices(edges).select("v", F.col("v").alias("component")), "label0", free=False)
     active, sent = label, 0
-    for number in range(1, max_rounds + 1):
+    for number in turns(max_rounds):
         sent += _messages(state, edges, active)
         offer = links.join(active.select(F.col("v").alias("src"), "component"), "src").groupBy(F.col("dst").alias("v")).agg(F.min("component").alias("offer"))
         active = ws.keep(label.join(offer, "v").where("offer < component").select("v", F.col("offer").alias("component")), f"new{number}", free=False)

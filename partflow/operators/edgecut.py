@@ -15,7 +15,7 @@ from partflow.operators.rebalance import local_stats, pick_cancelled, plan_cance
 from partflow.operators.updates import apply_updates, arcs, arcs_of, net, vertices
 from partflow.operators.vertexcut import BUCKETS, admit
 from partflow.plans.local import LOCAL_EDGES, growth_rounds
-from partflow.plans.state import Accounting, PartitionState, small
+from partflow.plans.state import Accounting, PartitionState, small, turns
 from partflow.storage import Workspace
 
 
@@ -68,7 +68,7 @@ def score_delta(edges: DataFrame, scores: DataFrame, joined: DataFrame) -> DataF
 # ---------------------------------------------------------------- runs
 
 
-def grow_vertices(edges: DataFrame, kept: DataFrame, k: int, cap: int, start: list[tuple] | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, weights: DataFrame | None = None, parts_open: list[int] | None = None, local_edges: int = LOCAL_EDGES, max_rounds: int = 2000) -> tuple[DataFrame, Accounting]:
+def grow_vertices(edges: DataFrame, kept: DataFrame, k: int, cap: int, start: list[tuple] | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, weights: DataFrame | None = None, parts_open: list[int] | None = None, local_edges: int = LOCAL_EDGES, max_rounds: int | None = None) -> tuple[DataFrame, Accounting]:
     """Assigns every vertex that ``kept`` (v, part, is_start) lacks, to ``parts_open`` (all, if none)."""
     spark = edges.sparkSession
     ws, log = Workspace(spark, "growth"), Accounting()
@@ -86,7 +86,7 @@ def grow_vertices(edges: DataFrame, kept: DataFrame, k: int, cap: int, start: li
             log.add(**dict(zip(("rows", "assigned", "restarts"), r, strict=True)))
         return kept.unionByName(done), log
     assign, left = kept, todo.count()
-    for number in range(1, max_rounds + 1):
+    for number in turns(max_rounds):
         if not left:
             break
         allowed = [p for p in (parts_open or range(1, k + 1)) if size[p] < cap]
@@ -197,13 +197,13 @@ def grow_vertices_to(edges: DataFrame, n: int, select_frac: float, seed: int) ->
     return ws.keep(links.coalesce(1).mapInPandas(run, "v long, part int, is_start boolean"), "half", free=False), log
 
 
-def bfs_levels(edges: DataFrame, sources: DataFrame, max_rounds: int = 1000) -> DataFrame:
+def bfs_levels(edges: DataFrame, sources: DataFrame, max_rounds: int | None = None) -> DataFrame:
     """(v, level) by breadth-first rounds from ``sources`` (v); a round follows the arcs of the last level only."""
     ws = Workspace(edges.sparkSession, "bfs")
     links = ws.keep(arcs(edges), "links", free=False)
     seen = ws.keep(sources.select("v", F.lit(0).alias("level")), "level0", free=False)
     last = seen
-    for number in range(1, max_rounds + 1):
+    for number in turns(max_rounds):
         near = links.join(last.select(F.col("v").alias("src")), "src", "left_semi").select(F.col("dst").alias("v")).distinct()
         last = ws.keep(near.join(seen, "v", "left_anti").select("v", F.lit(number).alias("level")), f"level{number}", free=False)
         if last.isEmpty():

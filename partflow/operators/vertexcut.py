@@ -16,7 +16,7 @@ from partflow.operators.measures import cover
 from partflow.operators.rebalance import local_stats, pick_cancelled, plan_cancellations
 from partflow.operators.updates import apply_updates, arcs, net, vertices
 from partflow.plans.local import LOCAL_EDGES, expansion_rounds
-from partflow.plans.state import Accounting, PartitionState, small
+from partflow.plans.state import Accounting, PartitionState, small, turns
 from partflow.storage import Workspace
 
 BUCKETS = 64
@@ -95,7 +95,7 @@ def restarts(free: DataFrame, parts: list[int], seed: int, number: int) -> DataF
 # ---------------------------------------------------------------- runs
 
 
-def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[int, int], start: DataFrame | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, max_rounds: int = 2000, local_edges: int = LOCAL_EDGES) -> tuple[DataFrame, Accounting]:
+def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[int, int], start: DataFrame | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, max_rounds: int | None = None, local_edges: int = LOCAL_EDGES) -> tuple[DataFrame, Accounting]:
     """Assigns every free edge. ``taken``: assigned segments (u, v, part); ``held``: size of each part; ``start``: seeds (part, v).
 
     Returns all assigned edges and the account of the rounds.
@@ -109,7 +109,7 @@ def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[i
     if left <= local_edges:
         return _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part)
     cov = ws.keep(_covered(taken, spark), "cover0", free=False)
-    for number in range(1, max_rounds + 1):
+    for number in turns(max_rounds):
         if not left:
             break
         open_parts = [p for p in range(1, k + 1) if size[p] < cap]

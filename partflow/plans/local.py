@@ -13,6 +13,7 @@ import math
 import numpy as np
 
 from partflow.functions.hashing import LEAP, PRIME, STEP
+from partflow.plans.state import turns
 
 #: Free edges (or arcs of unassigned vertices, halved) that one task may hold: about 16 bytes each, and as much again for indexes.
 LOCAL_EDGES = 1_000_000
@@ -22,7 +23,7 @@ def mix_array(x, seed):
     return ((x % PRIME * STEP + seed) % PRIME) * LEAP % PRIME
 
 
-def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, two_hop: bool, one_part: bool, slices: int = 1024, max_rounds: int = 100_000):
+def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, two_hop: bool, one_part: bool, slices: int = 1024, max_rounds: int | None = None):
     """Parts of the free edges (u, v), and (rows, assigned, restarts, one_hop, two_hop) of each round."""
     names = np.unique(np.concatenate([u, v]))
     n, m = len(names), len(u)
@@ -50,11 +51,10 @@ def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: li
         fits = np.arange(len(p)) - first < (cap - size)[p]
         return edge[fits], p[fits]
 
-    while len(log) < max_rounds:
+    for number in turns(max_rounds):
         live = np.flatnonzero(part == 0)
         if not len(live):
             break
-        number = len(log) + 1
         ea, eb = a[live], b[live]
         deg = np.bincount(ea, minlength=n) + np.bincount(eb, minlength=n)
         parts = [p for p in range(1, k + 1) if size[p] < cap]
@@ -116,7 +116,7 @@ def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: li
     return part, log
 
 
-def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, weights=None, parts_open: list | None = None, stop_when_full: bool = False, max_rounds: int = 100_000):
+def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, weights=None, parts_open: list | None = None, stop_when_full: bool = False, max_rounds: int | None = None):
     """Parts and start marks of the vertices ``todo`` (sorted), given arcs from them (src, dst, w) and the parts of assigned
     neighbours (fixed_v, fixed_p); and (rows, assigned, restarts) of each round. ``weights``: of ``todo`` and ``fixed_v``."""
     n = len(todo)
@@ -142,11 +142,10 @@ def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: d
         size[p] = x
     h = mix_array(todo, seed)
     allowed = list(range(1, k + 1)) if parts_open is None else parts_open
-    while len(log) < max_rounds:
+    for number in turns(max_rounds):
         free = part == 0
         if not free.any():
             break
-        number = len(log) + 1
         parts = [p for p in allowed if size[p] < cap]
         if stop_when_full and not parts:
             break

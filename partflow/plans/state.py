@@ -6,7 +6,9 @@ round in hand, and plans never grow. What the driver sees of a round are sizes o
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from dataclasses import dataclass, field, replace
+from itertools import count
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -53,6 +55,14 @@ class Accounting:
         return sum(r.get(name, 0) for r in self.rounds)
 
 
+def turns(most: int | None = None) -> Iterator[int]:
+    """Numbers of rounds from 1, for a loop that leaves when nothing is left. A loop still going after ``most`` fails."""
+    for number in count(1):
+        if most is not None and number > most:
+            raise RuntimeError(f"work is left after {most} rounds")
+        yield number
+
+
 def ppm_of(eps: float) -> int:
     return eps_ppm(eps)
 
