@@ -1,7 +1,8 @@
 """Seeded hash order and capacities, the same in Spark and in ANSI SQL.
 
-``mix`` is a chain of two linear congruences, so that any engine with 64-bit integers gives the same order; it draws
-seeds, cancels assignments and breaks ties. It is an order, not a cryptographic hash.
+``mix`` multiplies, folds and multiplies again modulo a prime, by factors that depend on the seed, so that any engine with
+64-bit integers gives the same order and orders of different seeds are unrelated; it draws seeds, cancels assignments
+and breaks ties. It is an order, not a cryptographic hash.
 """
 
 from __future__ import annotations
@@ -10,14 +11,22 @@ from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
 
 PRIME = 2147483647
-STEP, LEAP = 48271, 69621
+FOLD = 15
 PPM = 1_000_000
+#: Factor and offset by which each of the three numbers of a seed is drawn from it.
+DRAWS = ((48271, 11), (16807, 5), (69621, 7))
+
+
+def _factors(seed):
+    """(first factor, offset, second factor) of a seed: a number, a column or an array."""
+    return [(seed * step + add) % (PRIME - 1) + 1 for step, add in DRAWS]
 
 
 def mix(x: Column | str, seed: int | Column = 42) -> Column:
     x = F.col(x) if isinstance(x, str) else x
-    seed = F.lit(seed) if isinstance(seed, int) else seed
-    return ((((x % PRIME) * STEP + seed) % PRIME) * LEAP) % PRIME
+    a, b, c = (F.lit(n).cast("long") if isinstance(n, int) else n for n in _factors(seed))
+    t = ((x.cast("long") % PRIME) * a + b) % PRIME
+    return (t.bitwiseXOR(F.shiftright(t, FOLD)) * c) % PRIME
 
 
 def edge_mix(u: Column | str = "u", v: Column | str = "v", seed: int = 42) -> Column:
@@ -25,16 +34,26 @@ def edge_mix(u: Column | str = "u", v: Column | str = "v", seed: int = 42) -> Co
     return mix(mix(u, seed) + v, seed)
 
 
-def mix_sql(x: str, seed: int | str = 42) -> str:
-    return f"(((((({x}) % {PRIME}) * {STEP} + {seed}) % {PRIME}) * {LEAP}) % {PRIME})"
+def mix_sql(x: str, seed: int | str = 42, xor: str = "xor({0}, {1})") -> str:
+    """The same as SQL text. ``xor``: how the dialect writes an exclusive or."""
+    if isinstance(seed, int):
+        a, b, c = map(str, _factors(seed))
+    else:
+        a, b, c = (f"(({seed}) * {step} + {add}) % {PRIME - 1} + 1" for step, add in DRAWS)
+    t = f"((CAST({x} AS BIGINT) % {PRIME}) * ({a}) + {b}) % {PRIME}"
+    folded = xor.format(f"({t})", f"(({t}) >> {FOLD})")
+    return f"(({folded} * ({c})) % {PRIME})"
 
 
 def edge_mix_sql(u: str = "u", v: str = "v", seed: int = 42) -> str:
-    return mix_sql(f"{mix_sql(u, seed)} + {v}", seed)
+    return mix_sql(f"({mix_sql(u, seed)} + {v})", seed)
 
 
-def mix_int(x: int, seed: int = 42) -> int:
-    return ((x % PRIME * STEP + seed) % PRIME) * LEAP % PRIME
+def mix_int(x, seed: int = 42):
+    """The same of a whole number, or of an array of them."""
+    a, b, c = _factors(seed)
+    t = (x % PRIME * a + b) % PRIME
+    return (t ^ (t >> FOLD)) * c % PRIME
 
 
 def eps_ppm(eps: float) -> int:
@@ -52,7 +71,7 @@ def capacity_sql(n: str, k: int, ppm: int) -> str:
 
 def register(spark: SparkSession) -> None:
     """``mix(id, seed)``, ``canon_low(a, b)``, ``canon_high(a, b)`` and ``part_cap(n, k, ppm)`` as SQL functions that Catalyst inlines."""
-    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION mix(id BIGINT, seed BIGINT) RETURNS BIGINT RETURN {mix_sql('id', 'seed')}")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION mix(id BIGINT, seed BIGINT) RETURNS BIGINT RETURN {mix_sql('id', 'seed', '({0} ^ {1})')}")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION canon_low(a BIGINT, b BIGINT) RETURNS BIGINT RETURN least(a, b)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION canon_high(a BIGINT, b BIGINT) RETURNS BIGINT RETURN greatest(a, b)")
     spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION part_cap(n BIGINT, k BIGINT, ppm BIGINT) RETURNS BIGINT RETURN (n * ({PPM} + ppm) + k * {PPM} - 1) div (k * {PPM})")

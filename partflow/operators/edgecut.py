@@ -7,15 +7,16 @@ requests draws an unassigned vertex by hash, which is marked as a start. Scores
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from dataclasses import dataclass, replace
+
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from partflow.functions.hashing import capacity, mix
-from partflow.operators.rebalance import local_stats, pick_cancelled, plan_cancellations
-from partflow.operators.updates import apply_updates, arcs, arcs_of, net, vertices
-from partflow.operators.vertexcut import BUCKETS, admit
+from partflow.operators.updates import arcs, arcs_of, vertices
+from partflow.operators.vertexcut import admit
 from partflow.plans.local import LOCAL_EDGES, growth_rounds
-from partflow.plans.state import Accounting, PartitionState, small, turns
+from partflow.plans.state import Accounting, IterativePartitioner, PartitionState, Region, small, turns
 from partflow.storage import Workspace
 
 
@@ -68,133 +69,183 @@ def score_delta(edges: DataFrame, scores: DataFrame, joined: DataFrame) -> DataF
 # ---------------------------------------------------------------- runs
 
 
-def grow_vertices(edges: DataFrame, kept: DataFrame, k: int, cap: int, start: list[tuple] | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, weights: DataFrame | None = None, parts_open: list[int] | None = None, local_edges: int = LOCAL_EDGES, max_rounds: int | None = None) -> tuple[DataFrame, Accounting]:
-    """Assigns every vertex that ``kept`` (v, part, is_start) lacks, to ``parts_open`` (all, if none)."""
-    spark = edges.sparkSession
-    ws, log = Workspace(spark, "growth"), Accounting()
-    kept = ws.keep(kept.select("v", F.col("part").cast("int").alias("part"), "is_start"), "kept", free=False)
-    held = {r["part"]: r["n"] for r in kept.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    size = {p: held.get(p, 0) for p in range(1, k + 1)}
-    todo = ws.keep(vertices(edges).join(kept, "v", "left_anti"), "todo", free=False)
-    links = ws.keep(arcs_of(edges, todo), "links", free=False)
-    n_links = links.count()
-    if not n_links:
-        return kept, log
-    if n_links <= 2 * local_edges:
-        done, rounds = _one_task(ws, links, kept, k, cap, size, start, k_select, select_frac, seed, weights, parts_open)
-        for r in rounds:
-            log.add(**dict(zip(("rows", "assigned", "restarts"), r, strict=True)))
-        return kept.unionByName(done), log
-    assign, left = kept, todo.count()
-    for number in turns(max_rounds):
-        if not left:
-            break
-        allowed = [p for p in (parts_open or range(1, k + 1)) if size[p] < cap]
-        room = small(spark, [(p, cap - size[p]) for p in allowed], "part int, room long")
-        sizes = spark.createDataFrame([(p, size[p]) for p in allowed], "part int, size long")
-        free = vertices(edges).join(assign, "v", "left_anti")
-        idle: list[int] = []
-        if number == 1 and start is not None:
-            got = spark.createDataFrame([(v, p, True) for p, v in start], "v long, part int, is_start boolean")
-        else:
-            asked = requests(growth_scores(edges, assign, free, weights), unallocated(edges, assign, free), sizes)
-            got = ws.keep(top_requests(asked, room, k_select, select_frac, seed).withColumn("is_start", F.lit(False)), f"got{number}", free=False)
-            busy = {r["part"] for r in asked.select("part").distinct().collect()}
-            idle = [p for p in allowed if p not in busy]
-            if idle:
-                drawn = free.join(got, "v", "left_anti").orderBy(mix("v", seed + number), "v").limit(len(idle)).collect()
-                idle = idle[: len(drawn)]
-                got = got.unionByName(spark.createDataFrame([(r["v"], p, True) for p, r in zip(idle, drawn, strict=True)], "v long, part int, is_start boolean"))
-        assign = ws.keep(assign.unionByName(got.select("v", F.col("part").cast("int").alias("part"), "is_start")), f"assign{number}", free=number % 8 == 0)
-        counts = {r["part"]: r["n"] for r in assign.groupBy("part").agg(F.count("*").alias("n")).collect()}
-        now = sum(counts.values()) - sum(size.values())
-        size |= counts
-        log.add(rows=left, assigned=now, restarts=len(idle))
-        if not now:
-            raise RuntimeError("a round without progress")
-        left -= now
-    return assign, log
-
+@dataclass(frozen=True)
+class GrowthStatus:
+    """A round's status. ``scores``: (v, part, nbr_w) of unassigned vertices; part 0 counts their unassigned neighbours."""
 
-def _one_task(ws, links, kept, k, cap, size, start, k_select, frac, seed, weights, parts_open):
-    """The rounds on arrays: the arcs of unassigned vertices, with the parts of their ends, go to one task."""
-    rows = links.join(kept.select(F.col("v").alias("dst"), "part"), "dst", "left")
-    if weights is not None:
-        w = weights.select("v", F.col("weight").cast("long").alias("weight"))
-        rows = rows.join(w.select(F.col("v").alias("src"), F.col("weight").alias("ws")), "src", "left").join(w.select(F.col("v").alias("dst"), F.col("weight").alias("wd")), "dst", "left")
-    else:
-        rows = rows.withColumns({"ws": F.lit(1).cast("long"), "wd": F.lit(1).cast("long")})
-
-    def run(frames):
-        import numpy as np
-        import pandas as pd
-
-        got = pd.concat([pd.DataFrame({"src": [], "dst": [], "part": [], "ws": [], "wd": []}), *frames])
-        src, dst = got["src"].to_numpy(np.int64), got["dst"].to_numpy(np.int64)
-        todo, first = np.unique(src, return_index=True)
-        fixed = got["part"].notna().to_numpy()
-        fv, at = np.unique(dst[fixed], return_index=True)
-        fp = got["part"].to_numpy()[fixed][at].astype(np.int64) if len(fv) else np.zeros(0, np.int64)
-        ws_, wd = got["ws"].fillna(1).to_numpy(np.int64), got["wd"].fillna(1).to_numpy(np.int64)
-        heavy = (ws_[first], wd[fixed][at] if len(fv) else np.zeros(0, np.int64))
-        part, starts, rounds = growth_rounds(src, dst, np.ones(len(src), np.int64), fv, fp, todo, k, cap, size, start, k_select, frac, seed, heavy, parts_open)
-        yield pd.DataFrame({"v": todo, "part": part, "is_start": starts, "note": pd.Series([None] * len(todo), dtype=object)})
-        yield pd.DataFrame({"v": range(len(rounds)), "part": 0, "is_start": False, "note": [",".join(map(str, r)) for r in rounds]})
-
-    done = ws.keep(rows.select("src", "dst", "part", "ws", "wd").coalesce(1).mapInPandas(run, "v long, part int, is_start boolean, note string"), "local", free=False)
-    rounds = [tuple(map(int, r["note"].split(","))) for r in done.where("note IS NOT NULL").orderBy("v").collect()]
-    return done.where("note IS NULL").drop("note"), rounds
+    ws: Workspace
+    region: Region
+    scores: DataFrame
+    links: DataFrame
+    size: dict
+    left: int
+    taken: tuple
+    log: Accounting
+    number: int = 1
 
 
-def _none(spark) -> DataFrame:
-    return spark.createDataFrame([], "v long, part int, is_start boolean")
+class GreedyGrowth(IterativePartitioner):
+    """The rounds of greedy growth. ``start``: the first vertex of each part, [(part, v)]. ``weights``: (v, weight).
 
+    ``parts_open``: the parts that may grow (all, if none); with ``until_full`` the run ends when they are full.
+    ``local_edges``: a region of at most so many edges runs its rounds in one task, with the same result.
+    """
 
-def greedy_growth(edges: DataFrame, k: int, eps_ppm: int = 100_000, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, seeds: list[int] | None = None, weights: DataFrame | None = None, local_edges: int = LOCAL_EDGES) -> PartitionState:
-    edges = Workspace(edges.sparkSession, "growth").keep(edges.select("u", "v"), "edges", free=False)
-    cap = capacity(vertices(edges).count(), k, eps_ppm)
-    start = None if seeds is None else list(enumerate(seeds, 1))
-    assign, log = grow_vertices(edges, _none(edges.sparkSession), k, cap, start, k_select, select_frac, seed, weights, local_edges=local_edges)
-    return PartitionState("vertices", edges, assign, k, eps_ppm, tuple(log.rounds))
+    kind = "vertices"
+
+    def __init__(self, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, start: list[tuple] | None = None, weights: DataFrame | None = None, parts_open: list[int] | None = None, until_full: bool = False, local_edges: int = LOCAL_EDGES) -> None:
+        self.k_select, self.select_frac, self.seed, self.start, self.weights, self.parts_open, self.until_full, self.local_edges = k_select, select_frac, seed, start, weights, parts_open, until_full, local_edges
+
+    def begin(self, region: Region) -> GrowthStatus:
+        ws = Workspace(region.free.sparkSession, "growth")
+        links = region.links.select("src", "dst")
+        inner = links.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("n"))
+        zero = region.free.select("v").join(inner, "v", "left").select("v", F.lit(0).alias("part"), F.coalesce("n", F.lit(0)).alias("nbr_w"))
+        near = region.near.select("v", F.col("part").cast("int").alias("part"), F.col("nbr_w").cast("long").alias("nbr_w"))
+        scores = ws.keep(zero.unionByName(near), "scores0", free=False)
+        return GrowthStatus(ws, region, scores, links, dict(region.size), region.n, (), Accounting())
+
+    def open_parts(self, status: GrowthStatus) -> list[int]:
+        return [p for p in self.parts_open or sorted(status.size) if status.size[p] < status.region.cap]
+
+    def done(self, status: GrowthStatus) -> bool:
+        return not status.left or (self.until_full and not self.open_parts(status))
+
+    def scope(self, status: GrowthStatus) -> DataFrame:
+        """(v, part, is_start): the requests that the parts take this round."""
+        ws, spark, parts, number = status.ws, status.ws.spark, self.open_parts(status), status.number
+        if number == 1 and self.start is not None:
+            return spark.createDataFrame([(v, p, True) for p, v in self.start], "v long, part int, is_start boolean")
+        room = small(spark, [(p, status.region.cap - status.size[p]) for p in parts], "part int, room long")
+        sizes = spark.createDataFrame([(p, status.size[p]) for p in parts], "part int, size long")
+        free = status.scores.where("part = 0").select("v", F.col("nbr_w").alias("unalloc"))
+        asked = requests(status.scores.where("part > 0 AND nbr_w > 0"), free, sizes)
+        got = ws.keep(top_requests(asked, room, self.k_select, self.select_frac, self.seed).withColumn("is_start", F.lit(False)), f"asked{number}", free=False)
+        busy = {r["part"] for r in got.select("part").distinct().collect()}
+        idle = [p for p in parts if p not in busy]
+        if idle:
+            drawn = free.join(got, "v", "left_anti").orderBy(mix("v", self.seed + number), "v").limit(len(idle)).collect()  # one row a part at most
+            got = got.unionByName(spark.createDataFrame([(r["v"], p, True) for p, r in zip(idle, drawn, strict=False)], "v long, part int, is_start boolean"))
+        return got
+
+    def update(self, status: GrowthStatus, scope: DataFrame) -> GrowthStatus:
+        """Takes the requests, and tells the neighbours of new members that are still unassigned."""
+        ws, number = status.ws, status.number
+        got = ws.keep(scope.select("v", F.col("part").cast("int").alias("part"), "is_start"), f"got{number}", free=False)
+        size, now, starts = dict(status.size), 0, 0
+        for r in got.groupBy("part").agg(F.count("*").alias("n"), F.count_if("is_start").alias("starts")).collect():
+            size[r["part"]] += r["n"]
+            now, starts = now + r["n"], starts + r["starts"]
+        if not now:
+            raise RuntimeError("a round without progress")
+        first = number == 1 and self.start is not None
+        status.log.add(rows=status.left, assigned=now, restarts=0 if first else starts)
+        left, taken = status.left - now, (*status.taken, f"got{number}")
+        if not left:
+            return replace(status, size=size, left=0, taken=taken)
+        rest = status.scores.join(got.select("v"), "v", "left_anti")
+        told = status.links.join(got.select(F.col("v").alias("dst"), "part"), "dst").join(rest.where("part = 0").select(F.col("v").alias("src")), "src", "left_semi")
+        w = F.lit(1).cast("long")
+        if self.weights is not None:
+            told = told.join(self.weights.select(F.col("v").alias("dst"), F.col("weight").cast("long").alias("w")), "dst", "left")
+            w = F.coalesce("w", F.lit(1).cast("long"))
+        news = told.select(F.col("src").alias("v"), F.explode(F.array(F.struct(F.col("part"), w.alias("nbr_w")), F.struct(F.lit(0).alias("part"), F.lit(-1).cast("long").alias("nbr_w")))).alias("x")).select("v", "x.part", "x.nbr_w")
+        scores = ws.keep(rest.unionByName(news).groupBy("v", "part").agg(F.sum("nbr_w").alias("nbr_w")), f"scores{number}", free=number % 8 == 0)
+        links = status.links
+        if number % 4 == 0:
+            open_vertices = scores.where("part = 0").select(F.col("v").alias("src"))
+            links = ws.keep(links.join(open_vertices, "src", "left_semi"), f"links{number}", free=False)
+        ws.drop(f"scores{number - 1}", f"asked{number}")
+        return replace(status, scores=scores, links=links, size=size, left=left, taken=taken, number=number + 1)
+
+    def result(self, status: GrowthStatus) -> tuple[DataFrame, Accounting]:
+        schema = "v long, part int, is_start boolean"
+        if not status.taken:
+            return status.ws.spark.createDataFrame([], schema), status.log
+        return status.ws.spark.read.schema(schema).parquet(*map(status.ws.path, status.taken)), status.log
+
+    def run(self, region: Region, max_rounds: int | None = None) -> tuple[DataFrame, Accounting]:
+        if not region.n:
+            return _none(region.free.sparkSession), Accounting()
+        ws = Workspace(region.free.sparkSession, "growth")
+        links, n_links = ws.counted(region.links.select("src", "dst"), "links")
+        region = replace(region, links=links)
+        if n_links > 2 * self.local_edges or region.n > 2 * self.local_edges:
+            return super().run(region, max_rounds)
+        return self._in_one_task(region, max_rounds)
+
+    def _in_one_task(self, region: Region, max_rounds: int | None) -> tuple[DataFrame, Accounting]:
+        """The rounds on arrays: the free vertices, their scores and the arcs among them go to one task."""
+        zero = F.lit(0).cast("long")
+        own = region.free.select(F.lit(0).alias("what"), F.col("v").alias("a"), zero.alias("b"), F.lit(1).cast("long").alias("w"))
+        if self.weights is not None:
+            own = region.free.join(self.weights, "v", "left").select(F.lit(0).alias("what"), F.col("v").alias("a"), zero.alias("b"), F.coalesce(F.col("weight").cast("long"), F.lit(1).cast("long")).alias("w"))
+        near = region.near.select(F.lit(1).alias("what"), F.col("v").alias("a"), F.col("part").cast("long").alias("b"), F.col("nbr_w").cast("long").alias("w"))
+        rows = own.unionByName(near).unionByName(region.links.select(F.lit(2).alias("what"), F.col("src").alias("a"), F.col("dst").alias("b"), zero.alias("w")))
+        options = (region.k, region.cap, region.size, self.start, self.k_select, self.select_frac, self.seed)
+        parts_open, until_full = self.parts_open, self.until_full
+
+        def run(frames):
+            import numpy as np
+            import pandas as pd
+
+            got = [[f[c].to_numpy(np.int64) for c in ("what", "a", "b", "w")] for f in frames]
+            what, a, b, w = (np.concatenate([g[i] for g in got]) if got else np.zeros(0, np.int64) for i in range(4))
+            order = np.argsort(a[what == 0])
+            todo, heavy = a[what == 0][order], w[what == 0][order]
+            part, starts, rounds = growth_rounds(todo, [x[what == 1] for x in (a, b, w)], a[what == 2], b[what == 2], *options, heavy=heavy, parts_open=parts_open, stop_when_full=until_full, max_rounds=max_rounds)
+            placed = part > 0
+            yield pd.DataFrame({"v": todo[placed], "part": part[placed], "is_start": starts[placed], "note": pd.Series([None] * int(placed.sum()), dtype=object)})
+            yield pd.DataFrame({"v": range(len(rounds)), "part": 0, "is_start": False, "note": [",".join(map(str, r)) for r in rounds]})
+
+        done = Workspace(rows.sparkSession, "growth").keep(rows.coalesce(1).mapInPandas(run, "v long, part int, is_start boolean, note string"), "local", free=False)
+        log = Accounting()
+        for r in done.where("note IS NOT NULL").orderBy("v").collect():
+            log.add(**dict(zip(("rows", "assigned", "restarts"), map(int, r["note"].split(",")), strict=True)))
+        return done.where("note IS NULL").drop("note"), log
 
 
-def greedy_growth_seq(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42) -> PartitionState:
-    """One vertex for each part and round."""
-    return greedy_growth(edges, k, eps_ppm, k_select=1, seed=seed)
+def _none(spark) -> DataFrame:
+    return spark.createDataFrame([], "v long, part int, is_start boolean")
 
 
-def greedy_bisect(edges: DataFrame, eps_ppm: int = 100_000, select_frac: float = 0.2, seed: int = 42) -> PartitionState:
-    """One half grows best first; the rest is the other half."""
-    n = vertices(edges).count()
+def whole_vertices(edges: DataFrame, k: int, eps_ppm: int, cap: int | None = None) -> Region:
+    """The region of a batch run: every vertex is free."""
     spark = edges.sparkSession
-    half, log = grow_vertices_to(edges, n // 2, select_frac, seed)
-    rest = vertices(edges).join(half, "v", "left_anti").select("v", F.lit(2).alias("part"), F.lit(True).alias("is_start"))
-    assign = Workspace(spark, "bisect").keep(half.unionByName(rest), "assign", free=False)
-    return PartitionState("vertices", edges, assign, 2, eps_ppm, tuple(log.rounds))
+    ws = Workspace(spark, "region")
+    free, n = ws.counted(vertices(edges), "free")
+    links, n_links = ws.counted(arcs(edges), "links")
+    none = spark.createDataFrame([], "v long, part int, nbr_w long")
+    return Region(free, none, links, dict.fromkeys(range(1, k + 1), 0), k, capacity(n, k, eps_ppm) if cap is None else cap, n, (n_links // 2, n))
 
 
-def grow_vertices_to(edges: DataFrame, n: int, select_frac: float, seed: int) -> tuple[DataFrame, Accounting]:
-    """``n`` vertices of one part, grown best first: a run with one open part whose second part takes what is left."""
-    ws = Workspace(edges.sparkSession, "half")
+def batch_vertices(method: IterativePartitioner, edges: DataFrame, k: int, eps_ppm: int) -> PartitionState:
+    ws = Workspace(edges.sparkSession, "batch")
     edges = ws.keep(edges.select("u", "v"), "edges", free=False)
-    links = arcs(edges)
-    log = Accounting()
+    assign, log = method.run(whole_vertices(edges, k, eps_ppm))
+    return PartitionState("vertices", edges, ws.keep(assign, "assign", free=False), k, eps_ppm, tuple(log.rounds))
 
-    def run(frames):
-        import numpy as np
-        import pandas as pd
 
-        got = pd.concat([pd.DataFrame({"src": [], "dst": []}), *frames])
-        src, dst = got["src"].to_numpy(np.int64), got["dst"].to_numpy(np.int64)
-        todo = np.unique(src)
-        empty = np.zeros(0, np.int64)
-        # Part 2 opens full, so only part 1 grows; the loop ends when it is full.
-        part, starts, _ = growth_rounds(src, dst, np.ones(len(src), np.int64), empty, empty, todo, 2, n, {1: 0, 2: n}, None, 1, select_frac, seed, None, [1], stop_when_full=True)
-        yield pd.DataFrame({"v": todo[part == 1], "part": 1, "is_start": starts[part == 1]})
+def greedy_growth(edges: DataFrame, k: int, eps_ppm: int = 100_000, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, seeds: list[int] | None = None, weights: DataFrame | None = None, local_edges: int = LOCAL_EDGES) -> PartitionState:
+    """All parts grow in the same rounds. ``seeds``: the first vertex of each part. ``weights``: (v, weight), of neighbours in scores."""
+    start = None if seeds is None else list(enumerate(seeds, 1))
+    return batch_vertices(GreedyGrowth(k_select, select_frac, seed, start, weights, local_edges=local_edges), edges, k, eps_ppm)
 
-    if links.count() > 2 * LOCAL_EDGES:
-        raise ValueError("use greedy_growth with k = 2 for graphs of this size")
-    return ws.keep(links.coalesce(1).mapInPandas(run, "v long, part int, is_start boolean"), "half", free=False), log
+
+def greedy_growth_seq(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42, local_edges: int = LOCAL_EDGES) -> PartitionState:
+    """One vertex for each part and round."""
+    return greedy_growth(edges, k, eps_ppm, k_select=1, seed=seed, local_edges=local_edges)
+
+
+def greedy_bisect(edges: DataFrame, eps_ppm: int = 100_000, select_frac: float = 0.2, seed: int = 42, local_edges: int = LOCAL_EDGES) -> PartitionState:
+    """One half grows best first, to half of the vertices; the rest is the other half."""
+    ws = Workspace(edges.sparkSession, "bisect")
+    edges = ws.keep(edges.select("u", "v"), "edges", free=False)
+    region = whole_vertices(edges, 2, 0)
+    region = replace(region, cap=region.n // 2)
+    half, log = GreedyGrowth(1, select_frac, seed, parts_open=[1], until_full=True, local_edges=local_edges).run(region)
+    rest = region.free.join(half, "v", "left_anti").select("v", F.lit(2).alias("part"), F.lit(True).alias("is_start"))
+    return PartitionState("vertices", edges, ws.keep(half.unionByName(rest), "assign", free=False), 2, eps_ppm, tuple(log.rounds))
 
 
 def bfs_levels(edges: DataFrame, sources: DataFrame, max_rounds: int | None = None) -> DataFrame:
@@ -265,31 +316,16 @@ def restart_frontier(edges: DataFrame, assign: DataFrame) -> DataFrame:
     return vertices(edges).join(held, "v", "left_anti").join(arcs(edges).join(held.select(F.col("v").alias("dst")), "dst", "left_semi").select(F.col("src").alias("v")), "v", "left_semi")
 
 
-def reset_vertices(state: PartitionState, delta: DataFrame, mode: str = "best_other", buckets: int = BUCKETS, seed: int = 42, cancel: list[int] | None = None) -> tuple[DataFrame, DataFrame, int]:
-    """(edges after, kept assignment, capacity): vanished vertices leave, overweight parts cancel, weak touched vertices reset."""
-    ws = Workspace(state.edges.sparkSession, "reset")
-    edges = ws.keep(apply_updates(state.edges, delta), "edges", free=False)
-    alive = ws.keep(state.assign.select("v", F.col("part").cast("int").alias("part"), "is_start").join(vertices(edges), "v", "left_semi"), "alive", free=False)
-    cap = capacity(vertices(edges).count(), state.k, state.ppm)
-    if cancel is None:
-        gone = pick_cancelled(alive, "vertices", plan_cancellations(local_stats(alive, "vertices", buckets), state.k, cap), buckets, seed).select("v")
-    else:
-        gone = edges.sparkSession.createDataFrame([(v,) for v in cancel], "v long")
-    kept = ws.keep(alive.join(gone, "v", "left_anti"), "kept", free=False)
-    weak = weak_vertices(edges, kept, vertices(net(delta)), mode)
-    return edges, ws.keep(kept.join(weak, "v", "left_anti"), "strong", free=False), cap
-
-
-def inc_greedy_growth(state: PartitionState, delta: DataFrame, mode: str = "best_other", buckets: int = BUCKETS, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, cancel: list[int] | None = None, local_edges: int = LOCAL_EDGES) -> PartitionState:
+def inc_greedy_growth(state: PartitionState, delta: DataFrame, mode: str = "best_other", k_select: int = 2, select_frac: float = 0.0, seed: int = 42, split: str = "touched", local_edges: int = LOCAL_EDGES) -> PartitionState:
     """Resets what the batch and the balance call for, and resumes the searches from the saved assignment."""
-    edges, kept, cap = reset_vertices(state, delta, mode, buckets, seed, cancel)
-    assign, log = grow_vertices(edges, kept, state.k, cap, None, k_select, select_frac, seed, local_edges=local_edges)
-    return PartitionState("vertices", edges, assign, state.k, state.ppm, tuple(log.rounds))
+    from partflow.operators.incremental import Incrementalizer
+
+    return Incrementalizer(GreedyGrowth(k_select, select_frac, seed, local_edges=local_edges), mode=mode, split=split, seed=seed).step(state, delta)
 
 
-def inc_bfs_growth(state: PartitionState, delta: DataFrame, seed: int = 42) -> PartitionState:
+def inc_bfs_growth(state: PartitionState, delta: DataFrame, seed: int = 42, local_edges: int = LOCAL_EDGES) -> PartitionState:
     """Vertices that the batch covers are unassigned and go to their neighbours' part."""
-    return inc_greedy_growth(state, delta, "all", seed=seed, cancel=[])
+    return inc_greedy_growth(state, delta, "all", seed=seed, local_edges=local_edges)
 
 
 def seed_bubble(edges: DataFrame, k: int, iterations: int = 2, eps_ppm: int = 100_000, seed: int = 42, select_frac: float = 0.3) -> PartitionState:

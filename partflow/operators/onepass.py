@@ -1,28 +1,122 @@
 """One-pass partitioners: elements in a hash order meet the state left by those before.
 
-Exact mode is sequential by nature and runs in one task, behind a check of its size. Batched mode places the elements in
-a fixed number of hash-ordered batches; all elements of a batch are scored in parallel against the state after the last batch.
-Scores are whole numbers (ppm), so both modes and SQL agree to the unit.
+The mode is the caller's choice and never depends on the size of the input. ``exact`` is sequential by nature: the sorted
+elements stream through one task, which holds a number or two for each vertex and no edge. ``batches`` places the elements
+in a fixed number of hash-ordered batches on all cores, each as large as all before it; the elements of a batch are
+scored against the state after the last one, which costs quality (README has figures). Scores are whole numbers (ppm), so both modes and SQL agree to the unit.
 """
 
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from partflow.functions.hashing import PPM, capacity, edge_mix, mix
-from partflow.operators.edgecut import BUCKETS, growth_scores, reset_vertices
+from partflow.functions.hashing import PPM, PRIME, edge_mix, mix
+from partflow.operators.edgecut import batch_vertices
 from partflow.operators.measures import cover
 from partflow.operators.rebalance import rebalance_only
-from partflow.operators.updates import arcs, vertices
-from partflow.operators.vertexcut import admit, reset
-from partflow.plans.local import LOCAL_EDGES
-from partflow.plans.state import PartitionState, small
+from partflow.operators.updates import arcs
+from partflow.operators.vertexcut import admit, batch_edges
+from partflow.plans.state import Accounting, IterativePartitioner, PartitionState, Region, small
 from partflow.storage import Workspace
 
-BATCHES = 8
+BATCHES = 16
+MODES = ("exact", "batches")
+
+
+@dataclass(frozen=True)
+class PassStatus:
+    """What is placed of a region (names of written tables), what its state is, and the batch in hand."""
+
+    ws: Workspace
+    region: Region
+    todo: DataFrame
+    state: DataFrame
+    size: dict
+    left: int
+    taken: tuple
+    log: Accounting
+    batch: int = 0
+    number: int = 1
+
+
+class OnePass(IterativePartitioner):
+    """What both one-pass methods share: the mode, the order, and the rounds of batches."""
+
+    key: list[str] = []
+    schema = ""
+
+    def __init__(self, seed: int = 42, mode: str = "exact", batches: int = BATCHES) -> None:
+        if mode not in MODES:
+            raise ValueError(f"mode is one of {MODES}")
+        self.seed, self.mode, self.batches = seed, mode, batches
+
+    def order(self) -> Column:
+        return edge_mix(seed=self.seed) if self.kind == "edges" else mix("v", self.seed)
+
+    def best(self, status: PassStatus, some: DataFrame, sizes: DataFrame) -> DataFrame:
+        """(key, part, score) of each element: its best part against the state, the least score first."""
+        raise NotImplementedError
+
+    def grown(self, status: PassStatus, got: DataFrame) -> DataFrame:
+        """The state after ``got`` (key, part)."""
+        raise NotImplementedError
+
+    def begin(self, region: Region) -> PassStatus:
+        ws = Workspace(region.free.sparkSession, "onepass")
+        turn = F.greatest(F.lit(0), F.lit(self.batches) + F.floor(F.log2((self.order() + 1) / float(PRIME)))).cast("int")
+        todo = ws.keep(region.free.select(*self.key, turn.alias("batch")), "todo0", free=False)
+        return PassStatus(ws, region, todo, ws.keep(region.near, "state0", free=False), dict(region.size), region.n, (), Accounting())
+
+    def done(self, status: PassStatus) -> bool:
+        return not status.left
+
+    def scope(self, status: PassStatus) -> DataFrame:
+        """What is left of the batch in hand."""
+        return status.todo.where(F.col("batch") == status.batch).select(*self.key)
+
+    def update(self, status: PassStatus, scope: DataFrame) -> PassStatus:
+        """Places as many of the batch as the parts of their choice can take; the rest chooses again."""
+        ws, cap, number, size = status.ws, status.region.cap, status.number, dict(status.size)
+        allowed = [p for p in size if size[p] < cap]
+        sizes = ws.spark.createDataFrame([(p, size[p]) for p in allowed], "part int, size long")
+        room = small(ws.spark, [(p, cap - size[p]) for p in allowed], "part int, room long")
+        got = ws.keep(admit(self.best(status, scope, sizes), room, self.key, self.seed), f"got{number}", free=False)
+        n = 0
+        for r in got.groupBy("part").agg(F.count("*").alias("n")).collect():
+            size[r["part"]] += r["n"]
+            n += r["n"]
+        if not n:
+            return replace(status, batch=status.batch + 1)
+        status.log.add(rows=status.left, assigned=n, restarts=0)
+        left, taken = status.left - n, (*status.taken, f"got{number}")
+        if not left:
+            return replace(status, left=0, size=size, taken=taken)
+        todo = ws.keep(status.todo.join(got.select(*self.key), self.key, "left_anti"), f"todo{number}", free=False)
+        state = ws.keep(self.grown(status, got), f"state{number}", free=number % 8 == 0)
+        ws.drop(f"todo{number - 1}", f"state{number - 1}")
+        return replace(status, todo=todo, state=state, size=size, left=left, taken=taken, number=number + 1)
+
+    def result(self, status: PassStatus) -> tuple[DataFrame, Accounting]:
+        if not status.taken:
+            return status.ws.spark.createDataFrame([], self.schema), status.log
+        got = status.ws.spark.read.schema(", ".join(f"{c} long" for c in self.key) + ", part int").parquet(*map(status.ws.path, status.taken))
+        return (got if self.kind == "edges" else got.withColumn("is_start", F.lit(False))), status.log
+
+    def run(self, region: Region, max_rounds: int | None = None) -> tuple[DataFrame, Accounting]:
+        if self.mode == "batches":
+            return super().run(region, max_rounds)
+        placed = Workspace(region.free.sparkSession, "onepass").keep(self.in_order(region), "placed", free=False)
+        log = Accounting()
+        log.add(rows=region.n, assigned=region.n, restarts=0)
+        return placed, log
+
+    def in_order(self, region: Region) -> DataFrame:
+        """The exact pass over the sorted elements."""
+        raise NotImplementedError
 
 
 # ---------------------------------------------------------------- edges
@@ -48,116 +142,117 @@ def best_edge_part(scores: DataFrame) -> DataFrame:
     return scores.groupBy("u", "v").agg(best.alias("b")).select("u", "v", F.col("b.part").alias("part"), (-F.col("b.less")).alias("total"))
 
 
-def _edge_pass(free, kept, k: int, cap: int, lam: float, seed: int, cases: bool, batches: int, local_edges: int) -> DataFrame:
-    """Places the edges ``free`` (u, v) given the placed ones ``kept`` (u, v, part)."""
-    spark = free.sparkSession
-    ws = Workspace(spark, "onepass")
-    free = ws.keep(free.select("u", "v"), "free", free=False)
-    held = {r["part"]: r["n"] for r in kept.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    size = {p: held.get(p, 0) for p in range(1, k + 1)}
-    ends = vertices(free)
-    cov = cover(kept).join(ends, "v", "left_semi")
-    n_free = free.count()
-    if not n_free:
-        return kept.select("u", "v", "part").limit(0)
-    if n_free <= local_edges:
-        rows = free.select("u", "v", F.lit(None).cast("int").alias("part"), F.lit(0).cast("long").alias("cnt")).unionByName(cov.select(F.col("v").alias("u"), F.lit(None).cast("long").alias("v"), "part", "cnt"))
+class EdgeStream(OnePass):
+    """One-pass edge placement by score, or with ``cases`` by the case rules."""
+
+    kind, key, schema = "edges", ["u", "v"], "u long, v long, part int"
+
+    def __init__(self, lam: float = 1.0, seed: int = 42, cases: bool = False, mode: str = "exact", batches: int = BATCHES) -> None:
+        super().__init__(seed, mode, batches)
+        self.lam, self.cases = lam, cases
+
+    def best(self, status: PassStatus, some: DataFrame, sizes: DataFrame) -> DataFrame:
+        if self.cases:
+            rest = arcs(status.todo).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
+            return edge_cases(some, status.state, rest, sizes).withColumn("score", F.lit(0).cast("long"))
+        own = arcs(some).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
+        degrees = status.state.groupBy("v").agg(F.sum("cnt").alias("d")).unionByName(own).groupBy("v").agg(F.sum("d").alias("d"))
+        return best_edge_part(edge_scores(some, status.state, degrees, sizes, self.lam)).withColumn("score", -F.col("total"))
+
+    def grown(self, status: PassStatus, got: DataFrame) -> DataFrame:
+        return status.state.unionByName(cover(got)).groupBy("v", "part").agg(F.sum("cnt").alias("cnt"))
+
+    def in_order(self, region: Region) -> DataFrame:
+        near = region.near.select(F.lit(-2).cast("long").alias("h"), F.col("v").alias("u"), F.col("part").cast("long").alias("v"), F.col("cnt").cast("long").alias("cnt"))
+        rows = near
+        if self.cases:
+            rest = arcs(region.free).groupBy(F.col("src").alias("u")).agg(F.count("*").alias("cnt"))
+            rows = rows.unionByName(rest.select(F.lit(-1).cast("long").alias("h"), "u", F.lit(0).cast("long").alias("v"), "cnt"))
+        rows = rows.unionByName(region.free.select(self.order().alias("h"), "u", "v", F.lit(0).cast("long").alias("cnt")))
+        size, cap, lam, cases = region.size, region.cap, self.lam, self.cases
 
         def run(frames):
             import numpy as np
             import pandas as pd
 
-            got = pd.concat([pd.DataFrame({"u": [], "v": [], "part": [], "cnt": []}), *frames])
-            own = got["part"].isna()
-            u, v = got.loc[own, "u"].to_numpy(np.int64), got.loc[own, "v"].to_numpy(np.int64)
-            old = [got.loc[~own, c].to_numpy(np.int64) for c in ("u", "part", "cnt")]
-            yield pd.DataFrame({"u": u, "v": v, "part": edge_stream(u, v, old, size, k, cap, lam, seed, cases)})
-
-        return ws.keep(rows.coalesce(1).mapInPandas(run, "u long, v long, part int"), "placed", free=False)
-    if cases:
-        raise ValueError("the case rules are exact only: raise local_edges")
-    done, turn = [], (edge_mix(seed=seed) % batches)
-    for i in range(batches):
-        batch = free.where(turn == i)
-        now = kept.select("u", "v", "part")
-        for x in done:
-            now = now.unionByName(x)
-        degrees = arcs(now.select("u", "v").unionByName(batch)).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
-        left, number = batch, 0
-        while not left.isEmpty():
-            allowed = [p for p in size if size[p] < cap]
-            sizes = spark.createDataFrame([(p, size[p]) for p in allowed], "part int, size long")
-            best = best_edge_part(edge_scores(left, cover(now), degrees, sizes, lam)).withColumn("score", -F.col("total"))
-            got = ws.keep(admit(best, small(spark, [(p, cap - size[p]) for p in allowed], "part int, room long"), ["u", "v"], seed), f"batch{i}-{number}", free=False)
-            for r in got.groupBy("part").agg(F.count("*").alias("n")).collect():
-                size[r["part"]] += r["n"]
-            done.append(got)
-            left, number = ws.keep(left.join(got, ["u", "v"], "left_anti"), f"left{i}-{number}", free=False), number + 1
-    out = done[0]
-    for x in done[1:]:
-        out = out.unionByName(x)
-    return ws.keep(out, "placed", free=False)
-
-
-def edge_stream(u, v, old, size: dict, k: int, cap: int, lam: float, seed: int, cases: bool):
-    """Parts of edges placed one after another. ``old``: (vertex, part, count) of those already placed."""
-    import numpy as np
-
-    from partflow.plans.local import mix_array
-
-    holds: dict = {}
-    degree: dict = {}
-    for x, p, n in zip(*[o.tolist() for o in old], strict=True):
-        holds.setdefault(x, {})[p] = n
-        degree[x] = degree.get(x, 0) + n
-    rest: dict = {}
-    if cases:
-        for x in np.concatenate([u, v]).tolist():
-            rest[x] = rest.get(x, 0) + 1
-    order = np.lexsort((v, u, mix_array(mix_array(u, seed) + v, seed)))
-    out, load, lam_ppm = np.zeros(len(u), np.int32), dict(size), round(lam * PPM)
-    for i in order.tolist():
-        a, b = int(u[i]), int(v[i])
-        pa, pb = holds.setdefault(a, {}), holds.setdefault(b, {})
-        degree[a], degree[b] = degree.get(a, 0) + 1, degree.get(b, 0) + 1
-        allowed = [p for p in load if load[p] < cap]
-        if cases:
-            both = [p for p in allowed if p in pa and p in pb]
-            if not both:
-                if pa and pb:
-                    one = pa if rest[a] > rest[b] or (rest[a] == rest[b] and a < b) else pb
-                    both = [p for p in allowed if p in one]
-                elif pa or pb:
-                    both = [p for p in allowed if p in (pa or pb)]
-            best = min(both or allowed, key=lambda p: (load[p], p))
+            place = EdgePlacer(size, cap, lam, cases)
+            for frame in frames:
+                h, u, v, cnt = (frame[c].to_numpy(np.int64) for c in ("h", "u", "v", "cnt"))
+                first = int(np.searchsorted(h, 0))
+                for i in range(first):
+                    place.know(int(h[i]), int(u[i]), int(v[i]), int(cnt[i]))
+                if first < len(h):
+                    yield pd.DataFrame({"u": u[first:], "v": v[first:], "part": place.all(u[first:].tolist(), v[first:].tolist())})
+
+        return rows.repartition(1).sortWithinPartitions("h", "u", "v").mapInPandas(run, self.schema)
+
+
+class EdgePlacer:
+    """The state of an exact pass: parts of a vertex as bits of a number, its degree so far, and sizes of parts."""
+
+    def __init__(self, size: dict, cap: int, lam: float, cases: bool) -> None:
+        self.load, self.cap, self.lam, self.cases = dict(size), cap, round(lam * PPM), cases
+        self.mask: dict = {}
+        self.degree: dict = {}
+        self.rest: dict = {}
+        self.open = sorted(p for p in self.load if self.load[p] < cap)
+
+    def know(self, what: int, x: int, y: int, n: int) -> None:
+        """A row of the state: edges of ``x`` in part ``y``, or the edges of ``x`` that are still to come."""
+        if what == -1:
+            self.rest[x] = n
+        else:
+            self.mask[x] = self.mask.get(x, 0) | 1 << y
+            self.degree[x] = self.degree.get(x, 0) + n
+
+    def all(self, us: list, vs: list) -> list:
+        return [self.one(a, b) for a, b in zip(us, vs, strict=True)]
+
+    def one(self, a: int, b: int) -> int:
+        load, mask = self.load, self.mask
+        ma, mb = mask.get(a, 0), mask.get(b, 0)
+        if self.cases:
+            rest = self.rest
+            pick = ma & mb
+            if not pick:
+                pick = (ma if rest[a] > rest[b] or (rest[a] == rest[b] and a < b) else mb) if ma and mb else ma | mb
+            some = [p for p in self.open if pick >> p & 1] or self.open
+            best = min(some, key=lambda p: (load[p], p))
             rest[a] -= 1
             rest[b] -= 1
         else:
-            da, db = degree[a], degree[b]
-            most, least = max(load[p] for p in allowed), min(load[p] for p in allowed)
-            value = lambda p: (PPM * (2 * (da + db) - da) // (da + db) if p in pa else 0) + (PPM * (2 * (da + db) - db) // (da + db) if p in pb else 0) + lam_ppm * (most - load[p]) // (1 + most - least)  # noqa: B023, E731
-            best = min(allowed, key=lambda p: (-value(p), load[p], p))
-        out[i] = best
+            degree = self.degree
+            da, db = degree.get(a, 0) + 1, degree.get(b, 0) + 1
+            degree[a], degree[b] = da, db
+            loads = [load[p] for p in self.open]
+            most, least = max(loads), min(loads)
+            both, spread, lam = da + db, 1 + most - least, self.lam
+            wa, wb = PPM * (2 * both - da) // both, PPM * (2 * both - db) // both
+            best, top = 0, None
+            for p, n in zip(self.open, loads, strict=True):
+                value = (wa if ma >> p & 1 else 0) + (wb if mb >> p & 1 else 0) + lam * (most - n) // spread
+                if top is None or value > top or (value == top and n < load[best]):
+                    best, top = p, value
         load[best] += 1
-        pa[best], pb[best] = pa.get(best, 0) + 1, pb.get(best, 0) + 1
-    return out
+        mask[a], mask[b] = ma | 1 << best, mb | 1 << best
+        if load[best] >= self.cap:
+            self.open.remove(best)
+        return best
 
 
-def stream_edge(edges: DataFrame, k: int, eps_ppm: int = 100_000, lam: float = 1.0, seed: int = 42, batches: int = BATCHES, local_edges: int = LOCAL_EDGES, cases: bool = False) -> PartitionState:
-    edges = Workspace(edges.sparkSession, "stream").keep(edges.select("u", "v"), "edges", free=False)
-    none = edges.sparkSession.createDataFrame([], "u long, v long, part int")
-    return PartitionState("edges", edges, _edge_pass(edges, none, k, capacity(edges.count(), k, eps_ppm), lam, seed, cases, batches, local_edges), k, eps_ppm)
+def stream_edge(edges: DataFrame, k: int, eps_ppm: int = 100_000, lam: float = 1.0, seed: int = 42, mode: str = "exact", batches: int = BATCHES) -> PartitionState:
+    return batch_edges(EdgeStream(lam, seed, False, mode, batches), edges, k, eps_ppm)
 
 
-def stream_edge_cases(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42) -> PartitionState:
-    return stream_edge(edges, k, eps_ppm, seed=seed, cases=True)
+def stream_edge_cases(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42, mode: str = "exact", batches: int = BATCHES) -> PartitionState:
+    return batch_edges(EdgeStream(1.0, seed, True, mode, batches), edges, k, eps_ppm)
 
 
-def inc_stream_edge(state: PartitionState, delta: DataFrame, min_support: int = 1, lam: float = 1.0, seed: int = 42, batches: int = BATCHES, local_edges: int = LOCAL_EDGES) -> PartitionState:
+def inc_stream_edge(state: PartitionState, delta: DataFrame, min_support: int = 1, lam: float = 1.0, seed: int = 42, mode: str = "exact", batches: int = BATCHES, split: str = "touched") -> PartitionState:
     """New, cancelled and weakly supported edges are streamed again against the old state."""
-    edges, kept, _, cap = reset(state, delta, min_support, BUCKETS, seed)
-    placed = _edge_pass(edges.join(kept, ["u", "v"], "left_anti"), kept, state.k, cap, lam, seed, False, batches, local_edges)
-    return PartitionState("edges", edges, kept.unionByName(placed), state.k, state.ppm)
+    from partflow.operators.incremental import Incrementalizer
+
+    return Incrementalizer(EdgeStream(lam, seed, False, mode, batches), min_support=min_support, split=split, seed=seed).step(state, delta)
 
 
 def edge_cases(batch: DataFrame, covered: DataFrame, free_degrees: DataFrame, sizes: DataFrame) -> DataFrame:
@@ -172,23 +267,48 @@ def edge_cases(batch: DataFrame, covered: DataFrame, free_degrees: DataFrame, si
     pick = F.when(F.size(both) > 0, both).when((F.size(a) > 0) & (F.size(b) > 0), wider).otherwise(F.array_union(a, b))
     loads = sizes.agg(F.sort_array(F.collect_list(F.struct("size", "part"))).alias("loads"))  # k entries, by size
     rows = rows.withColumn("pick", pick).crossJoin(F.broadcast(loads))
-    allowed = F.filter("loads", lambda x: (F.size("pick") == 0) | F.array_contains("pick", x["part"]))
-    return rows.select("u", "v", allowed[0]["part"].alias("part"))
-
-
-def hybrid_stream(edges: DataFrame, k: int, eps_ppm: int = 100_000, degree_cut: int = 100, seed: int = 42) -> PartitionState:
-    """Edges of low-degree vertices stay together where their vertex is placed; those between hubs are hashed by an end."""
-    links = arcs(edges).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
-    both = edges.join(links.select(F.col("v").alias("u"), F.col("d").alias("du")), "u").join(links.select("v", F.col("d").alias("dv")), "v")
-    anchor = F.when((F.col("dv") < F.col("du")) | ((F.col("dv") == F.col("du")) & (F.col("v") < F.col("u"))), F.col("v")).otherwise(F.col("u"))
-    rows = both.withColumn("anchor", anchor).withColumn("low", F.least("du", "dv") <= degree_cut)
-    owned = rows.where("low").groupBy("anchor").agg(F.count("*").alias("n"))
-    other = F.when(F.col("u") == F.col("anchor"), F.col("v")).otherwise(F.col("u"))
-    home = owned.select("anchor", (mix("anchor", seed) % k + 1).cast("int").alias("home"))
-    parts = rows.join(home, "anchor", "left").select("u", "v", F.when(F.col("low"), F.col("home")).otherwise((mix(other, seed) % k + 1).cast("int")).alias("part"))
-    ws = Workspace(edges.sparkSession, "hybrid")
-    parts = ws.keep(parts, "placed", free=False)
-    # What hashing alone leaves above the capacity moves by hash.
+    allowed = F.filter("loads", lambda x: F.array_contains("pick", x["part"]))
+    return rows.select("u", "v", F.coalesce(F.get(allowed, F.lit(0)), F.get("loads", F.lit(0)))["part"].alias("part"))
+
+
+def hybrid_stream(edges: DataFrame, k: int, eps_ppm: int = 100_000, degree_cut: int = 100, seed: int = 42, batches: int = BATCHES) -> PartitionState:
+    """Edges of low-degree vertices stay together where their vertex is placed; those between hubs are hashed by an end.
+
+    Vertices that own edges (their anchor end, the one of lower degree) come in hash-ordered batches; one goes to the part
+    that holds most owned edges of its neighbours, less a price that grows with what the part holds of vertices and of
+    edges together. What the objective leaves above the capacity moves by hash.
+    """
+    spark = edges.sparkSession
+    ws = Workspace(spark, "hybrid")
+    degree = arcs(edges).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d"))
+    both = edges.join(degree.select(F.col("v").alias("u"), F.col("d").alias("du")), "u").join(degree.select("v", F.col("d").alias("dv")), "v")
+    second = (F.col("dv") < F.col("du")) | ((F.col("dv") == F.col("du")) & (F.col("v") < F.col("u")))
+    rows = both.select("u", "v", F.when(second, F.col("v")).otherwise(F.col("u")).alias("anchor"), F.when(second, F.col("u")).otherwise(F.col("v")).alias("other"), (F.least("du", "dv") <= degree_cut).alias("low"))
+    rows, n_edges = ws.counted(rows, "rows")
+    owners, n_owners = ws.counted(rows.where("low").groupBy(F.col("anchor").alias("v")).agg(F.count("*").alias("n")).withColumn("batch", (mix("v", seed) % batches).cast("int")), "owners")
+    a = math.sqrt(k) * n_edges / max(1.0, n_owners**1.5)
+    homes, seen = None, spark.createDataFrame([], "other long, home int, n long")
+    held, owned = dict.fromkeys(range(1, k + 1), 0), dict.fromkeys(range(1, k + 1), 0)
+    for i in range(batches if n_owners else 0):
+        mean = max(1, n_edges) / max(1, n_owners)
+        price = small(spark, [(p, int(PPM * 1.5 * a * math.sqrt((held[p] + owned[p] / mean) / 2))) for p in held], "home int, price long")
+        mine = owners.where(F.col("batch") == i)
+        # Neighbours that an owner shares with owners placed before it, by part.
+        links = rows.where("low").join(mine.select(F.col("v").alias("anchor")), "anchor", "left_semi").select("anchor", "other")
+        near = links.join(seen, "other").groupBy(F.col("anchor").alias("v"), "home").agg(F.count("*").alias("near"))
+        score = F.coalesce("near", F.lit(0)) * PPM - F.col("price")
+        choice = mine.select("v", "n").crossJoin(price).join(near, ["v", "home"], "left").groupBy("v").agg(F.first("n").alias("n"), F.max_by("home", F.struct(score.alias("s"), -F.col("home"))).alias("home"))  # k rows a vertex
+        got = ws.keep(choice, f"homes{i}", free=False)
+        for r in got.groupBy("home").agg(F.count("*").alias("c"), F.sum("n").alias("n")).collect():
+            held[r["home"]] += r["c"]
+            owned[r["home"]] += r["n"]
+        homes = got if homes is None else homes.unionByName(got)
+        shared = links.join(got.select(F.col("v").alias("anchor"), "home"), "anchor").groupBy("other", "home").agg(F.count("*").alias("n"))
+        seen = ws.keep(seen.unionByName(shared).groupBy("other", "home").agg(F.sum("n").alias("n")), f"seen{i}", free=False)
+    if homes is None:
+        homes = spark.createDataFrame([], "v long, home int")
+    home = F.when(F.col("low"), F.col("home")).otherwise((mix("other", seed) % k + 1).cast("int"))
+    parts = ws.keep(rows.join(homes.select(F.col("v").alias("anchor"), "home"), "anchor", "left").select("u", "v", home.alias("part")), "placed", free=False)
     return PartitionState("edges", edges, ws.keep(rebalance_only(parts, "edges", k, eps_ppm, seed), "assign", free=False), k, eps_ppm)
 
 
@@ -208,72 +328,59 @@ def best_vertex_part(scores: DataFrame) -> DataFrame:
     return scores.groupBy("v").agg(best.alias("b")).select("v", F.col("b.part").alias("part"), (-F.col("b.less")).alias("total"))
 
 
-def _vertex_pass(edges, todo, kept, k: int, cap: int, seed: int, batches: int, local_edges: int) -> DataFrame:
-    spark = edges.sparkSession
-    ws = Workspace(spark, "onepass")
-    todo = ws.keep(todo.select("v"), "todo", free=False)
-    held = {r["part"]: r["n"] for r in kept.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    size = {p: held.get(p, 0) for p in range(1, k + 1)}
-    n_edges, n_vertices = edges.count(), vertices(edges).count()
-    links = ws.keep(arcs(edges).join(todo.select(F.col("v").alias("src")), "src", "left_semi").join(kept.select(F.col("v").alias("dst"), "part"), "dst", "left"), "links", free=False)
-    n_links = links.count()
-    if not n_links:
-        return kept.limit(0)
-    if n_links <= 2 * local_edges:
-        price = PPM * 1.5 * (math.sqrt(k) * n_edges / (n_vertices * math.sqrt(n_vertices))) if n_vertices else 0.0
+class VertexStream(OnePass):
+    """One-pass vertex placement: neighbours inside, less a price of the part's size."""
+
+    kind, key, schema = "vertices", ["v"], "v long, part int, is_start boolean"
+
+    def best(self, status: PassStatus, some: DataFrame, sizes: DataFrame) -> DataFrame:
+        near = status.state.where("nbr_w > 0").select("v", F.col("part").cast("int").alias("part"), "nbr_w")
+        return best_vertex_part(vertex_scores(some, near, sizes, status.region.k, *status.region.totals)).withColumn("score", -F.col("total"))
+
+    def grown(self, status: PassStatus, got: DataFrame) -> DataFrame:
+        told = status.region.links.join(got.select(F.col("v").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("v"), "part").agg(F.count("*").alias("nbr_w"))
+        return status.state.unionByName(told).groupBy("v", "part").agg(F.sum("nbr_w").alias("nbr_w"))
+
+    def in_order(self, region: Region) -> DataFrame:
+        n_edges, n_vertices = region.totals
+        price = PPM * 1.5 * (math.sqrt(region.k) * n_edges / (n_vertices * math.sqrt(n_vertices))) if n_vertices else 0.0
+        zero = F.lit(0).cast("long")
+        rows = region.near.select("v", F.lit(0).alias("what"), F.col("part").cast("long").alias("x"), F.col("nbr_w").cast("long").alias("w"))
+        rows = rows.unionByName(region.links.select(F.col("src").alias("v"), F.lit(1).alias("what"), F.col("dst").alias("x"), zero.alias("w")))
+        rows = rows.unionByName(region.free.select("v", F.lit(2).alias("what"), zero.alias("x"), zero.alias("w")))
+        size, cap = region.size, region.cap
 
         def run(frames):
-            import numpy as np
             import pandas as pd
 
-            from partflow.plans.local import mix_array
-
-            got = pd.concat([pd.DataFrame({"src": [], "dst": [], "part": []}), *frames])
-            near, place, load = {}, {}, dict(size)
-            for s, d, p in zip(got["src"].astype("int64"), got["dst"].astype("int64"), got["part"], strict=True):
-                near.setdefault(s, []).append(d)
-                if p == p and p is not None:
-                    place[d] = int(p)
-            names = np.array(sorted(near), np.int64)
-            parts = {}
-            for x in names[np.lexsort((names, mix_array(names, seed)))].tolist():
-                count: dict = {}
-                for y in near[x]:
-                    if (p := parts.get(y) or place.get(y)) is not None:
-                        count[p] = count.get(p, 0) + 1
-                best = min((p for p in load if load[p] < cap), key=lambda p: (-(count.get(p, 0) * PPM - math.floor(price * math.sqrt(load[p]))), load[p], p))  # noqa: B023
-                parts[x] = best
-                load[best] += 1
-            yield pd.DataFrame({"v": list(parts), "part": list(parts.values())})
-
-        return ws.keep(links.coalesce(1).mapInPandas(run, "v long, part int").withColumn("is_start", F.lit(False)), "placed", free=False)
-    assign, turn = kept.select("v", "part"), mix("v", seed) % batches
-    for i in range(batches):
-        left, number = todo.where(turn == i), 0
-        while not left.isEmpty():
-            allowed = [p for p in size if size[p] < cap]
-            sizes = spark.createDataFrame([(p, size[p]) for p in allowed], "part int, size long")
-            best = best_vertex_part(vertex_scores(left, growth_scores(edges, assign, left), sizes, k, n_edges, n_vertices)).withColumn("score", -F.col("total"))
-            got = ws.keep(admit(best, small(spark, [(p, cap - size[p]) for p in allowed], "part int, room long"), ["v"], seed), f"batch{i}-{number}", free=False)
-            for r in got.groupBy("part").agg(F.count("*").alias("n")).collect():
-                size[r["part"]] += r["n"]
-            assign = ws.keep(assign.unionByName(got), f"assign{i}-{number}", free=False)
-            left, number = ws.keep(left.join(got, "v", "left_anti"), f"left{i}-{number}", free=False), number + 1
-    return assign.join(kept.select("v"), "v", "left_anti").withColumn("is_start", F.lit(False))
-
-
-def stream_vertex(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42, batches: int = BATCHES, local_edges: int = LOCAL_EDGES) -> PartitionState:
-    edges = Workspace(edges.sparkSession, "stream").keep(edges.select("u", "v"), "edges", free=False)
-    todo = vertices(edges)
-    none = edges.sparkSession.createDataFrame([], "v long, part int, is_start boolean")
-    return PartitionState("vertices", edges, _vertex_pass(edges, todo, none, k, capacity(todo.count(), k, eps_ppm), seed, batches, local_edges), k, eps_ppm)
-
-
-def inc_stream_vertex(state: PartitionState, delta: DataFrame, mode: str = "best_other", seed: int = 42, batches: int = BATCHES, local_edges: int = LOCAL_EDGES) -> PartitionState:
-    edges, kept, cap = reset_vertices(state, delta, mode, BUCKETS, seed)
-    placed = _vertex_pass(edges, vertices(edges).join(kept, "v", "left_anti"), kept, state.k, cap, seed, batches, local_edges)
-    return PartitionState("vertices", edges, kept.unionByName(placed), state.k, state.ppm)
-
-
-def order_key(kind: str, seed: int = 42) -> Column:
-    return edge_mix(seed=seed) if kind == "edges" else mix("v", seed)
+            load, part, count = dict(size), {}, {}
+            names = sorted(load)
+            for frame in frames:
+                out = []
+                for v, what, x, w in zip(*(frame[c].tolist() for c in ("v", "what", "x", "w")), strict=True):
+                    if what == 0:
+                        count[x] = count.get(x, 0) + w
+                    elif what == 1:
+                        if p := part.get(x):
+                            count[p] = count.get(p, 0) + 1
+                    else:
+                        best = min((p for p in names if load[p] < cap), key=lambda p: (-(count.get(p, 0) * PPM - math.floor(price * math.sqrt(load[p]))), load[p], p))
+                        part[v] = best
+                        load[best] += 1
+                        count.clear()
+                        out.append((v, best, False))
+                yield pd.DataFrame(out, columns=["v", "part", "is_start"])
+
+        # A vertex is placed at its own row, which comes after those of its neighbours.
+        return rows.withColumn("h", self.order()).repartition(1).sortWithinPartitions("h", "v", "what").select("v", "what", "x", "w").mapInPandas(run, self.schema)
+
+
+def stream_vertex(edges: DataFrame, k: int, eps_ppm: int = 100_000, seed: int = 42, mode: str = "exact", batches: int = BATCHES) -> PartitionState:
+    return batch_vertices(VertexStream(seed, mode, batches), edges, k, eps_ppm)
+
+
+def inc_stream_vertex(state: PartitionState, delta: DataFrame, weak: str = "best_other", seed: int = 42, mode: str = "exact", batches: int = BATCHES, split: str = "touched") -> PartitionState:
+    """Vertices that the batch touches and that sit badly, new ones and cancelled ones are streamed again against the old state."""
+    from partflow.operators.incremental import Incrementalizer
+
+    return Incrementalizer(VertexStream(seed, mode, batches), mode=weak, split=split, seed=seed).step(state, delta)

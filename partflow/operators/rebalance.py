@@ -21,14 +21,41 @@ def local_stats(assign: DataFrame, kind: str, buckets: int) -> DataFrame:
     return assign.where("part IS NOT NULL").groupBy(bucket(kind, buckets).alias("bkt"), F.col("part").cast("int").alias("part")).agg(F.count("*").alias("cnt"))
 
 
-def plan_cancellations(stats: DataFrame, k: int, cap: int) -> DataFrame:
-    """(bkt, part, r): a proportional split of each part's surplus, the missing units to the largest remainders."""
+#: How a part's surplus may be dealt to the buckets that hold some of it. Any split that adds up is a right one.
+SPLITS = ("proportional", "largest", "touched")
+
+
+def plan_cancellations(stats: DataFrame, k: int, cap: int, split: str = "proportional", touched: list[int] | None = None) -> DataFrame:
+    """(bkt, part, r): a split of each part's surplus over its buckets. ``stats`` has buckets times parts rows at most.
+
+    ``proportional``: by what each bucket holds, the missing units to the largest remainders. ``largest``: from as few
+    buckets as possible. ``touched``: from the buckets ``touched`` first, which an increment reads anyhow, then the largest.
+    """
+    if split not in SPLITS:
+        raise ValueError(f"split is one of {SPLITS}")
     by_part = Window.partitionBy("part")
     rows = stats.withColumn("size", F.sum("cnt").over(by_part)).withColumn("need", F.greatest(F.lit(0), F.col("size") - cap)).where("need > 0")
-    rows = rows.withColumn("base", F.expr("need * cnt div size")).withColumn("rest", F.expr("need * cnt % size"))
-    turn = F.row_number().over(by_part.orderBy(F.desc("rest"), "bkt"))
-    missing = F.col("need") - F.sum("base").over(by_part)
-    return rows.withColumn("r", F.col("base") + F.when(turn <= missing, 1).otherwise(0)).where("r > 0").select("bkt", "part", F.col("r").cast("long").alias("r"))
+    if split == "proportional":
+        rows = rows.withColumn("base", F.expr("need * cnt div size")).withColumn("rest", F.expr("need * cnt % size"))
+        turn = F.row_number().over(by_part.orderBy(F.desc("rest"), "bkt"))
+        missing = F.col("need") - F.sum("base").over(by_part)
+        r = F.col("base") + F.when(turn <= missing, 1).otherwise(0)
+    else:
+        near = F.col("bkt").isin(touched) if split == "touched" and touched else F.lit(False)
+        order = by_part.orderBy(F.desc("near"), F.desc("cnt"), "bkt").rowsBetween(Window.unboundedPreceding, -1)
+        rows = rows.withColumn("near", near).withColumn("before", F.coalesce(F.sum("cnt").over(order), F.lit(0)))
+        r = F.greatest(F.lit(0), F.least(F.col("cnt"), F.col("need") - F.col("before")))
+    return rows.withColumn("r", r).where("r > 0").select("bkt", "part", F.col("r").cast("long").alias("r"))
+
+
+def pick_by_hash(assign: DataFrame, kind: str, k: int, cap: int, seed: int = 42) -> DataFrame:
+    """The elements (key, part) to reset if cancellations go by a global hash order, whatever bucket they lie in."""
+    from partflow.operators.measures import sizes
+    from partflow.operators.vertexcut import admit
+
+    key = ["u", "v"] if kind == "edges" else ["v"]
+    room = sizes(assign, k).select("part", (F.col("size") - cap).alias("room")).where("room > 0")
+    return admit(assign.where("part IS NOT NULL").select(*key, F.col("part").cast("int").alias("part"), F.lit(0).cast("long").alias("score")), room, key, seed)
 
 
 def pick_cancelled(assign: DataFrame, kind: str, plan: DataFrame, buckets: int, seed: int = 42) -> DataFrame:

@@ -2,67 +2,122 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from partflow.functions.hashing import PPM, capacity, mix
+from partflow.functions.hashing import PPM, PRIME, capacity, mix
 from partflow.operators.edgecut import greedy_growth, growth_scores
 from partflow.operators.updates import apply_updates, arcs, vertices
+from partflow.operators.vertexcut import admit
 from partflow.plans.state import PartitionState, small
 from partflow.storage import Workspace
 
+#: The share of a part that may move to one other part in a half-step, in ppm, and the least such number.
+QUOTA_PPM, QUOTA_LEAST = 20_000, 4
+
 
 def _sizes(assign: DataFrame, k: int) -> dict[int, int]:
     got = {r["part"]: r["n"] for r in assign.groupBy("part").agg(F.sum("weight").alias("n")).collect()}
     return {p: int(got.get(p, 0)) for p in range(1, k + 1)}
 
 
-def gains(links: DataFrame, assign: DataFrame, up: bool, sizes: dict[int, int], cap: int, origin: DataFrame | None = None, tau: int = 0) -> DataFrame:
-    """(v, own, part, gain, weight): the best move of each vertex in one direction; from an overweight part, losses too.
+def neighbour_weights(links: DataFrame, assign: DataFrame) -> DataFrame:
+    """(v, part, n): weight of the arcs (src, dst, w) of a vertex into each part."""
+    return links.join(assign.select(F.col("v").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("v"), "part").agg(F.sum("w").alias("n"))
+
+
+def moved_weights(near: DataFrame, links: DataFrame, moved: DataFrame) -> DataFrame:
+    """The same, kept by what ``moved`` (v, own, part) do to their neighbours."""
+    change = F.array(F.struct(F.col("own").alias("part"), (-F.col("w")).alias("n")), F.struct(F.col("part"), F.col("w").alias("n")))
+    told = links.join(moved.select(F.col("v").alias("dst"), "own", "part"), "dst").select(F.col("src").alias("v"), F.explode(change).alias("x")).select("v", "x.part", "x.n")
+    return near.unionByName(told).groupBy("v", "part").agg(F.sum("n").alias("n")).where("n > 0")
+
+
+def gains(near: DataFrame, assign: DataFrame, targets: DataFrame, up: bool | None, heavy: list[int], origin: DataFrame | None = None, tau: int = 0) -> DataFrame:
+    """(v, own, part, gain, weight): the best move of each vertex in one direction (any, if None).
 
-    ``links``: src, dst, w. With ``origin`` (v, home), a return home counts ``tau`` more and leaving it as much less.
+    A move gains neighbours, or leaves a part of ``heavy``; for those, any part of ``targets`` (part, size; a row a part) will
+    do, the least loaded if no neighbour is there. With ``origin`` (v, home), a return home counts ``tau`` more and leaving it as much less.
     """
-    p = assign.select("v", "part")
-    near = links.join(p.select(F.col("v").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("v"), "part").agg(F.sum("w").alias("n"))
     own = assign.select("v", F.col("part").alias("own"), "weight")
     inside = near.withColumnRenamed("part", "own").withColumnRenamed("n", "inside")
-    rows = own.join(near, "v").where("part > own" if up else "part < own").join(inside, ["v", "own"], "left")
+    offers = own.join(near, "v").join(F.broadcast(targets), "part").select("v", "own", "weight", "part", "n", "size")
+    if heavy:
+        emptiest = targets.agg(F.min(F.struct("size", "part")).alias("e")).select("e.part", "e.size")
+        offers = offers.unionByName(own.where(F.col("own").isin(heavy)).crossJoin(F.broadcast(emptiest)).select("v", "own", "weight", "part", F.lit(0).cast("long").alias("n"), "size"))  # one row
+    rows = offers.where("part <> own").join(inside, ["v", "own"], "left")
+    if up is not None:
+        rows = rows.where("part > own" if up else "part < own")
     gain = F.col("n") - F.coalesce("inside", F.lit(0))
     if origin is not None:
         rows = rows.join(origin, "v", "left")
-        gain = gain + tau * ((F.col("part") == F.col("home")).cast("long") - (F.col("own") == F.col("home")).cast("long"))
-    heavy = [q for q, s in sizes.items() if s > cap]
-    rows = rows.withColumn("gain", F.coalesce(gain, F.col("n"))).where((F.col("gain") > 0) | F.col("own").isin(heavy or [-1]))
-    best = F.min(F.struct((-F.col("gain")).alias("less"), "part"))
+        home = lambda c: F.coalesce((F.col(c) == F.col("home")).cast("long"), F.lit(0))
+        gain = gain + tau * (home("part") - home("own"))
+    rows = rows.withColumn("gain", gain).where((F.col("gain") > 0) | F.col("own").isin(heavy or [-1]))
+    best = F.min(F.struct((-F.col("gain")).alias("less"), "size", "part"))
     return rows.groupBy("v", "own", "weight").agg(best.alias("b")).select("v", "own", F.col("b.part").alias("part"), (-F.col("b.less")).alias("gain"), "weight")
 
 
-def refine(links: DataFrame, assign: DataFrame, k: int, cap: int, floor: int, most: int = 64, iterations: int = 6, origin: DataFrame | None = None, tau: int = 0, seed: int = 42) -> DataFrame:
-    """Half-steps up and down the part numbers until nothing moves. ``assign``: v, part, weight. At most ``most`` moves for each pair of parts."""
-    spark = links.sparkSession
-    ws = Workspace(spark, "refine")
-    assign = ws.keep(assign.select("v", F.col("part").cast("int").alias("part"), F.col("weight").cast("long").alias("weight")), "start", free=False)
-    for turn in range(iterations):
-        moved = 0
-        for up in (True, False):
-            size = _sizes(assign, k)
-            moves = gains(links, assign, up, size, cap, origin, tau)
-            pair = Window.partitionBy("own", "part").orderBy(F.desc("gain"), mix("v", seed), "v")
-            moves = moves.withColumn("turn", F.row_number().over(pair)).where(F.col("turn") <= most)
-            # What is left are at most ``most`` rows a pair of parts; room and floor cut them by running weights.
-            room = small(spark, [(p, cap - s) for p, s in size.items()], "part int, room long")
-            spare = small(spark, [(p, max(0, s - floor)) for p, s in size.items()], "own int, spare long")
-            into = Window.partitionBy("part").orderBy(F.desc("gain"), mix("v", seed), "v").rowsBetween(Window.unboundedPreceding, 0)
-            out = Window.partitionBy("own").orderBy(F.desc("gain"), mix("v", seed), "v").rowsBetween(Window.unboundedPreceding, 0)
-            chosen = moves.join(room, "part").withColumn("sum_in", F.sum("weight").over(into)).where("sum_in <= room").join(spare, "own").withColumn("sum_out", F.sum("weight").over(out)).where("sum_out <= spare")
-            chosen = ws.keep(chosen.select("v", F.col("part").alias("to")), f"moves{turn}{up}", free=False)
-            n = chosen.count()
-            if n:
-                assign = ws.keep(assign.join(chosen, "v", "left").select("v", F.coalesce("to", "part").alias("part"), "weight"), f"assign{turn}{up}", free=False)
-            moved += n
-        if not moved:
-            break
-    return assign
+def _admitted(moves: DataFrame, by: str, room: dict[int, int], seed: int) -> DataFrame:
+    """The moves of largest gain, up to a weight for each value of ``by``, a number that stands for a part or a pair of parts."""
+    spark = moves.sparkSession
+    limit = spark.createDataFrame([(p, n) for p, n in room.items() if n > 0], "part int, room long")
+    claims = moves.select("v", "own", F.col("part").alias("to"), "gain", "weight", F.col(by).alias("_by")).select("v", "own", "to", "gain", "weight", F.col("_by").cast("int").alias("part"), (-F.col("gain")).alias("score"))
+    return admit(claims, limit, ["v"], seed, more=["own", "to", "gain", "weight"], weight="weight").select("v", "own", F.col("to").alias("part"), "gain", "weight")
+
+
+class Refiner:
+    """Moves vertices (v, part, weight) between parts, keeping the weights of their neighbours by part up to date."""
+
+    def __init__(self, links: DataFrame, assign: DataFrame, k: int, cap: int, floor: int, origin: DataFrame | None = None, tau: int = 0, seed: int = 42) -> None:
+        self.ws = Workspace(links.sparkSession, "refine")
+        self.links, self.k, self.cap, self.floor, self.origin, self.tau, self.seed, self.step = links, k, cap, floor, origin, tau, seed, 0
+        self.assign = self.ws.keep(assign.select("v", F.col("part").cast("int").alias("part"), F.col("weight").cast("long").alias("weight")), "assign0", free=False)
+        self.near = self.ws.keep(neighbour_weights(links, self.assign), "near0", free=False)
+        self.size = _sizes(self.assign, k)
+
+    def _targets(self) -> DataFrame:
+        return self.ws.spark.createDataFrame([(p, n) for p, n in self.size.items() if n < self.cap], "part int, size long")
+
+    def _take(self, moves: DataFrame) -> int:
+        """Does the moves, and tells how many."""
+        self.step += 1
+        got, n = self.ws.counted(moves, f"moves{self.step}")
+        if not n:
+            return 0
+        for r in got.groupBy("own", "part").agg(F.sum("weight").alias("w")).collect():  # a row for each pair of parts
+            self.size[r["own"]] -= r["w"]
+            self.size[r["part"]] += r["w"]
+        to = got.select("v", F.col("part").alias("to"))
+        self.assign = self.ws.keep(self.assign.join(to, "v", "left").select("v", F.coalesce("to", "part").alias("part"), "weight"), f"assign{self.step}", free=False)
+        self.near = self.ws.keep(moved_weights(self.near, self.links, got), f"near{self.step}", free=False)
+        return n
+
+    def half_step(self, up: bool) -> int:
+        """Moves to higher (or lower) part numbers that gain, as many as the quotas of pairs, rooms and floors let."""
+        moves = gains(self.near, self.assign, self._targets(), up, [p for p, s in self.size.items() if s > self.cap], self.origin, self.tau)
+        quota = {p * (self.k + 1) + q: max(QUOTA_LEAST, n * QUOTA_PPM // PPM, -(-(n - self.cap) // max(1, self.k - 1))) for p, n in self.size.items() for q in self.size if p != q}
+        moves = _admitted(moves.withColumn("pair", F.col("own") * (self.k + 1) + F.col("part")), "pair", quota, self.seed)
+        moves = _admitted(moves, "part", {p: self.cap - n for p, n in self.size.items()}, self.seed)
+        return self._take(_admitted(moves, "own", {p: n - self.floor for p, n in self.size.items()}, self.seed))
+
+    def balance(self) -> None:
+        """Moves of least loss out of the parts above the capacity, until there are none."""
+        while heavy := [p for p, n in self.size.items() if n > self.cap]:
+            moves = gains(self.near, self.assign.where(F.col("part").isin(heavy)), self._targets(), None, heavy, self.origin, self.tau).where(F.col("own").isin(heavy))
+            surplus = {p: self.size[p] - self.cap for p in heavy}
+            # A unit of weight more than the surplus may leave, lest a heavy vertex block the way.
+            most = moves.agg(F.max("weight")).first()[0] or 1
+            moves = _admitted(moves, "own", {p: n + most - 1 for p, n in surplus.items()}, self.seed)
+            if not self._take(_admitted(moves, "part", {p: self.cap - n for p, n in self.size.items()}, self.seed)):
+                return
+
+    def run(self, iterations: int) -> DataFrame:
+        for _ in range(iterations):
+            if not self.half_step(True) + self.half_step(False):
+                break
+        self.balance()
+        return self.assign
 
 
 def _place_new(edges: DataFrame, old: DataFrame, k: int) -> DataFrame:
@@ -78,28 +133,15 @@ def _weighted_links(edges: DataFrame) -> DataFrame:
     return arcs(edges).withColumn("w", F.lit(1).cast("long"))
 
 
-def light_repartition(state: PartitionState, delta: DataFrame, most: int = 64, iterations: int = 6) -> PartitionState:
+def light_repartition(state: PartitionState, delta: DataFrame, iterations: int = 4) -> PartitionState:
+    """Half-steps of gaining moves from the old partition, new vertices placed with most of their neighbours, then balance by least loss."""
     ws = Workspace(state.edges.sparkSession, "light")
     edges = ws.keep(apply_updates(state.edges, delta), "edges", free=False)
     n = vertices(edges).count()
     cap, floor = capacity(n, state.k, state.ppm), n * (PPM - state.ppm) // (state.k * PPM)
     start = _place_new(edges, state.assign, state.k).withColumn("weight", F.lit(1).cast("long"))
-    moved = refine(ws.keep(_weighted_links(edges), "links", free=False), start, state.k, cap, floor, most, iterations)
-    assign = _force_balance(edges, moved, state.k, cap)
-    return PartitionState("vertices", edges, assign, state.k, state.ppm)
-
-
-def _force_balance(edges: DataFrame, assign: DataFrame, k: int, cap: int) -> DataFrame:
-    """Moves by hash what gains alone could not bring under the capacity."""
-    from partflow.operators.rebalance import rebalance_only
-
-    size = {r["part"]: r["n"] for r in assign.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    plain = assign.select("v", "part")
-    if max(size.values(), default=0) > cap:
-        total = sum(size.values())
-        ppm = (cap * k * PPM) // max(1, total) - PPM
-        plain = rebalance_only(plain, "vertices", k, max(0, ppm))
-    return Workspace(edges.sparkSession, "balanced").keep(plain.select("v", F.col("part").cast("int").alias("part"), F.lit(False).alias("is_start")), "assign", free=False)
+    moved = Refiner(ws.keep(_weighted_links(edges), "links", free=False), start, state.k, cap, floor).run(iterations)
+    return PartitionState("vertices", edges, moved.select("v", "part", F.lit(False).alias("is_start")), state.k, state.ppm)
 
 
 def matching(links: DataFrame, nodes: DataFrame, seed: int = 42) -> DataFrame:
@@ -156,11 +198,11 @@ def multilevel(edges: DataFrame, k: int, eps_ppm: int = 100_000, old: DataFrame
     else:
         parts = nodes.select("v", F.when(F.col("grp") > 0, F.col("grp")).otherwise((mix("v", seed) % k + 1).cast("int")).alias("part"), "weight")
         origin = old.select("v", F.col("part").alias("home"))
-    parts = refine(links, parts, k, cap, floor, origin=origin, tau=tau, seed=seed, iterations=3)
+    parts = Refiner(links, parts, k, cap, floor, origin, tau, seed).run(1)
     for links, nodes, up in reversed(stack):
         parts = nodes.join(up, "v").join(parts.select(F.col("v").alias("up"), "part"), "up").select("v", "part", "weight")
-        parts = refine(links, parts, k, cap, floor, origin=origin, tau=tau, seed=seed, iterations=3)
-    return PartitionState("vertices", edges, _force_balance(edges, parts, k, cap), k, eps_ppm)
+        parts = Refiner(links, parts, k, cap, floor, origin, tau, seed).run(1)
+    return PartitionState("vertices", edges, parts.select("v", "part", F.lit(False).alias("is_start")), k, eps_ppm)
 
 
 def multilevel_repartition(state: PartitionState, delta: DataFrame, tau: int = 1, seed: int = 42) -> PartitionState:
@@ -176,7 +218,7 @@ def spectral_bisect(edges: DataFrame, iterations: int = 30, seed: int = 42) -> D
     ws = Workspace(edges.sparkSession, "spectral")
     links = ws.keep(arcs(edges), "links", free=False)
     degree = ws.keep(links.groupBy(F.col("src").alias("v")).agg(F.count("*").alias("d")), "degree", free=False)
-    x = degree.select("v", "d", (mix("v", seed) / 2147483647.0 - 0.5).alias("x"))
+    x = degree.select("v", "d", (mix("v", seed) / float(PRIME) - 0.5).alias("x"))
     for i in range(iterations):
         mean = F.broadcast(x.agg((F.sum(F.col("x") * F.col("d")) / F.sum("d")).alias("m")))
         flat = x.crossJoin(mean).select("v", "d", (F.col("x") - F.col("m")).alias("x"))

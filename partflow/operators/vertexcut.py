@@ -3,24 +3,23 @@
 A round: every part with room picks boundary vertices with the fewest free edges (a part without a boundary draws a free
 vertex by hash); their free edges become its candidates; an edge wanted by several parts goes to one by a fixed order;
 parts admit up to their room; vertices new to a part then bring in free edges to vertices that the part already covers.
-Free edges are the only rows a round reads: assigned ones are appended to segments and never rewritten.
+A round reads the free edges of its region, their degrees, and the cover of vertices that still have some; what it
+assigns is written once and not read again before the run ends.
 """
 
 from __future__ import annotations
 
+from dataclasses import dataclass, replace
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from partflow.functions.hashing import capacity, edge_mix, mix
-from partflow.operators.measures import cover
-from partflow.operators.rebalance import local_stats, pick_cancelled, plan_cancellations
-from partflow.operators.updates import apply_updates, arcs, net, vertices
-from partflow.plans.local import LOCAL_EDGES, expansion_rounds
-from partflow.plans.state import Accounting, PartitionState, small, turns
+from partflow.operators.updates import arcs, vertices
+from partflow.plans.local import LOCAL_EDGES, SLICES, expansion_rounds
+from partflow.plans.state import Accounting, IterativePartitioner, PartitionState, Region, small
 from partflow.storage import Workspace
 
-BUCKETS = 64
-
 
 def hash_edges(edges: DataFrame, k: int, seed: int = 42) -> DataFrame:
     """(u, v, part): the random start distribution; no shuffle."""
@@ -35,15 +34,20 @@ def free_degree(free: DataFrame) -> DataFrame:
     return arcs(free).groupBy(F.col("src").alias("v")).agg(F.count("*").alias("score"))
 
 
+def free_degree_delta(degrees: DataFrame, gone: DataFrame) -> DataFrame:
+    """Degrees kept by what the assigned edges take from their ends; vertices without free edges go."""
+    less = arcs(gone).groupBy(F.col("src").alias("v")).agg((-F.count("*")).alias("score"))
+    return degrees.unionByName(less).groupBy("v").agg(F.sum("score").alias("score")).where("score > 0")
+
+
 def select_min(boundary: DataFrame, k_select: int, select_frac: float = 0.0, seed: int = 42) -> DataFrame:
-    """(part, v, score): the boundary vertices of least score, at least ``k_select`` and a share of the boundary."""
-    by = Window.partitionBy("part")
-    turn = F.row_number().over(by.orderBy("score", "h", "v"))
-    rows = boundary.withColumn("h", mix("v", seed)).withColumn("turn", turn)
-    if not select_frac:
-        return rows.where(F.col("turn") <= k_select).select("part", "v", "score")
-    most = F.greatest(F.lit(k_select), F.ceil(F.count("*").over(by) * select_frac))
-    return rows.withColumn("most", most).where("turn <= most").select("part", "v", "score")
+    """(part, v, score): the boundary vertices of least score, at least ``k_select`` and a share of the boundary.
+
+    A count by part sets how many; they are admitted like claims, so no boundary is sorted in one task.
+    """
+    n = boundary.groupBy("part").agg(F.count("*").alias("n"))
+    most = F.greatest(F.lit(k_select), F.ceil(F.col("n") * select_frac)) if select_frac else F.lit(k_select)
+    return admit(boundary, n.select("part", most.cast("long").alias("room")), ["v"], seed, more=["score"]).select("part", "v", "score")
 
 
 def propose_one_hop(free: DataFrame, chosen: DataFrame) -> DataFrame:
@@ -66,155 +70,185 @@ def arbitrate_edges(claims: DataFrame, sizes: DataFrame, seed: int = 42) -> Data
     return claims.join(F.broadcast(sizes), "part").groupBy("u", "v").agg(F.min(order).alias("best")).select("u", "v", "best.part", "best.score")
 
 
-def admit(claims: DataFrame, room: DataFrame, key: list[str], seed: int = 42, slices: int = 1024) -> DataFrame:
-    """The first claims of each part, by score then hash, up to its room (part, room).
+def admit(claims: DataFrame, room: DataFrame, key: list[str], seed: int = 42, slices: int = SLICES, more: list[str] | None = None, weight: str | None = None) -> DataFrame:
+    """The first claims of each part, by score then hash, up to its room (part, room); with the columns ``more``.
 
     A histogram by part and score finds the score at which the room ends; only the claims at that score are ranked, and
-    those by hash slice, so a part is never sorted in one task.
+    those by hash slice, so a part is never sorted in one task. With ``weight``, a claim fills as much room as that column says.
     """
     h = (edge_mix(seed=seed) if key == ["u", "v"] else mix("v", seed)).alias("h")
-    rows = claims.select(*key, "part", "score", h).withColumn("slice", (F.col("h") % slices).cast("int"))
-    counts = rows.groupBy("part", "score", "slice").agg(F.count("*").alias("n"))
+    fills = [weight] if weight else []
+    out = [*key, "part", *(more or [])]
+    rows = claims.select(*dict.fromkeys([*out, "score", *fills]), h).withColumn("slice", (F.col("h") % slices).cast("int"))
+    amount = F.sum(weight) if weight else F.count("*")
+    counts = rows.groupBy("part", "score", "slice").agg(amount.alias("_n"))
     before = Window.partitionBy("part").orderBy("score", "slice").rowsBetween(Window.unboundedPreceding, -1)
-    cuts = counts.withColumn("before", F.coalesce(F.sum("n").over(before), F.lit(0))).join(F.broadcast(room), "part").where("before < room")
-    placed = rows.join(cuts.select("part", "score", "slice", "n", "before", "room"), ["part", "score", "slice"])
-    turn = F.row_number().over(Window.partitionBy("part", "score", "slice").orderBy("h", *key))
-    within = placed.where("before + n <= room").select(*key, "part")
-    edge = placed.where("before + n > room").withColumn("turn", turn).where("before + turn <= room").select(*key, "part")
+    cuts = counts.withColumn("_before", F.coalesce(F.sum("_n").over(before), F.lit(0))).join(F.broadcast(room), "part").where("_before < room")
+    placed = rows.join(cuts.select("part", "score", "slice", "_n", "_before", "room"), ["part", "score", "slice"])
+    order = Window.partitionBy("part", "score", "slice").orderBy("h", *key)
+    upto = F.sum(weight).over(order.rowsBetween(Window.unboundedPreceding, 0)) if weight else F.row_number().over(order)
+    within = placed.where("_before + _n <= room").select(*out)
+    edge = placed.where("_before + _n > room").withColumn("_upto", upto).where("_before + _upto <= room").select(*out)
     return within.unionByName(edge)
 
 
-def restarts(free: DataFrame, parts: list[int], seed: int, number: int) -> DataFrame:
-    """(part, v, score): a free vertex for each of ``parts``, all distinct, by hash."""
-    spark = free.sparkSession
-    scored = free_degree(free)
-    drawn = scored.orderBy(mix("v", seed + number), "v").limit(len(parts)).collect()  # one row a part at most
-    return spark.createDataFrame([(p, r["v"], r["score"]) for p, r in zip(parts, drawn, strict=False)], "part int, v long, score long")
+def restarts(degrees: DataFrame, parts: list[int], seed: int, number: int) -> DataFrame:
+    """(part, v, score): a vertex with free edges for each of ``parts``, all distinct, by the hash order of the round."""
+    drawn = degrees.orderBy(mix("v", seed + number), "v").limit(len(parts)).collect()  # one row a part at most
+    return degrees.sparkSession.createDataFrame([(p, r["v"], r["score"]) for p, r in zip(parts, drawn, strict=False)], "part int, v long, score long")
 
 
 # ---------------------------------------------------------------- runs
 
 
-def grow(free: DataFrame, taken: list[DataFrame], k: int, cap: int, held: dict[int, int], start: DataFrame | None = None, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, max_rounds: int | None = None, local_edges: int = LOCAL_EDGES) -> tuple[DataFrame, Accounting]:
-    """Assigns every free edge. ``taken``: assigned segments (u, v, part); ``held``: size of each part; ``start``: seeds (part, v).
+@dataclass(frozen=True)
+class ExpansionStatus:
+    """A round's status: free edges and their degrees, cover of their ends, sizes, and what is assigned so far."""
+
+    ws: Workspace
+    region: Region
+    free: DataFrame
+    degrees: DataFrame
+    cov: DataFrame
+    size: dict
+    left: int
+    taken: tuple
+    log: Accounting
+    number: int = 1
 
-    Returns all assigned edges and the account of the rounds.
+
+class NeighborExpansion(IterativePartitioner):
+    """The rounds of neighbour expansion. ``start``: the first vertex (part, v) of each part.
+
+    ``local_edges``: a region of at most so many edges runs its rounds in one task, with the same result.
     """
-    spark = free.sparkSession
-    ws, log, size = Workspace(spark, "grow"), Accounting(), dict(held)
-    free = ws.keep(free.select("u", "v"), "free0", free=False)
-    left = free.count()
-    if not left:
-        return _union(taken), log
-    if left <= local_edges:
-        return _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part)
-    cov = ws.keep(_covered(taken, spark), "cover0", free=False)
-    for number in turns(max_rounds):
-        if not left:
-            break
-        open_parts = [p for p in range(1, k + 1) if size[p] < cap]
-        if one_part:
-            open_parts = open_parts[:1]
-        room = small(spark, [(p, cap - size[p]) for p in open_parts], "part int, room long")
-        sizes = spark.createDataFrame([(p, size[p]) for p in open_parts], "part int, size long")
-        scores = free_degree(free)
-        if number == 1 and start is not None:
-            chosen = start.join(scores, "v").select("part", "v", "score")
-        else:
-            boundary = cov.join(F.broadcast(sizes.select("part")), "part").join(scores, "v").select("part", "v", "score")
-            chosen = select_min(boundary, k_select, select_frac, seed)
-        chosen = ws.keep(chosen, f"chosen{number}", free=False)
+
+    kind = "edges"
+
+    def __init__(self, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, two_hop: bool = True, one_part: bool = False, start: list[tuple] | None = None, local_edges: int = LOCAL_EDGES) -> None:
+        self.k_select, self.select_frac, self.seed, self.two_hop, self.one_part, self.start, self.local_edges = k_select, select_frac, seed, two_hop, one_part, start, local_edges
+
+    def begin(self, region: Region) -> ExpansionStatus:
+        ws = Workspace(region.free.sparkSession, "expansion")
+        free = ws.keep(region.free.select("u", "v"), "free0", free=False)
+        cov = ws.keep(region.near.select("v", F.col("part").cast("int").alias("part")), "cover0", free=False)
+        degrees = ws.keep(free_degree(free), "degree0", free=False)
+        return ExpansionStatus(ws, region, free, degrees, cov, dict(region.size), region.n, (), Accounting())
+
+    def done(self, status: ExpansionStatus) -> bool:
+        return not status.left
+
+    def open_parts(self, size: dict, cap: int) -> list[int]:
+        parts = [p for p in sorted(size) if size[p] < cap]
+        return parts[:1] if self.one_part else parts
+
+    def scope(self, status: ExpansionStatus) -> tuple[DataFrame, list[int]]:
+        """The chosen boundary vertices (part, v, score), and the parts that had to draw one."""
+        spark, parts = status.ws.spark, self.open_parts(status.size, status.region.cap)
+        if status.number == 1 and self.start is not None:
+            first = spark.createDataFrame(self.start, "part int, v long")
+            return first.join(status.degrees, "v").select("part", "v", "score"), []
+        boundary = status.cov.where(F.col("part").isin(parts)).join(status.degrees, "v").select("part", "v", "score")
+        chosen = status.ws.keep(select_min(boundary, self.k_select, self.select_frac, self.seed), f"chosen{status.number}", free=False)
         active = {r["part"] for r in chosen.select("part").distinct().collect()}
-        idle = [p for p in open_parts if p not in active] if number > 1 or start is None else []
-        if idle:
-            chosen = chosen.unionByName(restarts(free, idle, seed, number))
-        claims = arbitrate_edges(propose_one_hop(free, chosen), sizes, seed)
-        got = ws.keep(admit(claims, room, ["u", "v"], seed), f"one{number}", free=False)
-        counts = {r["part"]: r["n"] for r in got.groupBy("part").agg(F.count("*").alias("n")).collect()}
-        n_one = sum(counts.values())
-        for p, n in counts.items():
-            size[p] += n
-        segments = [got]
-        fresh = ws.keep(got.select(F.explode(F.array("u", "v")).alias("v"), "part").distinct().join(cov, ["v", "part"], "left_anti"), f"fresh{number}", free=False)
-        now = cov.unionByName(fresh)
-        n_two = 0
-        if two_hop and any(size[p] < cap for p in open_parts):
-            rest = free.join(got, ["u", "v"], "left_anti")
-            sizes = spark.createDataFrame([(p, size[p]) for p in open_parts if size[p] < cap], "part int, size long")
-            room = small(spark, [(p, cap - size[p]) for p in open_parts if size[p] < cap], "part int, room long")
-            more = ws.keep(admit(arbitrate_edges(propose_two_hop(rest, fresh, now), sizes, seed), room, ["u", "v"], seed), f"two{number}", free=False)
-            counts = {r["part"]: r["n"] for r in more.groupBy("part").agg(F.count("*").alias("n")).collect()}
+        idle = [p for p in parts if p not in active]
+        return (chosen.unionByName(restarts(status.degrees, idle, self.seed, status.number)) if idle else chosen), idle
+
+    def update(self, status: ExpansionStatus, scope: tuple[DataFrame, list[int]]) -> ExpansionStatus:
+        """One hop, then two hops, and the rest of the region for the next round."""
+        ws, spark, cap, number = status.ws, status.ws.spark, status.region.cap, status.number
+        chosen, idle = scope
+        size, parts = dict(status.size), self.open_parts(status.size, cap)
+        sizes = lambda some: spark.createDataFrame([(p, size[p]) for p in some], "part int, size long")
+        room = lambda some: small(spark, [(p, cap - size[p]) for p in some], "part int, room long")
+
+        def take(claims: DataFrame, some: list[int], name: str) -> tuple[DataFrame, int]:
+            got = ws.keep(admit(arbitrate_edges(claims, sizes(some), self.seed), room(some), ["u", "v"], self.seed), f"{name}{number}", free=False)
+            counts = {r["part"]: r["n"] for r in got.groupBy("part").agg(F.count("*").alias("n")).collect()}
             for p, n in counts.items():
                 size[p] += n
-            n_two = sum(counts.values())
-            segments.append(more)
-        new = segments[0] if len(segments) == 1 else segments[0].unionByName(segments[1])
-        free = ws.keep(free.join(new, ["u", "v"], "left_anti"), f"free{number}", free=number % 8 == 0)
-        cov = ws.keep(now, f"cover{number}", free=False)
-        taken = [*taken, *segments]
-        log.add(rows=left, assigned=n_one + n_two, restarts=len(idle), one_hop=n_one, two_hop=n_two)
+            return got, sum(counts.values())
+
+        one, n_one = take(propose_one_hop(status.free, chosen), parts, "one")
+        fresh, n_fresh = ws.counted(one.select(F.explode(F.array("u", "v")).alias("v"), "part").distinct().join(status.cov, ["v", "part"], "left_anti"), f"fresh{number}")
+        now, new, n_two, names = status.cov.unionByName(fresh), one, 0, [f"one{number}"]
+        still = [p for p in parts if size[p] < cap]
+        if self.two_hop and still and n_one:
+            rest = status.free.join(one, ["u", "v"], "left_anti")
+            near = propose_two_hop(rest, fresh.where(F.col("part").isin(still)), now)
+            two, n_two = take(near, still, "two")
+            new = one.unionByName(two)
+            names.append(f"two{number}")
         if n_one + n_two == 0 and not idle:
             raise RuntimeError("a round without progress")
-        left -= n_one + n_two
-        if len(taken) > 24:
-            taken = [ws.keep(_union(taken), f"merged{number}", free=False)]
-    return ws.keep(_union(taken), "result", free=False), log
-
-
-def _grow_in_one_task(ws, free, taken, k, cap, size, start, k_select, select_frac, seed, two_hop, one_part):
-    """The rounds on arrays: free edges and the cover of their vertices go to one task; their number was checked."""
-    spark = free.sparkSession
-    first = None if start is None else [(r["part"], r["v"]) for r in start.select("part", "v").collect()]
-    rows = free.select("u", "v", F.lit(None).cast("int").alias("part"))
-    if taken:
-        rows = rows.unionByName(_covered(taken, spark).join(vertices(free), "v", "left_semi").select(F.col("v").alias("u"), F.lit(None).cast("long").alias("v"), "part"))
-
-    def run(frames):
-        import numpy as np
-        import pandas as pd
-
-        got = pd.concat([pd.DataFrame({"u": [], "v": [], "part": []}), *frames])
-        own = got["part"].isna()
-        cov = got[~own]
-        u, v = got.loc[own, "u"].to_numpy(np.int64), got.loc[own, "v"].to_numpy(np.int64)
-        part, rounds = expansion_rounds(u, v, cov["u"].to_numpy(np.int64), cov["part"].to_numpy(np.int64), k, cap, size, first, k_select, select_frac, seed, two_hop, one_part)
-        yield pd.DataFrame({"u": u, "v": v, "part": part, "note": pd.Series([None] * len(u), dtype=object)})
-        yield pd.DataFrame({"u": range(len(rounds)), "v": 0, "part": 0, "note": [",".join(map(str, r)) for r in rounds]})
-
-    done = ws.keep(rows.coalesce(1).mapInPandas(run, "u long, v long, part int, note string"), "local", free=False)
-    log = Accounting()
-    for r in done.where("note IS NOT NULL").orderBy("u").collect():
-        log.add(**dict(zip(("rows", "assigned", "restarts", "one_hop", "two_hop"), map(int, r["note"].split(",")), strict=True)))
-    return _union([*taken, done.where("note IS NULL")]), log
-
-
-def _union(parts: list[DataFrame]) -> DataFrame:
-    out = parts[0].select("u", "v", F.col("part").cast("int").alias("part"))
-    for p in parts[1:]:
-        out = out.unionByName(p.select("u", "v", F.col("part").cast("int").alias("part")))
-    return out
-
-
-def _covered(taken: list[DataFrame], spark) -> DataFrame:
-    if not taken:
-        return spark.createDataFrame([], "v long, part int")
-    return _union(taken).select(F.explode(F.array("u", "v")).alias("v"), "part").distinct()
-
-
-def neighbor_expansion(edges: DataFrame, k: int, eps_ppm: int = 100_000, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, seeds: list[int] | None = None, two_hop: bool = True) -> PartitionState:
+        status.log.add(rows=status.left, assigned=n_one + n_two, restarts=len(idle), one_hop=n_one, two_hop=n_two, fresh=n_fresh)
+        left, taken = status.left - n_one - n_two, (*status.taken, *names)
+        if not left:
+            return replace(status, left=0, size=size, taken=taken)
+        free = ws.keep(status.free.join(new, ["u", "v"], "left_anti"), f"free{number}", free=False)
+        degrees = ws.keep(free_degree_delta(status.degrees, new), f"degree{number}", free=False)
+        # The cover is a stack of segments; every few rounds it is merged, without vertices that have no free edge left.
+        cov = ws.keep(now.join(degrees.select("v"), "v", "left_semi"), f"cover{number}", free=number % 8 == 0) if number % 4 == 0 else now
+        ws.drop(f"free{number - 1}", f"degree{number - 1}", f"chosen{number}")
+        return replace(status, free=free, degrees=degrees, cov=cov, size=size, left=left, taken=taken, number=number + 1)
+
+    def result(self, status: ExpansionStatus) -> tuple[DataFrame, Accounting]:
+        schema = "u long, v long, part int"
+        if not status.taken:
+            return status.ws.spark.createDataFrame([], schema), status.log
+        return status.ws.spark.read.schema(schema).parquet(*map(status.ws.path, status.taken)), status.log
+
+    def run(self, region: Region, max_rounds: int | None = None) -> tuple[DataFrame, Accounting]:
+        if not region.n or region.n > self.local_edges:
+            return super().run(region, max_rounds)
+        return self._in_one_task(region, max_rounds)
+
+    def _in_one_task(self, region: Region, max_rounds: int | None) -> tuple[DataFrame, Accounting]:
+        """The rounds on arrays: free edges and the cover of their ends go to one task; their number was checked."""
+        rows = region.free.select("u", "v", F.lit(0).alias("part")).unionByName(region.near.select(F.col("v").alias("u"), F.lit(-1).cast("long").alias("v"), F.col("part").cast("int").alias("part")))
+        options = (region.k, region.cap, region.size, self.start, self.k_select, self.select_frac, self.seed, self.two_hop, self.one_part)
+
+        def run(frames):
+            import numpy as np
+            import pandas as pd
+
+            got = [(f["u"].to_numpy(np.int64), f["v"].to_numpy(np.int64), f["part"].to_numpy(np.int64)) for f in frames]
+            u, v, p = (np.concatenate([g[i] for g in got]) if got else np.zeros(0, np.int64) for i in range(3))
+            own = p == 0
+            part, rounds = expansion_rounds(u[own], v[own], u[~own], p[~own], *options, max_rounds=max_rounds)
+            yield pd.DataFrame({"u": u[own], "v": v[own], "part": part, "note": pd.Series([None] * int(own.sum()), dtype=object)})
+            yield pd.DataFrame({"u": range(len(rounds)), "v": 0, "part": 0, "note": [",".join(map(str, r)) for r in rounds]})
+
+        done = Workspace(rows.sparkSession, "expansion").keep(rows.coalesce(1).mapInPandas(run, "u long, v long, part int, note string"), "local", free=False)
+        log = Accounting()
+        for r in done.where("note IS NOT NULL").orderBy("u").collect():
+            log.add(**dict(zip(("rows", "assigned", "restarts", "one_hop", "two_hop", "fresh"), map(int, r["note"].split(",")), strict=True)))
+        return done.where("note IS NULL").drop("note"), log
+
+
+def whole_edges(edges: DataFrame, k: int, eps_ppm: int) -> Region:
+    """The region of a batch run: every edge is free."""
+    spark, n = edges.sparkSession, edges.count()
+    none = spark.createDataFrame([], "v long, part int, cnt long")
+    return Region(edges.select("u", "v"), none, None, dict.fromkeys(range(1, k + 1), 0), k, capacity(n, k, eps_ppm), n)
+
+
+def batch_edges(method: IterativePartitioner, edges: DataFrame, k: int, eps_ppm: int) -> PartitionState:
+    ws = Workspace(edges.sparkSession, "batch")
+    edges = ws.keep(edges.select("u", "v"), "edges", free=False)
+    assign, log = method.run(whole_edges(edges, k, eps_ppm))
+    return PartitionState("edges", edges, ws.keep(assign, "assign", free=False), k, eps_ppm, tuple(log.rounds))
+
+
+def neighbor_expansion(edges: DataFrame, k: int, eps_ppm: int = 100_000, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, seeds: list[int] | None = None, two_hop: bool = True, local_edges: int = LOCAL_EDGES) -> PartitionState:
     """All parts grow in the same rounds. ``seeds``: the first vertex of each part."""
-    edges = Workspace(edges.sparkSession, "expansion").keep(edges.select("u", "v"), "edges", free=False)
-    cap = capacity(edges.count(), k, eps_ppm)
-    start = None if seeds is None else edges.sparkSession.createDataFrame(list(enumerate(seeds, 1)), "part int, v long")
-    assign, log = grow(edges, [], k, cap, dict.fromkeys(range(1, k + 1), 0), start, k_select, select_frac, seed, two_hop)
-    return PartitionState("edges", edges, assign, k, eps_ppm, tuple(log.rounds))
+    start = None if seeds is None else list(enumerate(seeds, 1))
+    return batch_edges(NeighborExpansion(k_select, select_frac, seed, two_hop, False, start, local_edges), edges, k, eps_ppm)
 
 
-def neighbor_expansion_seq(edges: DataFrame, k: int, eps_ppm: int = 100_000, select_frac: float = 0.0, seed: int = 42) -> PartitionState:
+def neighbor_expansion_seq(edges: DataFrame, k: int, eps_ppm: int = 100_000, select_frac: float = 0.0, seed: int = 42, local_edges: int = LOCAL_EDGES) -> PartitionState:
     """One part after another, one boundary vertex at a time unless ``select_frac`` takes more."""
-    cap = capacity(edges.count(), k, eps_ppm)
-    assign, log = grow(edges, [], k, cap, dict.fromkeys(range(1, k + 1), 0), None, 1, select_frac, seed, one_part=True)
-    return PartitionState("edges", edges, assign, k, eps_ppm, tuple(log.rounds))
+    return batch_edges(NeighborExpansion(1, select_frac, seed, True, True, None, local_edges), edges, k, eps_ppm)
 
 
 def weak_edges(assign: DataFrame, touched: DataFrame, min_support: int = 1) -> DataFrame:
@@ -230,36 +264,8 @@ def cover_delta(before: DataFrame, removed: DataFrame, added: DataFrame) -> Data
     return before.unionByName(signed(removed, -1)).unionByName(signed(added, 1)).groupBy("v", "part").agg(F.sum("cnt").alias("cnt")).where("cnt <> 0")
 
 
-def reset(state: PartitionState, delta: DataFrame, min_support: int = 1, buckets: int = BUCKETS, seed: int = 42, cancel: list[tuple] | None = None) -> tuple[DataFrame, DataFrame, DataFrame, int]:
-    """The first region of an incremental run: (edges after, kept assignment, touched vertices, capacity).
-
-    Deleted edges leave, parts above the new capacity cancel, touched edges with weak support are reset.
-    """
-    ws = Workspace(state.edges.sparkSession, "reset")
-    edges = ws.keep(apply_updates(state.edges, delta), "edges", free=False)
-    cap = capacity(edges.count(), state.k, state.ppm)
-    alive = ws.keep(state.assign.select("u", "v", F.col("part").cast("int").alias("part")).join(edges, ["u", "v"], "left_semi"), "alive", free=False)
-    if cancel is None:
-        plan = plan_cancellations(local_stats(alive, "edges", buckets), state.k, cap)
-        gone = pick_cancelled(alive, "edges", plan, buckets, seed).select("u", "v")
-    else:
-        gone = edges.sparkSession.createDataFrame(cancel, "u long, v long")
-    kept = ws.keep(alive.join(gone, ["u", "v"], "left_anti"), "kept", free=False)
-    touched = ws.keep(vertices(net(delta)), "touched", free=False)
-    if min_support:
-        kept = ws.keep(kept.join(weak_edges(kept, touched, min_support), ["u", "v"], "left_anti"), "strong", free=False)
-    return edges, kept, touched, cap
-
-
-def inc_neighbor_expansion(state: PartitionState, delta: DataFrame, min_support: int = 1, buckets: int = BUCKETS, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, cancel: list[tuple] | None = None) -> PartitionState:
+def inc_neighbor_expansion(state: PartitionState, delta: DataFrame, min_support: int = 1, k_select: int = 2, select_frac: float = 0.0, seed: int = 42, split: str = "touched", local_edges: int = LOCAL_EDGES) -> PartitionState:
     """Resets what the batch and the balance call for, and resumes the growth from the saved assignment."""
-    edges, kept, _, cap = reset(state, delta, min_support, buckets, seed, cancel)
-    held = {r["part"]: r["n"] for r in kept.groupBy("part").agg(F.count("*").alias("n")).collect()}
-    size = {p: held.get(p, 0) for p in range(1, state.k + 1)}
-    free = edges.join(kept, ["u", "v"], "left_anti")
-    assign, log = grow(free, [kept], state.k, cap, size, None, k_select, select_frac, seed)
-    return PartitionState("edges", edges, assign, state.k, state.ppm, tuple(log.rounds))
-
+    from partflow.operators.incremental import Incrementalizer
 
-def aux(state: PartitionState) -> DataFrame:
-    return cover(state.assign)
+    return Incrementalizer(NeighborExpansion(k_select, select_frac, seed, local_edges=local_edges), min_support=min_support, split=split, seed=seed).step(state, delta)

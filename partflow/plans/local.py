@@ -3,7 +3,8 @@
 A region of at most LOCAL_EDGES free edges (an increment, as a rule) needs tens of rounds that each touch few rows; as
 jobs they would cost more in scheduling than in work. Such a region goes to one task together with what it needs of the
 saved state, and the same rules run there on arrays. Larger regions take the distributed rounds. The rules and orders
-are the same, so both give the same partition, which tests hold them to.
+are the same, so both give the same partition, to which tests and registered queries hold them: as with a broadcast
+join, size decides how, never what.
 """
 
 from __future__ import annotations
@@ -12,135 +13,142 @@ import math
 
 import numpy as np
 
-from partflow.functions.hashing import LEAP, PRIME, STEP
+from partflow.functions.hashing import mix_int
 from partflow.plans.state import turns
 
 #: Free edges (or arcs of unassigned vertices, halved) that one task may hold: about 16 bytes each, and as much again for indexes.
 LOCAL_EDGES = 1_000_000
+#: Slices of the hash order in which claims are admitted.
+SLICES = 1024
 
 
-def mix_array(x, seed):
-    return ((x % PRIME * STEP + seed) % PRIME) * LEAP % PRIME
+def _places(names, x):
+    """Where each of ``x`` stands among sorted ``names``, and whether it is there."""
+    if not len(names):
+        return np.zeros(len(x), np.int64), np.zeros(len(x), bool)
+    at = np.searchsorted(names, x).clip(max=len(names) - 1)
+    return at, names[at] == x
 
 
-def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, two_hop: bool, one_part: bool, slices: int = 1024, max_rounds: int | None = None):
-    """Parts of the free edges (u, v), and (rows, assigned, restarts, one_hop, two_hop) of each round."""
+def _limit(n: int, k_select: int, frac: float) -> int:
+    return max(k_select, math.ceil(n * frac)) if frac else k_select
+
+
+def expansion_rounds(u, v, cov_v, cov_p, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, two_hop: bool, one_part: bool, max_rounds: int | None = None):
+    """Parts of the free edges (u, v), and (rows, assigned, restarts, one_hop, two_hop, fresh) of each round."""
     names = np.unique(np.concatenate([u, v]))
     n, m = len(names), len(u)
     a, b = np.searchsorted(names, u), np.searchsorted(names, v)
     cov = np.zeros((n, k + 1), bool)
-    at = np.searchsorted(names, cov_v).clip(max=max(0, n - 1))
-    ok = names[at] == cov_v if n else np.zeros(0, bool)
+    at, ok = _places(names, cov_v)
     cov[at[ok], cov_p[ok]] = True
     part, size, log = np.zeros(m, np.int32), np.zeros(k + 1, np.int64), []
     for p, s in held.items():
         size[p] = s
-    h_v, h_e = mix_array(names, seed), mix_array(mix_array(u, seed) + v, seed)
-    h_u = mix_array(u, seed)
+    h_v, h_u = mix_int(names, seed), mix_int(u, seed)
+    h_e = mix_int(h_u + v, seed)
+    live, deg = np.arange(m), np.bincount(a, minlength=n) + np.bincount(b, minlength=n)
 
     def decide(edge, p, score):
         """Arbitration, then admission, of proposals."""
-        h = mix_array(h_u[edge] + v[edge] + p, seed)
+        h = mix_int(h_u[edge] + v[edge] + p, seed)
         order = np.lexsort((p, h, size[p], score, edge))
         edge, p, score = edge[order], p[order], score[order]
         one = np.concatenate([[True], edge[1:] != edge[:-1]]) if len(edge) else np.zeros(0, bool)
         edge, p, score = edge[one], p[one], score[one]
-        order = np.lexsort((v[edge], u[edge], h_e[edge], h_e[edge] % slices, score, p))
+        order = np.lexsort((v[edge], u[edge], h_e[edge], h_e[edge] % SLICES, score, p))
         edge, p = edge[order], p[order]
         first = np.searchsorted(p, p, "left")
         fits = np.arange(len(p)) - first < (cap - size)[p]
         return edge[fits], p[fits]
 
+    def take(edge, p):
+        nonlocal live, size, deg
+        part[edge] = p
+        size = size + np.bincount(p, minlength=k + 1)
+        deg = deg - np.bincount(a[edge], minlength=n) - np.bincount(b[edge], minlength=n)
+        live = live[part[live] == 0]
+
     for number in turns(max_rounds):
-        live = np.flatnonzero(part == 0)
         if not len(live):
             break
-        ea, eb = a[live], b[live]
-        deg = np.bincount(ea, minlength=n) + np.bincount(eb, minlength=n)
+        rows = len(live)
         parts = [p for p in range(1, k + 1) if size[p] < cap]
         if one_part:
             parts = parts[:1]
-        chosen = {}
+        chosen, idle = {}, []
         if number == 1 and start is not None:
             for p, x in start:
                 i = np.searchsorted(names, x)
                 if i < n and names[i] == x and deg[i]:
                     chosen.setdefault(p, []).append(i)
             chosen = {p: np.array(x) for p, x in chosen.items()}
-            idle = []
         else:
             for p in parts:
                 rim = np.flatnonzero(cov[:, p] & (deg > 0))
                 if len(rim):
-                    most = max(k_select, math.ceil(len(rim) * frac)) if frac else k_select
-                    chosen[p] = rim[np.lexsort((names[rim], h_v[rim], deg[rim]))[:most]]
+                    order = np.lexsort((names[rim], h_v[rim], h_v[rim] % SLICES, deg[rim]))
+                    chosen[p] = rim[order[: _limit(len(rim), k_select, frac)]]
             idle = [p for p in parts if p not in chosen]
             if idle:
                 some = np.flatnonzero(deg > 0)
-                drawn = some[np.lexsort((names[some], mix_array(names[some], seed + number)))[: len(idle)]]
+                drawn = some[np.lexsort((names[some], mix_int(names[some], seed + number)))[: len(idle)]]
                 for p, i in zip(idle, drawn, strict=False):
                     chosen[p] = np.array([i])
+        ea, eb = a[live], b[live]
         props = [[], [], []]
+        far = np.iinfo(np.int64).max
         for p, x in chosen.items():
-            score = np.full(n, np.iinfo(np.int64).max)
+            score = np.full(n, far)
             score[x] = deg[x]
             got = np.minimum(score[ea], score[eb])
-            hit = np.flatnonzero(got < np.iinfo(np.int64).max)
+            hit = np.flatnonzero(got < far)
             props[0].append(live[hit]), props[1].append(np.full(len(hit), p)), props[2].append(got[hit])
         edge, p = decide(*[np.concatenate(x) for x in props]) if chosen else (np.zeros(0, int), np.zeros(0, int))
-        part[edge] = p
-        size += np.bincount(p, minlength=k + 1)
+        take(edge, p)
         fresh = np.zeros((n, k + 1), bool)
         fresh[a[edge], p] = fresh[b[edge], p] = True
         fresh &= ~cov
         cov |= fresh
         ones, twos = len(edge), 0
         if two_hop and any(size[q] < cap for q in parts):
-            live = np.flatnonzero(part == 0)
+            ea, eb = a[live], b[live]
             props = [[], []]
             for q in parts:
                 if size[q] < cap and fresh[:, q].any():
-                    ea, eb = a[live], b[live]
                     hit = live[(fresh[ea, q] & cov[eb, q]) | (fresh[eb, q] & cov[ea, q])]
                     props[0].append(hit), props[1].append(np.full(len(hit), q))
             if props[0]:
                 edge, p = np.concatenate(props[0]), np.concatenate(props[1])
                 edge, p = decide(edge, p, np.zeros(len(edge), np.int64))
-                part[edge] = p
-                size += np.bincount(p, minlength=k + 1)
-                cov[a[edge], p] = cov[b[edge], p] = True
+                take(edge, p)
                 twos = len(edge)
-        log.append((len(np.flatnonzero(part == 0)) + ones + twos, ones + twos, len(idle), ones, twos))
+        log.append((rows, ones + twos, len(idle), ones, twos, int(fresh.sum())))
         if ones + twos == 0 and not idle:
             raise RuntimeError("a round without progress")
     return part, log
 
 
-def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, weights=None, parts_open: list | None = None, stop_when_full: bool = False, max_rounds: int | None = None):
-    """Parts and start marks of the vertices ``todo`` (sorted), given arcs from them (src, dst, w) and the parts of assigned
-    neighbours (fixed_v, fixed_p); and (rows, assigned, restarts) of each round. ``weights``: of ``todo`` and ``fixed_v``."""
+def growth_rounds(todo, near, src, dst, k: int, cap: int, held: dict, start: list | None, k_select: int, frac: float, seed: int, heavy=None, parts_open: list | None = None, stop_when_full: bool = False, max_rounds: int | None = None):
+    """Parts and start marks of the vertices ``todo`` (sorted), and (rows, assigned, restarts) of each round.
+
+    ``near``: (vertex, part, weight) of their assigned neighbours; ``src``, ``dst``: arcs among them; ``heavy``: their weights.
+    """
     n = len(todo)
-    s = np.searchsorted(todo, src)
-    d = np.searchsorted(todo, dst).clip(max=max(0, n - 1))
-    inner = todo[d] == dst if n else np.zeros(0, bool)
-    heavy = np.ones(n, np.int64) if weights is None else weights[0]
+    s, d = np.searchsorted(todo, src), np.searchsorted(todo, dst)
+    heavy = np.ones(n, np.int64) if heavy is None else heavy
     score = np.zeros((n, k + 1), np.int64)
-    if len(fixed_v):
-        order = np.argsort(fixed_v)
-        fv, fp = fixed_v[order], fixed_p[order]
-        fw = np.ones(len(fv), np.int64) if weights is None else weights[1][order]
-        at = np.searchsorted(fv, dst).clip(max=len(fv) - 1)
-        known = (fv[at] == dst) & ~inner
-        np.add.at(score, (s[known], fp[at[known]]), fw[at[known]] * w[known])
-    unalloc = np.bincount(s[inner], minlength=n).astype(np.int64)
-    # Arcs inside the region, by their target: who must hear of an assignment.
-    order = np.argsort(d[inner], kind="stable")
-    to, frm, ww = d[inner][order], s[inner][order], w[inner][order]
-    begin = np.searchsorted(to, np.arange(n + 1))
+    at, ok = _places(todo, near[0])
+    np.add.at(score, (at[ok], near[1][ok]), near[2][ok])
+    unalloc = np.bincount(s, minlength=n).astype(np.int64)
+    # Arcs by their target: who must hear of an assignment.
+    order = np.argsort(d, kind="stable")
+    frm = s[order]
+    begin = np.searchsorted(d[order], np.arange(n + 1))
     part, starts, size, log = np.zeros(n, np.int32), np.zeros(n, bool), np.zeros(k + 1, np.int64), []
     for p, x in held.items():
         size[p] = x
-    h = mix_array(todo, seed)
+    h = mix_int(todo, seed)
     allowed = list(range(1, k + 1)) if parts_open is None else parts_open
     for number in turns(max_rounds):
         free = part == 0
@@ -169,15 +177,15 @@ def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: d
                 if not len(own):
                     idle.append(p)
                     continue
-                most = max(k_select, math.ceil(len(own) * frac)) if frac else k_select
-                turn = np.lexsort((todo[rim[own]], h[rim[own]], -top[own]))[: min(most, cap - size[p])]
-                got.append((rim[own][turn], p))
+                x = rim[own]
+                turn = np.lexsort((todo[x], h[x], h[x] % SLICES, -top[own]))[: min(_limit(len(own), k_select, frac), cap - size[p])]
+                got.append((x[turn], p))
             if idle:
                 busy = np.zeros(n, bool)
                 for x, _ in got:
                     busy[x] = True
                 some = np.flatnonzero(free & ~busy)
-                drawn = some[np.lexsort((todo[some], mix_array(todo[some], seed + number)))[: len(idle)]]
+                drawn = some[np.lexsort((todo[some], mix_int(todo[some], seed + number)))[: len(idle)]]
                 idle = idle[: len(drawn)]
                 for p, i in zip(idle, drawn, strict=False):
                     got.append((np.array([i]), p))
@@ -187,10 +195,10 @@ def growth_rounds(src, dst, w, fixed_v, fixed_p, todo, k: int, cap: int, held: d
             part[x] = p
             size[p] += len(x)
             count += len(x)
-            for i in x:
-                lo, hi = begin[i], begin[i + 1]
-                np.add.at(score, (frm[lo:hi], p), heavy[i] * ww[lo:hi])
-                np.subtract.at(unalloc, frm[lo:hi], 1)
+            span = begin[x + 1] - begin[x]
+            told = frm[np.repeat(begin[x] - (np.cumsum(span) - span), span) + np.arange(span.sum())]
+            np.add.at(score[:, p], told, np.repeat(heavy[x], span))
+            np.subtract.at(unalloc, told, 1)
         log.append((int(free.sum()), count, len(idle)))
         if not count:
             raise RuntimeError("a round without progress")

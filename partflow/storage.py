@@ -8,13 +8,19 @@ import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or in tests, where it is unset, our own."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``.
+
+    Where it is unset, a local master (tests) gets a temporary one; a cluster has none that all its machines see, so it fails.
+    """
     place = spark.conf.get("spark.checkpoint.dir", None)
     if not place:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         place = f"file://{tempfile.mkdtemp(prefix='partflow-')}"
         spark.conf.set("spark.checkpoint.dir", place)
         spark.sparkContext.setCheckpointDir(place)
@@ -46,14 +52,17 @@ class Workspace:
     def path(self, name: str) -> str:
         return f"{self.root}/{name}"
 
-    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None, free: bool = True, compact: bool = False) -> DataFrame:
+    def keep(self, df: DataFrame, name: str, partition_by: list[str] | None = None, free: bool = True, compact: bool = False, merge: bool = False) -> DataFrame:
         """``df``, written once and read back. With ``free``, shuffle files of what made it can go at once.
 
-        ``compact`` is for tables of short rows: they are dealt to as many files as the cluster has cores.
+        ``compact`` is for tables of short rows: they are dealt to as many files as the cluster has cores. ``merge`` is for
+        those that come out of a shuffle: its tasks are merged to a few a core, without another shuffle.
         """
         schema = df.schema
         if compact:
             df = df.repartition(self.spark.sparkContext.defaultParallelism)
+        elif merge:
+            df = df.coalesce(4 * self.spark.sparkContext.defaultParallelism)
         df.write.parquet(self.path(name), mode="overwrite", compression="zstd", partitionBy=partition_by)
         del df
         if free:
@@ -61,7 +70,26 @@ class Workspace:
             self.spark._jvm.System.gc()
         return self.spark.read.schema(schema).parquet(self.path(name))
 
-    def drop(self, name: str) -> None:
-        jvm = self.spark._jvm
-        at = jvm.org.apache.hadoop.fs.Path(self.path(name))
-        at.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(at, True)
+    def counted(self, df: DataFrame, name: str) -> tuple[DataFrame, int]:
+        """``df`` written and read back, and its rows, counted as they are written."""
+        seen = Observation()
+        out = self.keep(df.observe(seen, F.count(F.lit(1)).alias("n")), name, free=False)
+        return out, int(seen.get["n"])
+
+    def drop(self, *names: str) -> None:
+        """Deletes tables that nothing reads any more."""
+        jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
+        for name in names:
+            at = jvm.org.apache.hadoop.fs.Path(self.path(name))
+            at.getFileSystem(conf).delete(at, True)
+
+    def close(self) -> None:
+        """Deletes the folder."""
+        self.drop("")
+
+
+def listed(spark: SparkSession, folder: str) -> list[str]:
+    """Names in a folder of any file system that Hadoop reads; none if it is not there."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    system = at.getFileSystem(spark._jsc.hadoopConfiguration())
+    return sorted(s.getPath().getName() for s in system.listStatus(at)) if system.exists(at) else []
