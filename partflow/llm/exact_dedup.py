@@ -1,8 +1,11 @@
 """Exact deduplication by content sort, in DataFrame functions only.
 
-Normalised bytes (their head, then digest, then all of them) are range-partitioned by sampled splitters and sorted
-externally; equal neighbours, compared in full, collapse to one row. Before that, the copies inside one input split collapse the same way, so that a text which
-holds a large share of all rows reaches the range partition as one row for each split.
+Rows are range-partitioned by sampled splitters over their normalised text (its head, then its digest) and sorted
+externally by all of it; equal neighbours, compared in full, collapse to one row. A text crosses the network once.
+
+Skew. A digest that stands for more than one in HOT_SHARE rows is hot; there are fewer than HOT_SHARE of those, which
+bounds their broadcast. Copies of a hot text collapse inside each input split before they move, so a text that holds a
+large share of all rows reaches the sort as one row for each split.
 
 Defined results. A null text is the empty text, and all empty texts (after normalisation) form one group. A null
 doc_id loses ties. Rows that repeat both text and doc_id share ``keep_id``; one of them is kept. Other columns are
@@ -14,45 +17,74 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from partflow.llm.common import BLANKS, table, text_or_empty
-
+from partflow.llm.common import BLANKS, Workspace, table, text_or_empty
 
-#: Characters of the sort key that splitters are drawn from.
+#: Characters of the sort key that splitters are drawn from: no sample carries whole texts to the driver.
 HEAD = 64
+#: A digest is hot if more than one in so many rows has it.
+HOT_SHARE = 10_000
 
 
 def normalised(text: str = "text"):
     return F.translate(text_or_empty(text), BLANKS, "")
 
 
+def best_of(doc_id: str = "doc_id"):
+    """The order of rows of one text: most code points in the original, then the smallest doc_id."""
+    return F.struct(F.char_length(text_or_empty()).alias("points"), F.bitwise_not(doc_id).alias("back"))
+
+
+def hot_digests(docs: DataFrame) -> DataFrame:
+    """text_sha256 of the hot texts: fewer than HOT_SHARE rows."""
+    counts = docs.groupBy(F.sha2(normalised(), 256).alias("text_sha256")).agg(F.count("*").alias("n"))
+    ws = Workspace(docs.sparkSession, "exact")
+    many = ws.keep(counts.where("n > 1"), "counts", merge=True)
+    total = docs.agg(F.count("*").alias("total"))
+    return many.crossJoin(F.broadcast(total)).where(F.col("n") * HOT_SHARE > F.col("total")).select("text_sha256")  # one row
+
+
+def _sorted(rows: DataFrame, body, more: list) -> DataFrame:
+    """Rows (text_sha256, head, ...) in content order, equal neighbours collapsed by ``more``. ``body``: their normalised text."""
+    placed = rows.repartitionByRange("head", "text_sha256")
+    return placed.withColumn("body", body).groupBy("head", "text_sha256", "body").agg(*more)
+
+
+def collapsed(docs: DataFrame, carry: bool) -> DataFrame:
+    """One row for each distinct normalised text: text_sha256, best, group_size and, with ``carry``, the whole row that is best."""
+    hot = Workspace(docs.sparkSession, "exact").keep(hot_digests(docs), "hot", merge=True)
+    load, body, take = [normalised().alias("body")], F.col("body"), []
+    if carry:
+        load, body, take = [F.struct("*").alias("row")], normalised("row.text"), [F.max_by("row", "best").alias("row")]
+    rows = docs.select(*load, best_of().alias("best"), F.sha2(normalised(), 256).alias("text_sha256"), F.substring(normalised(), 1, HEAD).alias("head"))
+    cold = rows.join(F.broadcast(hot), "text_sha256", "left_anti")
+    lone = _sorted(cold, body, [*take, F.max("best").alias("best"), F.count("*").alias("group_size")])
+    warm = rows.join(F.broadcast(hot), "text_sha256", "left_semi").withColumn("body", body).withColumn("split", F.spark_partition_id())
+    early = warm.groupBy("head", "text_sha256", "body", "split").agg(*take, F.max("best").alias("best"), F.count("*").alias("n"))
+    many = _sorted(early, F.col("body"), [*take, F.max("best").alias("best"), F.sum("n").alias("group_size")])
+    return lone.unionByName(many).select("text_sha256", *(["row"] if carry else []), "best", "group_size")
+
+
 def content_classes(docs: DataFrame) -> DataFrame:
     """One row for each distinct normalised text: text_sha256, keep_id, group_size."""
-    rows = docs.select(
-        F.struct(F.char_length(text_or_empty()).alias("points"), F.bitwise_not("doc_id").alias("back")).alias("best"),
-        normalised().alias("body"),
-        F.spark_partition_id().alias("split"),
-    )
-    collapsed = rows.groupBy("body", "split").agg(F.max("best").alias("best"), F.count("*").alias("n"))
-    # Splitters are sampled on a bounded head and the digest, so that no sample carries whole texts to the driver.
-    keys = collapsed.select("body", F.substring("body", 1, HEAD).alias("head"), F.sha2("body", 256).alias("text_sha256"), "best", "n")
-    merged = keys.repartitionByRange("head", "text_sha256").groupBy("head", "text_sha256", "body").agg(F.max("best").alias("best"), F.sum("n").alias("group_size"))
-    return merged.select("text_sha256", F.bitwise_not("best.back").alias("keep_id"), "group_size")
+    return collapsed(docs, False).select("text_sha256", F.bitwise_not("best.back").alias("keep_id"), "group_size")
 
 
 def decide(docs: DataFrame) -> DataFrame:
     """doc_id, keep_id, group_size, kept and text_sha256 for every row of ``docs``."""
-    rows = docs.select("doc_id", F.sha2(normalised(), 256).alias("text_sha256"))
-    rows = rows.withColumn("turn", F.row_number().over(Window.partitionBy("doc_id", "text_sha256").orderBy("doc_id")))
-    kept = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("turn") == 1)
-    return rows.join(content_classes(docs), "text_sha256").select("doc_id", "keep_id", "group_size", kept.alias("kept"), "text_sha256")
+    ws = Workspace(docs.sparkSession, "exact")
+    # Rows without a doc_id may be many of one text: they are numbered within splits, and the first split has the kept one.
+    split = F.when(F.col("doc_id").isNull(), F.spark_partition_id()).otherwise(0).alias("split")
+    rows = ws.keep(docs.select("doc_id", F.sha2(normalised(), 256).alias("text_sha256"), split), "rows")
+    classes = content_classes(docs).join(rows.where("doc_id IS NULL").groupBy("text_sha256").agg(F.min("split").alias("first")), "text_sha256", "left")
+    turn = F.row_number().over(Window.partitionBy("doc_id", "text_sha256", "split").orderBy("doc_id"))
+    one = (F.col("turn") == 1) & (F.col("doc_id").isNotNull() | (F.col("split") == F.col("first")))
+    kept = F.col("doc_id").eqNullSafe(F.col("keep_id")) & one
+    return rows.withColumn("turn", turn).join(classes, "text_sha256").select("doc_id", "keep_id", "group_size", kept.alias("kept"), "text_sha256")
 
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns. Repeated rows of one doc_id and text stay once."""
-    named = docs.select(F.struct("*").alias("row"), "doc_id", F.sha2(normalised(), 256).alias("text_sha256"))
-    stay = content_classes(docs).select("text_sha256", F.col("keep_id").alias("doc_id"))
-    once = named.join(stay.withColumnRenamed("doc_id", "keep_id"), "text_sha256", "inner").where(F.col("doc_id").eqNullSafe(F.col("keep_id")))
-    return once.dropDuplicates(["text_sha256"]).select("row.*")
+    return collapsed(docs, True).select("row.*")
 
 
 def op8_content_sort(spark: SparkSession, sf_dir: str) -> DataFrame:
