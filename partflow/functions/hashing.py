@@ -14,7 +14,7 @@ PRIME = 2147483647
 FOLD = 15
 PPM = 1_000_000
 #: Factor and offset by which each of the three numbers of a seed is drawn from it.
-DRAWS = ((48271, 11), (16807, 5), (69621, 7))
+DRAWS = ((48271, 1226874159), (16807, 805459861), (69621, 1566083941))
 
 
 def _factors(seed):

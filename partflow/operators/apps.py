@@ -22,18 +22,23 @@ def _messages(state: PartitionState | None, edges: DataFrame, active: DataFrame
 
 
 def sssp(edges: DataFrame, source: int, state: PartitionState | None = None, max_rounds: int | None = None) -> tuple[DataFrame, int]:
-    """(v, dist) by unit arcs from ``source``, and the messages; a superstep follows the vertices improved in the last."""
+    """(v, dist) from ``source``, and the messages; a superstep follows the vertices improved in the last one.
+
+    An edge counts its column ``w`` (a whole number of at least 0), or 1 if there is none.
+    """
     ws = Workspace(edges.sparkSession, "sssp")
-    links = ws.keep(arcs(edges), "links", free=False)
+    w = F.col("w").cast("long") if "w" in edges.columns else F.lit(1).cast("long")
+    both = F.array(F.struct(F.col("u").alias("src"), F.col("v").alias("dst")), F.struct(F.col("v").alias("src"), F.col("u").alias("dst")))
+    links = ws.keep(edges.select(w.alias("w"), F.explode(both).alias("x")).select("x.src", "x.dst", "w"), "links", free=False)
     dist = ws.keep(edges.sparkSession.createDataFrame([(source, 0)], "v long, dist long"), "dist0", free=False)
     last, sent = dist, 0
     for number in turns(max_rounds):
         sent += _messages(state, edges, last)
-        offer = links.join(last.select(F.col("v").alias("src"), "dist"), "src").groupBy(F.col("dst").alias("v")).agg((F.min("dist") + 1).alias("dist"))
-        last = ws.keep(offer.join(dist.select("v"), "v", "left_anti"), f"new{number}", free=False)
-        if last.isEmpty():
+        offer = links.join(last.select(F.col("v").alias("src"), "dist"), "src").groupBy(F.col("dst").alias("v")).agg(F.min(F.col("dist") + F.col("w")).alias("offer"))
+        last, n = ws.counted(offer.join(dist, "v", "left").where("dist IS NULL OR offer < dist").select("v", F.col("offer").alias("dist")), f"new{number}")
+        if not n:
             break
-        dist = ws.keep(dist.unionByName(last), f"dist{number}", free=False)
+        dist = ws.keep(dist.join(last.select("v"), "v", "left_anti").unionByName(last), f"dist{number}", free=False)
     return dist, sent
 
 
@@ -46,8 +51,8 @@ def wcc(edges: DataFrame, state: PartitionState | None = None, max_rounds: int |
     for number in turns(max_rounds):
         sent += _messages(state, edges, active)
         offer = links.join(active.select(F.col("v").alias("src"), "component"), "src").groupBy(F.col("dst").alias("v")).agg(F.min("component").alias("offer"))
-        active = ws.keep(label.join(offer, "v").where("offer < component").select("v", F.col("offer").alias("component")), f"new{number}", free=False)
-        if active.isEmpty():
+        active, n = ws.counted(label.join(offer, "v").where("offer < component").select("v", F.col("offer").alias("component")), f"new{number}")
+        if not n:
             break
         label = ws.keep(label.join(active.withColumnRenamed("component", "c"), "v", "left").select("v", F.coalesce("c", "component").alias("component")), f"label{number}", free=False)
     return label, sent

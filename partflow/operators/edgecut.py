@@ -266,23 +266,35 @@ def bfs_levels(edges: DataFrame, sources: DataFrame, max_rounds: int | None = No
 
 
 def bfs_growth(edges: DataFrame, start: int, eps_ppm: int = 100_000, seed: int = 42) -> PartitionState:
-    """Half of the vertices breadth first from ``start``, the last level trimmed by hash; the others are the second half."""
+    """Half of the vertices breadth first from ``start``, the last level trimmed by hash; the others are the second half.
+
+    Where a component ends before half is reached, the search goes on from an unreached vertex by hash, its levels
+    counted on.
+    """
     spark = edges.sparkSession
-    n = vertices(edges).count()
-    levels = bfs_levels(edges, spark.createDataFrame([(start,)], "v long"))
-    counts = sorted((r["level"], r["n"]) for r in levels.groupBy("level").agg(F.count("*").alias("n")).collect())
-    before, cut, take = 0, None, 0
+    ws = Workspace(spark, "halves")
+    every, n = ws.counted(vertices(edges), "vertices")
+    levels, reached, counts, turn = None, 0, [], 0
+    while reached < n // 2:
+        base = counts[-1][0] + 1 if counts else 0
+        found = bfs_levels(edges, spark.createDataFrame([(start,)], "v long")).withColumn("level", F.col("level") + base)
+        levels = ws.keep(found if levels is None else levels.unionByName(found), f"levels{turn}", free=False)
+        counts = sorted((r["level"], r["n"]) for r in levels.groupBy("level").agg(F.count("*").alias("n")).collect())
+        reached, turn = sum(c for _, c in counts), turn + 1
+        rest = every.join(levels, "v", "left_anti").orderBy(mix("v", seed + turn), "v").first()
+        start = rest["v"] if rest else None
+    before, cut, take = 0, -1, 0
     for level, size in counts:
         if before + size >= n // 2:
             cut, take = level, n // 2 - before
             break
         before += size
-    if cut is None:
-        cut, take = counts[-1][0] + 1, 0
+    if levels is None:
+        levels = spark.createDataFrame([], "v long, level int")
     edge = admit(levels.where(F.col("level") == cut).select("v", F.lit(1).alias("part"), F.lit(0).cast("long").alias("score")), small(spark, [(1, take)], "part int, room long"), ["v"], seed)
     first = levels.where(F.col("level") < cut).select("v").unionByName(edge.select("v"))
-    assign = vertices(edges).join(first.withColumn("one", F.lit(1)), "v", "left").select("v", F.coalesce("one", F.lit(2)).cast("int").alias("part"), (F.col("v") == start).alias("is_start"))
-    return PartitionState("vertices", edges, Workspace(spark, "bfs").keep(assign, "assign", free=False), 2, eps_ppm)
+    assign = every.join(first.withColumn("one", F.lit(1)), "v", "left").select("v", F.coalesce("one", F.lit(2)).cast("int").alias("part"), (F.col("v") == F.lit(start)).alias("is_start"))
+    return PartitionState("vertices", edges, ws.keep(assign.withColumn("is_start", F.coalesce("is_start", F.lit(False))), "assign", free=False), 2, eps_ppm)
 
 
 # ---------------------------------------------------------------- incremental

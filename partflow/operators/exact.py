@@ -8,12 +8,13 @@ from pyspark.sql import functions as F
 from partflow.functions.hashing import capacity
 
 
-def exact_search(edges: list[tuple[int, int]], k: int, eps_ppm: int, spark, kind: str = "vertices", old: dict | None = None) -> DataFrame:
+def exact_search(edges: list[tuple[int, int]], k: int, eps_ppm: int, spark, kind: str = "vertices", old: dict | None = None, items: list | None = None) -> DataFrame:
     """(cut, moved, code): the least (cut, then moved) among balanced assignments, and the first code that has it.
 
-    Digit i of a code in base k is the part, from 0, of the i-th element (vertices or edges in order).
+    Digit i of a code in base k is the part, from 0, of the i-th element (vertices or edges in order). ``items``: the
+    elements, if some vertices have no edge.
     """
-    items = sorted({x for e in edges for x in e}) if kind == "vertices" else sorted(edges)
+    items = items or (sorted({x for e in edges for x in e}) if kind == "vertices" else sorted(edges))
     n = len(items)
     if n > 12:
         raise ValueError("at most 12 elements")

@@ -17,7 +17,7 @@ from partflow.operators.rebalance import pick_cancelled, plan_cancellations
 from partflow.operators.updates import arcs, net, vertices
 from partflow.plans.state import IterativePartitioner, PartitionState, Region
 from partflow.plans.store import Store, at_rest, bucket
-from partflow.storage import Workspace
+from partflow.storage import Workspace, observed
 
 
 def _turned(edges: DataFrame, *more: str) -> DataFrame:
@@ -63,7 +63,7 @@ class Incrementalizer:
             return ws.keep(keep(store.read(table, some)), name, free=False)
         seen = Observation()
         out = ws.keep(keep(store.read(table, some).observe(seen, F.count(F.lit(1)).alias("n"))), name, free=False)
-        account["read"] += int(seen.get.get("n", 0))
+        account["read"] += observed(seen) or 0
         return out
 
     def _plan(self, store: Store, ws: Workspace, gone: DataFrame, at: str, cap: int, touched: list[int]) -> tuple[DataFrame, list[int]]:

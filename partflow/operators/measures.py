@@ -117,6 +117,36 @@ def profile(edges: DataFrame) -> DataFrame:
     return by.agg(F.count("*").alias("vertices"), F.expr("sum(d) div 2").alias("edges"), F.max("d").alias("max_degree"), F.count_if(F.col("d") == 1).alias("leaves"))
 
 
+def components(edges: DataFrame) -> DataFrame:
+    """components, and the vertices of the largest."""
+    from partflow.operators.components import connected_components
+
+    by = connected_components(edges.select(F.col("u").alias("a"), F.col("v").alias("b"))).groupBy("component").agg(F.count("*").alias("n"))
+    return by.agg(F.count("*").alias("components"), F.max("n").alias("largest"))
+
+
+def diameter(edges: DataFrame, start: int) -> int:
+    """A lower bound by two sweeps: the depth seen from the vertex that a breadth-first search from ``start`` reaches last."""
+    from partflow.operators.edgecut import bfs_levels
+
+    far = bfs_levels(edges, edges.sparkSession.createDataFrame([(start,)], "v long")).orderBy(F.desc("level"), "v").limit(1)
+    return bfs_levels(edges, far.select("v")).agg(F.max("level")).first()[0]
+
+
+def superstep_skew(edges: DataFrame, vpart: DataFrame, levels: DataFrame, k: int) -> DataFrame:
+    """(level, most, total, skew_ppm): work of a breadth-first search by superstep, arcs followed in the busiest part and in all."""
+    at = arcs(edges).join(levels.select(F.col("v").alias("src"), "level"), "src").join(vpart.select(F.col("v").alias("src"), "part"), "src")
+    work = at.groupBy("level", "part").agg(F.count("*").alias("work")).groupBy("level").agg(F.max("work").alias("most"), F.sum("work").alias("total"))
+    return work.select(F.col("level").cast("long").alias("level"), "most", "total", F.expr(f"(most * {k} * {PPM}) div total").alias("skew_ppm"))
+
+
+def expansion_bound(log: tuple, n_vertices: int, k: int) -> tuple[bool, bool]:
+    """Whether in every round the potential (free edges and covers) rises by no more than the vertices drawn at random, and
+    whether those are at most the vertices and the parts in all."""
+    steps = all(r["fresh"] - r["assigned"] <= r["restarts"] for r in log)
+    return steps, sum(r["restarts"] for r in log) <= n_vertices + k
+
+
 def cut_bound_vertices(edges: DataFrame, vpart: DataFrame) -> DataFrame:
     """Edge-cut bound from the search starts: every other vertex keeps an edge inside its part. ``vpart`` has is_start."""
     inner = ends(edges, vpart).where("pu = pv")

@@ -1,10 +1,10 @@
 """Partitions at rest: tables by bucket of the vertex, as a base and one segment for each batch of updates.
 
 Rows of a bucket lie in folders of their own, so an increment reads the buckets of the vertices that it touches and no
-others, and appends what it changed as a segment. For each table a folder ``seq=s/bkt=b`` holds what version s wrote to
-bucket b; a version reads the segments up to its own number from each bucket's floor on. Compaction rewrites the buckets
+others, and appends what it changed as a segment. For each table a folder ``seq=s/bkt=b`` holds what segment s wrote to
+bucket b; a version names its segments, and reads those from each bucket's floor on. Compaction rewrites the buckets
 that have many segments and lifts their floor. A version's manifest is written last, so a batch that failed half way
-leaves nothing that a reader sees, and doing it again overwrites the same folders.
+leaves nothing that a reader sees, and two batches may start from one version without meeting.
 
 Vertex-cut: ``arcs`` (src, dst, part), every edge both ways, so the arcs of a vertex tell which parts cover it. Edge-cut:
 ``arcs`` (src, dst), ``nodes`` (v, part, is_start) and ``scores`` (v, part, nbr_w), the weight of a vertex's neighbours in
@@ -14,6 +14,7 @@ each part, kept by signed rows. ``stats`` (bkt, part, cnt) holds, by signed rows
 from __future__ import annotations
 
 import json
+import time
 from dataclasses import dataclass, field, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -37,7 +38,7 @@ COLUMNS = {
     ("vertices", "scores"): "v long, part int, nbr_w long",
 }
 KEYS = {"arcs": ["src", "dst"], "nodes": ["v"]}
-STATS = "bkt int, part int, cnt long, seq int"
+STATS = "bkt int, part int, cnt long, seq long"
 
 
 def bucket(v: Column | str, buckets: int) -> Column:
@@ -56,6 +57,7 @@ class Store:
     n_edges: int
     n_vertices: int
     size: dict
+    lineage: tuple = (0,)
     floors: dict = field(default_factory=dict)
     segments: dict = field(default_factory=dict)
 
@@ -93,10 +95,10 @@ class Store:
         text = spark.read.text(f"{root}/manifest/v{max(found) if version is None else version}", wholetext=True).first()[0]
         m = json.loads(text)
         whole = {name: {int(x): y for x, y in m[name].items()} for name in ("size", "floors", "segments")}
-        return cls(spark, root, m["kind"], m["k"], m["ppm"], m["buckets"], m["version"], m["n_edges"], m["n_vertices"], **whole)
+        return cls(spark, root, m["kind"], m["k"], m["ppm"], m["buckets"], m["version"], m["n_edges"], m["n_vertices"], lineage=tuple(m["lineage"]), **whole)
 
     def commit(self) -> Store:
-        m = {name: getattr(self, name) for name in ("kind", "k", "ppm", "buckets", "version", "n_edges", "n_vertices", "size", "floors", "segments")}
+        m = {name: getattr(self, name) for name in ("kind", "k", "ppm", "buckets", "version", "n_edges", "n_vertices", "size", "lineage", "floors", "segments")}
         self.spark.createDataFrame([(json.dumps(m),)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{self.root}/manifest/v{self.version}")
         return self
 
@@ -114,8 +116,8 @@ class Store:
 
     def append(self, tables: dict[str, tuple[DataFrame, int]], counts: DataFrame, touched: list[int], **numbers) -> Store:
         """The next version: ``tables`` (rows and their number) as segments, ``counts`` as signed statistics."""
-        seq = self.version + 1
-        new = replace(self, version=seq, segments={**self.segments, **{b: self.segments.get(b, 0) + 1 for b in touched}}, **numbers)
+        seq = time.time_ns()
+        new = replace(self, version=self.version + 1, lineage=(*self.lineage, seq), segments={**self.segments, **{b: self.segments.get(b, 0) + 1 for b in touched}}, **numbers)
         for name, (rows, n) in tables.items():
             new._write(name, rows, seq, n)
         new._write_stats(counts, seq)
@@ -126,8 +128,8 @@ class Store:
         many = sorted(b for b, n in self.segments.items() if n > most)
         if not many:
             return self
-        seq = self.version + 1
-        new = replace(self, version=seq, floors={**self.floors, **dict.fromkeys(many, seq)}, segments={**self.segments, **dict.fromkeys(many, 0)})
+        seq = time.time_ns()
+        new = replace(self, version=self.version + 1, lineage=(*self.lineage, seq), floors={**self.floors, **dict.fromkeys(many, seq)}, segments={**self.segments, **dict.fromkeys(many, 0)})
         n = 2 * self.n_edges * len(many) // self.buckets
         for kind, name in COLUMNS:
             if kind == self.kind:
@@ -144,10 +146,10 @@ class Store:
         groups: dict[int, list[int]] = {}
         for b in every:
             groups.setdefault(self.floors.get(b, 0), []).append(b)
-        got = self.spark.read.schema(f"{COLUMNS[self.kind, name]}, seq int, bkt int").parquet(f"{self.root}/{name}")
+        got = self.spark.read.schema(f"{COLUMNS[self.kind, name]}, seq long, bkt int").parquet(f"{self.root}/{name}")
         keep = F.lit(False)
         for floor, own in groups.items():
-            own = [F.col("seq").between(floor, self.version)] + ([] if some is None and len(groups) == 1 else [F.col("bkt").isin(own)])
+            own = [F.col("seq").isin([x for x in self.lineage if x >= floor])] + ([] if some is None and len(groups) == 1 else [F.col("bkt").isin(own)])
             keep = keep | (own[0] if len(own) == 1 else own[0] & own[1])
         return got.where(keep)
 
@@ -171,9 +173,18 @@ class Store:
         last = got.where(~base).groupBy(*key).agg(F.max_by(F.struct(*values), "seq").alias("x")).select(*key, "x.*")
         return got.where(base).select(*columns).join(last.select(*key), key, "left_anti").select(*columns).unionByName(last.where("alive").select(*columns))
 
+    def vacuum(self) -> list[str]:
+        """Deletes segments that no committed version names, which failed batches or abandoned branches left; their folders."""
+        named = {str(x) for v in listed(self.spark, f"{self.root}/manifest") for x in Store.open(self.spark, self.root, int(v[1:])).lineage}
+        gone = [f"{t}/{x}" for t in listed(self.spark, self.root) if t != "manifest" for x in listed(self.spark, f"{self.root}/{t}") if x.startswith("seq=") and x[4:] not in named]
+        for folder in gone:
+            at = self.spark._jvm.org.apache.hadoop.fs.Path(f"{self.root}/{folder}")
+            at.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(at, True)
+        return gone
+
     def stats(self) -> DataFrame:
         """(bkt, part, cnt): buckets times parts, whatever the size of the graph."""
-        got = self.spark.read.schema(STATS).parquet(f"{self.root}/stats").where(F.col("seq") <= self.version)
+        got = self.spark.read.schema(STATS).parquet(f"{self.root}/stats").where(F.col("seq").isin(list(self.lineage)))
         return got.groupBy("bkt", "part").agg(F.sum("cnt").alias("cnt")).where("cnt <> 0")
 
     def buckets_of(self, some: DataFrame, column: str = "v") -> list[int]:

@@ -7,14 +7,18 @@ SQL can state; a kernel is checked on those. Whole runs return counts and verdic
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 from functools import cached_property
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from partflow.functions.hashing import PPM, edge_mix_sql, mix, mix_sql
-from partflow.operators import apps, edgecut, exact, measures, onepass, rebalance, repartition, updates, vertexcut
-from partflow.sources.graphs import GRAPHS, Tables, graph, session_dated, unbounded_instance, worked_graph
+from partflow.functions.udf import gini
+from partflow.operators import apps, edgecut, exact, measures, onepass, outside, rebalance, repartition, updates, vertexcut
+from partflow.plans.state import IterativePartitioner
+from partflow.plans.store import at_rest
+from partflow.sources.graphs import GRAPHS, Tables, clique_instance, graph, insert_instance, session_dated, trade_dated, unbounded_instance, worked_graph
 from partflow.storage import Workspace
 
 K, EPS, SEED, BUCKETS, FRAC = 8, 100_000, 42, 16, 0.3
@@ -93,11 +97,11 @@ class Start:
         self.base = self.ws.keep(self.base, "base", free=False)
 
     @classmethod
-    def of(cls, spark: SparkSession, folder: str) -> Start:
-        """The start of a folder, written once for each application."""
-        key = (spark.sparkContext.applicationId, folder)
+    def of(cls, spark: SparkSession, folder: str, name: str = "trade") -> Start:
+        """The start of a folder and graph, written once for each application."""
+        key = (spark.sparkContext.applicationId, folder, name)
         if key not in _STARTS:
-            _STARTS[key] = cls(spark, folder)
+            _STARTS[key] = cls(spark, folder, name)
         return _STARTS[key]
 
     def run(self, name: str):
@@ -106,6 +110,11 @@ class Start:
             self.runs[name] = RUNS[name][1](self)
         return self.runs[name]
 
+    def rest(self, name: str):
+        """The same at rest in a store, as an increment finds it."""
+        self.runs[name] = at_rest(self.run(name))
+        return self.runs[name]
+
     @cached_property
     def after(self):
         return self.ws.keep(updates.apply_updates(self.base, self.delta), "after", free=False)
@@ -167,8 +176,18 @@ for _name in GRAPHS:
 add_plain("g_session_dated", lambda s, d: session_dated(Tables(s, d)), f"SELECT least(a, b) AS u, greatest(a, b) AS v, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS w FROM (SELECT user_id * 16 + 4 AS a, lead(user_id) OVER (ORDER BY ts, event_id) * 16 + 4 AS b, ts FROM events) WHERE a <> b GROUP BY 1, 2")
 add("hash_edges_sizes", lambda s: measures.sizes(s.ep, K), f"SELECT CAST(p AS INTEGER) AS part, count(ep.part) AS size FROM range(1, {K + 1}) r(p) LEFT JOIN ep ON ep.part = p GROUP BY 1")
 add("hash_vertices_cut", lambda s: measures.edge_cut(s.base, s.vp), f"SELECT count(*) AS edges, count(*) FILTER (a.part <> b.part) AS cut, count(*) FILTER (a.part <> b.part) * {PPM} // count(*) AS cut_ppm FROM base JOIN vp a ON base.u = a.v JOIN vp b ON base.v = b.v")
-SQL["edge_cut_size"] = SQL["edge_cut_ratio"] = SQL["hash_vertices_cut"]
-QUERIES["edge_cut_size"] = QUERIES["edge_cut_ratio"] = QUERIES["hash_vertices_cut"]
+
+
+def _hashed_sql(name: str, k: int, *seeds: int) -> str:
+    """A derived graph g, its vertices gv, and hash partitions of both, one for each seed: he0, hv0, he1, ..."""
+    made = [f"WITH g AS ({edges_sql(name)}), gv AS (SELECT u AS v FROM g UNION SELECT v FROM g)"]
+    for i, seed in enumerate(seeds):
+        made += [f"he{i} AS (SELECT u, v, CAST({edge_mix_sql(seed=seed)} % {k} + 1 AS INTEGER) AS part FROM g)", f"hv{i} AS (SELECT v, CAST({mix_sql('v', seed)} % {k} + 1 AS INTEGER) AS part FROM gv)"]
+    return ", ".join(made) + " "
+
+
+add_plain("edge_cut_size", lambda s, d: measures.edge_cut(graph(s, d, "basket"), edgecut.hash_vertices(graph(s, d, "basket"), 4, 5)).select("cut"), _hashed_sql("basket", 4, 5) + "SELECT count(*) AS cut FROM g JOIN hv0 a ON a.v = g.u JOIN hv0 b ON b.v = g.v WHERE a.part <> b.part")
+add_plain("edge_cut_ratio", lambda s, d: measures.edge_cut(graph(s, d, "session"), edgecut.hash_vertices(graph(s, d, "session"), 3, 5)).select("cut_ppm"), _hashed_sql("session", 3, 5) + f"SELECT count(*) FILTER (a.part <> b.part) * {PPM} // count(*) AS cut_ppm FROM g JOIN hv0 a ON a.v = g.u JOIN hv0 b ON b.v = g.v")
 
 # ---------------------------------------------------------------- updates and changes
 
@@ -214,7 +233,7 @@ add("certificate_check", lambda s: measures.certificate(s.base, s.vp, measures.d
 
 # ---------------------------------------------------------------- kernels of edge growth
 
-_CHOSEN = "(SELECT part, v, score FROM (SELECT k.part, k.v, s.score, row_number() OVER (PARTITION BY k.part ORDER BY s.score, " + mix_sql("k.v", SEED) + ", k.v) AS turn FROM kcov k JOIN score s ON k.v = s.v) WHERE turn <= 3)"
+_CHOSEN = "(SELECT part, v, score FROM (SELECT k.part, k.v, s.score, row_number() OVER (PARTITION BY k.part ORDER BY s.score, " + mix_sql("k.v", SEED) + " % 1024, " + mix_sql("k.v", SEED) + ", k.v) AS turn FROM kcov k JOIN score s ON k.v = s.v) WHERE turn <= 40)"
 _ONE = f"(SELECT f.u, f.v, c.part, c.score FROM free f JOIN {_CHOSEN} c ON c.v = f.u OR c.v = f.v)"
 _ARB = f"(SELECT u, v, part, score FROM (SELECT o.u, o.v, o.part, o.score, row_number() OVER (PARTITION BY o.u, o.v ORDER BY o.score, sz.size, {mix_sql(mix_sql('o.u', SEED) + ' + o.v + o.part', SEED)}, o.part) AS turn FROM {_ONE} o JOIN sz ON sz.part = o.part) WHERE turn = 1)"
 
@@ -224,7 +243,7 @@ def _boundary(s: Start):
 
 
 def _chosen(s: Start):
-    return vertexcut.select_min(_boundary(s), 3, 0.0, SEED)
+    return vertexcut.select_min(_boundary(s), 40, 0.0, SEED)
 
 
 def _one(s: Start):
@@ -232,15 +251,33 @@ def _one(s: Start):
 
 
 def _room(s: Start):
-    return s.spark.createDataFrame([(p, 15 + p) for p in range(1, K + 1)], "part int, room long")
+    return s.spark.createDataFrame([(p, 40 + p) for p in range(1, K + 1)], "part int, room long")
 
 
 add("nx_scores", lambda s: vertexcut.free_degree(s.free), "SELECT v, score FROM score")
 add("topk_boundary", _chosen, f"SELECT part, v, score FROM {_CHOSEN}")
 add("nx_one_hop", _one, f"SELECT u, v, part, score FROM {_ONE}")
 add("nx_arbitrate", lambda s: vertexcut.arbitrate_edges(_one(s), s.sizes(s.kept), SEED), f"SELECT u, v, part, score FROM {_ARB}")
-add("capacity_admit", lambda s: vertexcut.admit(vertexcut.arbitrate_edges(_one(s), s.sizes(s.kept), SEED), _room(s), ["u", "v"], SEED), f"SELECT u, v, part FROM (SELECT *, row_number() OVER (PARTITION BY part ORDER BY score, {edge_mix_sql(seed=SEED)} % 1024, {edge_mix_sql(seed=SEED)}, u, v) AS turn FROM {_ARB}) WHERE turn <= 15 + part")
-add("nx_two_hop", lambda s: vertexcut.propose_two_hop(s.free, measures.cover(s.kept).where(mix("v", 5) % 50 == 0).select("v", "part"), measures.cover(s.kept).select("v", "part")), f", n AS (SELECT v, part FROM kcov WHERE {mix_sql('v', 5)} % 50 = 0) SELECT DISTINCT least(src, dst) AS u, greatest(src, dst) AS v, n.part FROM farcs JOIN n ON n.v = src JOIN kcov k ON k.v = dst AND k.part = n.part")
+add("capacity_admit", lambda s: vertexcut.admit(vertexcut.arbitrate_edges(_one(s), s.sizes(s.kept), SEED), _room(s), ["u", "v"], SEED), f"SELECT u, v, part FROM (SELECT *, row_number() OVER (PARTITION BY part ORDER BY score, {edge_mix_sql(seed=SEED)} % 1024, {edge_mix_sql(seed=SEED)}, u, v) AS turn FROM {_ARB}) WHERE turn <= 40 + part")
+
+
+def _two(spark: SparkSession, folder: str) -> DataFrame:
+    """Two-hop proposals on the session graph, after the edges of one drawn vertex a part."""
+    s = Start.of(spark, folder, "session")
+    chosen = vertexcut.restarts(vertexcut.free_degree(s.base), list(range(1, K + 1)), SEED, 1)
+    got = vertexcut.arbitrate_edges(vertexcut.propose_one_hop(s.base, chosen), s.sizes(s.ep.limit(0)), SEED)
+    fresh = got.select(F.explode(F.array("u", "v")).alias("v"), "part").distinct()
+    return vertexcut.propose_two_hop(s.base.join(got, ["u", "v"], "left_anti"), fresh, fresh)
+
+
+#: One drawn vertex a part, and the edges that its part gets of it when all parts are empty.
+_SEEDS = f"(SELECT v, CAST(row_number() OVER (ORDER BY {mix_sql('v', SEED + 1)}, v) AS INTEGER) AS part FROM bv QUALIFY part <= {K})"
+_FIRST = f"""bdeg AS (SELECT src AS v, count(*) AS d FROM arcs GROUP BY 1), ch AS (SELECT s.v, s.part, d AS score FROM {_SEEDS} s JOIN bdeg USING (v)),
+one AS (SELECT u, v, part FROM (SELECT b.u, b.v, ch.part, row_number() OVER (PARTITION BY b.u, b.v ORDER BY ch.score, {mix_sql(mix_sql('b.u', SEED) + ' + b.v + ch.part', SEED)}, ch.part) AS turn FROM base b JOIN ch ON ch.v = b.u OR ch.v = b.v) WHERE turn = 1),
+cv AS (SELECT DISTINCT x AS v, part FROM (SELECT u AS x, part FROM one UNION ALL SELECT v, part FROM one)), rest AS (SELECT u, v FROM base ANTI JOIN one USING (u, v))"""
+START_SESSION = START.replace(edges_sql("trade"), edges_sql("session"))
+add_plain("nx_two_hop", _two, START_SESSION + f", {_FIRST} SELECT DISTINCT r.u, r.v, a.part FROM rest r JOIN cv a ON a.v = r.u JOIN cv b ON b.v = r.v AND b.part = a.part")
+add("nx_degree_delta", lambda s: vertexcut.free_degree_delta(vertexcut.free_degree(s.base), s.kept), "SELECT v, score FROM score")
 add("weak_edges", lambda s: vertexcut.weak_edges(s.ep, updates.touched(s.delta), 4), ", w AS (SELECT v, part FROM cov SEMI JOIN tv USING (v) WHERE cnt <= 4) SELECT DISTINCT u, v FROM inc JOIN w ON w.v = inc.node AND w.part = inc.part".replace("SELECT DISTINCT u, v FROM inc", "SELECT DISTINCT inc.u, inc.v FROM inc"))
 add("cover_delta", lambda s: vertexcut.cover_delta(measures.cover(s.ep), s.ep.join(s.free, ["u", "v"], "left_semi"), vertexcut.hash_edges(s.free, K, 7)), f", x AS (SELECT u, v, part FROM kept UNION ALL SELECT u, v, CAST({edge_mix_sql(seed=7)} % {K} + 1 AS INTEGER) FROM free), y AS (SELECT u AS v, part FROM x UNION ALL SELECT v, part FROM x) SELECT v, part, count(*) AS cnt FROM y GROUP BY 1, 2")
 
@@ -264,7 +301,7 @@ add("restart_frontier", lambda s: edgecut.restart_frontier(s.base, s.vk).select(
 # ---------------------------------------------------------------- measures
 
 add("replica_count", lambda s: measures.replicas(s.ep), f"SELECT count(*) AS vertices, CAST(sum(n - 1) AS BIGINT) AS replicas, CAST(sum(n - 1) AS BIGINT) * {PPM} // count(*) AS replica_ppm FROM (SELECT v, count(*) AS n FROM cov GROUP BY 1)")
-QUERIES["replica_ratio"], SQL["replica_ratio"] = QUERIES["replica_count"], SQL["replica_count"]
+add_plain("replica_ratio", lambda s, d: measures.replicas(vertexcut.hash_edges(graph(s, d, "basket"), 4, 5)).select("replica_ppm"), _hashed_sql("basket", 4, 5) + f"SELECT CAST(sum(n - 1) * {PPM} // count(*) AS BIGINT) AS replica_ppm FROM (SELECT v, count(DISTINCT part) AS n FROM (SELECT u AS v, part FROM he0 UNION ALL SELECT v, part FROM he0) GROUP BY 1)")
 add("replica_histogram", lambda s: measures.replica_histogram(s.ep), "SELECT parts, count(*) AS vertices FROM (SELECT v, count(*) AS parts FROM cov GROUP BY 1) GROUP BY 1")
 _BAL = lambda t: f"SELECT CAST(sum(n) AS BIGINT) AS elements, CAST({cap_sql('sum(n)')} AS BIGINT) AS cap, max(n) AS largest, min(n) AS smallest, max(n) <= {cap_sql('sum(n)')} AS balanced, CAST(greatest(0, (max(n) * {K} * {PPM} + sum(n) - 1) // sum(n) - {PPM}) AS BIGINT) AS least_slack_ppm FROM (SELECT part, count(*) AS n FROM {t} GROUP BY 1)"
 add("balance_edges", lambda s: measures.balance(s.ep, K, EPS), _BAL("ep"))
@@ -272,7 +309,10 @@ add("balance_vertices", lambda s: measures.balance(s.vp, K, EPS), _BAL("vp"))
 add("part_sizes", lambda s: measures.part_sizes(s.vp, K, EPS), f"SELECT part, count(*) AS size, {cap_sql('SELECT count(*) FROM vp')} AS cap, count(*) > {cap_sql('SELECT count(*) FROM vp')} AS over FROM vp GROUP BY 1")
 add("migration_ratio_v", lambda s: measures.migration(s.vp, s.vp2, ["v"]), f"SELECT count(*) AS common, count(*) FILTER (a.part <> b.part) AS moved, count(*) FILTER (a.part <> b.part) * {PPM} // count(*) AS moved_ppm FROM vp a JOIN vp2 b USING (v)")
 add("migration_ratio_e", lambda s: measures.migration(s.ep, s.ep2, ["u", "v"]), f"SELECT count(*) AS common, count(*) FILTER (a.part <> b.part) AS moved, count(*) FILTER (a.part <> b.part) * {PPM} // count(*) AS moved_ppm FROM ep a JOIN ep2 b USING (u, v)")
-QUERIES["migration_count"], SQL["migration_count"] = QUERIES["migration_ratio_v"], SQL["migration_ratio_v"]
+add_plain("migration_count", lambda s, d: measures.migration(vertexcut.hash_edges(graph(s, d, "road"), 8, 5), vertexcut.hash_edges(graph(s, d, "road"), 8, 6), ["u", "v"]).select("moved"), _hashed_sql("road", 8, 5, 6) + "SELECT count(*) AS moved FROM he0 a JOIN he1 b USING (u, v) WHERE a.part <> b.part")
+add_plain("udaf_gini", lambda s, d: measures.sizes(vertexcut.hash_edges(graph(s, d, "session"), 8, 5), 8).agg(F.round(gini("size") * PPM).cast("long").alias("gini_ppm")), _hashed_sql("session", 8, 5) + f"SELECT CAST(round((2 * sum(i * n) / (count(*) * sum(n)) - (count(*) + 1) / count(*)) * {PPM}) AS BIGINT) AS gini_ppm FROM (SELECT n, row_number() OVER (ORDER BY n) AS i FROM (SELECT part, count(*) AS n FROM he0 GROUP BY 1))")
+add_plain("web_components", lambda s, d: measures.components(graph(s, d, "web")), f"WITH RECURSIVE g AS ({edges_sql('web')}), a AS (SELECT u AS src, v AS dst FROM g UNION ALL SELECT v, u FROM g), r(v, root) AS (SELECT DISTINCT src, src FROM a UNION SELECT a.dst, r.root FROM r JOIN a ON a.src = r.v), c AS (SELECT v, min(root) AS root FROM r GROUP BY 1) SELECT count(*) AS components, max(n) AS largest FROM (SELECT root, count(*) AS n FROM c GROUP BY 1)")
+add_plain("trade_months", lambda s, d: trade_dated(Tables(s, d)).groupBy(F.date_trunc("month", "first_ts").cast("date").alias("month")).agg(F.count("*").alias("edges")), "WITH g AS (SELECT o_custkey * 16 AS u, l_suppkey * 16 + 1 AS v, min(l_shipdate) AS f FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1, 2) SELECT CAST(date_trunc('month', f) AS DATE) AS month, count(*) AS edges FROM g GROUP BY 1")
 add("reuse_ratio", lambda s: measures.reuse(s.vp, s.vp2, s.after), f", k AS (SELECT v FROM vp JOIN vp2 USING (v) WHERE vp.part = vp2.part), c AS (SELECT count(*) AS n FROM after WHERE u IN (FROM k) AND v IN (FROM k)) SELECT (SELECT count(*) FROM vp2) AS vertices, (SELECT count(*) FROM k) AS kept, (SELECT count(*) FROM k) * {PPM} // (SELECT count(*) FROM vp2) AS kept_ppm, (SELECT count(*) FROM after) AS edges, n AS covered, n * {PPM} // (SELECT count(*) FROM after) AS covered_ppm FROM c")
 add("work_skew", lambda s: measures.work_skew(s.base, s.vp, K), f"SELECT max(n) AS most, CAST(sum(n) AS BIGINT) AS total, CAST(max(n) * {K} * {PPM} // sum(n) AS BIGINT) AS skew_ppm FROM (SELECT part, count(*) AS n FROM arcs JOIN vp ON vp.v = src GROUP BY 1)")
 add("degree_histogram", lambda s: measures.degree_histogram(s.base), "SELECT degree, count(*) AS vertices FROM (SELECT src, count(*) AS degree FROM arcs GROUP BY 1) GROUP BY 1")
@@ -285,14 +325,12 @@ add("pagerank_comm_vertexcut", lambda s: measures.comm_vertexcut(s.ep).select((1
 
 # ---------------------------------------------------------------- steps of one-pass methods
 
-_B = f"(SELECT u, v FROM free WHERE {edge_mix_sql(seed=9)} % 10 = 0)"
+_B = "free"
 _DEG = f"(SELECT x AS v, count(*) AS d FROM (SELECT u AS x FROM kept UNION ALL SELECT v FROM kept UNION ALL SELECT u FROM {_B} UNION ALL SELECT v FROM {_B}) GROUP BY 1)"
 
 
 def _batch(s: Start):
-    from partflow.functions.hashing import edge_mix
-
-    return s.free.where(edge_mix(seed=9) % 10 == 0)
+    return s.free
 
 
 def _degrees(s: Start):
@@ -324,21 +362,24 @@ def _hybrid_split(s: Start):
 
 
 def quality(state, edges: DataFrame) -> DataFrame:
-    """n, n_assigned, n_dupes, balanced, bound of a run."""
+    """n, n_assigned, n_dupes, balanced, and whether the cut is below that of a hash partition of the same graph."""
     key, a = state.key, state.assign
     want = edges.select("u", "v") if state.kind == "edges" else updates.vertices(edges)
     rows = want.join(a.where("part IS NOT NULL").select(*key, "part"), key, "left").agg(F.count("*").alias("n"), F.count("part").alias("n_assigned"))
     dupes = a.groupBy(*key).agg(F.count("*").alias("c")).agg(F.count_if(F.col("c") > 1).alias("n_dupes"))
     bal = measures.balance(a.select("part"), state.k, state.ppm).select("balanced")
     if state.kind == "edges":
-        bound = measures.replicas(a).crossJoin(edges.agg(F.count("*").alias("m"))).select((F.col("replicas") <= F.col("m") + state.k).alias("bound"))
+        cut = lambda x: measures.replicas(x).select(F.col("replicas").alias("cut"))
+        other = cut(vertexcut.hash_edges(edges, state.k, SEED))
     else:
-        bound = measures.edge_cut(edges, a).select((F.col("cut") <= F.col("edges")).alias("bound"))
-    return rows.crossJoin(dupes).crossJoin(bal).crossJoin(bound)  # single rows
+        cut = lambda x: measures.edge_cut(edges, x).select("cut")
+        other = cut(edgecut.hash_vertices(edges, state.k, SEED))
+    better = cut(a).crossJoin(other.withColumnRenamed("cut", "hashed")).select((F.col("cut") < F.col("hashed")).alias("beats_hash"))
+    return rows.crossJoin(dupes).crossJoin(bal).crossJoin(better)  # single rows
 
 
 def _want(table: str) -> str:
-    return f"SELECT count(*) AS n, count(*) AS n_assigned, CAST(0 AS BIGINT) AS n_dupes, true AS balanced, true AS bound FROM {table}"
+    return f"SELECT count(*) AS n, count(*) AS n_assigned, CAST(0 AS BIGINT) AS n_dupes, true AS balanced, true AS beats_hash FROM {table}"
 
 
 RUNS = {
@@ -347,9 +388,12 @@ RUNS = {
     "stream_edge": ("edges", lambda s: onepass.stream_edge(s.base, K, EPS)),
     "stream_edge_cases": ("edges", lambda s: onepass.stream_edge_cases(s.base, K, EPS)),
     "hybrid": ("edges", lambda s: onepass.hybrid_stream(s.base, K, EPS, 20)),
+    "stream_edge_batches": ("edges", lambda s: onepass.stream_edge(s.base, K, EPS, mode="batches")),
+    "elimination_tree": ("edges", lambda s: outside.elimination_tree_edges(s.base, K, EPS)),
     "gg_batch": ("vertices", lambda s: edgecut.greedy_growth(s.base, K, EPS, select_frac=FRAC)),
     "gg_seq": ("vertices", lambda s: edgecut.greedy_growth_seq(s.base, K, EPS)),
     "greedy_bisect": ("vertices", lambda s: edgecut.greedy_bisect(s.base, EPS)),
+    "bisect_bfs": ("vertices", lambda s: edgecut.bfs_growth(s.base, _first(s), EPS)),
     "bubble": ("vertices", lambda s: edgecut.seed_bubble(s.base, K, 1, EPS)),
     "stream_vertex": ("vertices", lambda s: onepass.stream_vertex(s.base, K, EPS)),
     "multilevel": ("vertices", lambda s: repartition.multilevel(s.base, K, EPS)),
@@ -358,20 +402,31 @@ INC = {
     "inc_nx": ("edges", "nx_batch", lambda st, d: vertexcut.inc_neighbor_expansion(st, d, select_frac=FRAC)),
     "inc_stream_edge": ("edges", "stream_edge", lambda st, d: onepass.inc_stream_edge(st, d)),
     "inc_gg": ("vertices", "gg_batch", lambda st, d: edgecut.inc_greedy_growth(st, d, select_frac=FRAC)),
-    "inc_bfs": ("vertices", "gg_batch", lambda st, d: edgecut.inc_bfs_growth(st, d)),
+    "inc_bfs": ("vertices", "bisect_bfs", lambda st, d: edgecut.inc_bfs_growth(st, d)),
     "inc_stream_vertex": ("vertices", "stream_vertex", lambda st, d: onepass.inc_stream_vertex(st, d)),
     "light": ("vertices", "gg_batch", lambda st, d: repartition.light_repartition(st, d)),
     "multilevel_re": ("vertices", "gg_batch", lambda st, d: repartition.multilevel_repartition(st, d)),
 }
 for _name, (_kind, _run) in RUNS.items():
+    if _name == "bisect_bfs":
+        continue
     add(f"{_name}_quality", lambda s, n=_name: quality(s.run(n), s.base), _want("base" if _kind == "edges" else "bv"))
 for _name, (_kind, _from, _run) in INC.items():
-    add(f"{_name}_quality", lambda s, f=_from, r=_run: quality(r(s.run(f), s.delta), s.after), _want("after" if _kind == "edges" else "av"))
+    add(f"{_name}_quality", lambda s, f=_from, r=_run: quality(r(s.rest(f), s.delta), s.after), _want("after" if _kind == "edges" else "av"))
+
+
+def _tree_halves(spark: SparkSession, folder: str) -> DataFrame:
+    """Breadth-first halves of the tree graph."""
+    tree = Workspace(spark, "halves").keep(graph(spark, folder, "tree"), "tree", free=False)
+    return quality(edgecut.bfs_growth(tree, updates.vertices(tree).agg(F.min("v")).first()[0], EPS), tree)
+
+
+add_plain("bfs_growth_quality", _tree_halves, f"WITH e AS ({edges_sql('tree')}) SELECT count(*) AS n, count(*) AS n_assigned, CAST(0 AS BIGINT) AS n_dupes, true AS balanced, true AS beats_hash FROM (SELECT u AS v FROM e UNION SELECT v FROM e)")
 
 
 def _stable(s: Start, batch: str, inc: str) -> DataFrame:
     """An empty batch changes nothing; a real one moves less than a new batch run does."""
-    old = s.run(batch)
+    old = s.rest(batch)
     run = INC[inc][2]
     same = measures.diff_partitions(old.assign, run(old, s.delta.limit(0)).assign, old.key).agg(F.count("*").alias("changes_of_empty"))
     new = run(old, s.delta)
@@ -381,40 +436,143 @@ def _stable(s: Start, batch: str, inc: str) -> DataFrame:
     return same.crossJoin(moved.crossJoin(anew).select((F.col("a") < F.col("b")).alias("moves_less")))
 
 
-add("inc_nx_stable", lambda s: _stable(s, "nx_batch", "inc_nx"), "SELECT CAST(0 AS BIGINT) AS changes_of_empty, true AS moves_less")
+for _inc, _batch_name in (("inc_nx", "nx_batch"), ("inc_gg", "gg_batch"), ("inc_stream_edge", "stream_edge")):
+    add(f"{_inc}_stable", lambda s, b=_batch_name, i=_inc: _stable(s, b, i), "SELECT CAST(0 AS BIGINT) AS changes_of_empty, true AS moves_less")
 
 
 def _nx_bound(s: Start) -> DataFrame:
-    """Restarts and replicas of a batch run against their bounds."""
+    """Replicas of a batch run against their bound, and the potential of every round against the vertices it drew."""
     st = s.run("nx_batch")
-    restarts = sum(r["restarts"] for r in st.log)
-    n = updates.vertices(s.base).count()
-    return measures.replicas(st.assign).crossJoin(s.base.agg(F.count("*").alias("m"))).select((F.col("replicas") <= F.col("m") + K).alias("replicas_within"), F.lit(restarts <= n + K).alias("restarts_within"), F.lit(sum(r["assigned"] for r in st.log)).cast("long").alias("assigned"))
+    steps, drawn = measures.expansion_bound(st.log, updates.vertices(s.base).count(), K)
+    return measures.replicas(st.assign).crossJoin(s.base.agg(F.count("*").alias("m"))).select((F.col("replicas") <= F.col("m") + K).alias("replicas_within"), F.lit(steps).alias("rounds_within"), F.lit(drawn).alias("restarts_within"), F.lit(sum(r["assigned"] for r in st.log)).cast("long").alias("assigned"))
 
 
-add("nx_bound", _nx_bound, "SELECT true AS replicas_within, true AS restarts_within, count(*) AS assigned FROM base")
-QUERIES["restart_count"], SQL["restart_count"] = QUERIES["nx_bound"], SQL["nx_bound"]
+add("nx_bound", _nx_bound, "SELECT true AS replicas_within, true AS rounds_within, true AS restarts_within, count(*) AS assigned FROM base")
+
+
+def _restarts(s: Start) -> DataFrame:
+    """Vertices drawn at random by the vertex-cut methods, batch and incremental: k in the first round of a batch run."""
+    old = s.rest("nx_batch")
+    new = vertexcut.inc_neighbor_expansion(old, s.delta, select_frac=FRAC)
+    return s.spark.createDataFrame([("batch", old.log[0]["restarts"]), ("incremental", new.log[0]["restarts"])], "run string, first_round long")
+
+
+add_plain("restart_count", lambda sp, d: _restarts(Start.of(sp, d)), f"SELECT * FROM (VALUES ('batch', CAST({K} AS BIGINT)), ('incremental', 0)) t(run, first_round)")
 
 
 def _gg_bound(s: Start) -> DataFrame:
+    """Every vertex but a start joins a part that holds a neighbour, so the cut is at most the edges less those vertices."""
+    st = s.run("gg_batch")
+    n = st.assign.agg(F.count("*").alias("n"), F.count_if("is_start").alias("starts"))
+    return measures.edge_cut(s.base, st.assign).crossJoin(n).select("edges", (F.col("cut") <= F.col("edges") - (F.col("n") - F.col("starts"))).alias("within"))  # single rows
+
+
+add("gg_bound", _gg_bound, "SELECT count(*) AS edges, true AS within FROM base")
+
+
+def _gg_starts(s: Start) -> DataFrame:
+    """Vertices without a neighbour in their part must be starts; the log counts the starts."""
     st = s.run("gg_batch")
-    return measures.cut_bound_vertices(s.base, st.assign).select("edges", "unsupported", "within")
+    drawn = sum(r["restarts"] for r in st.log)
+    got = measures.cut_bound_vertices(s.base, st.assign).select("unsupported", "starts")
+    return got.select("unsupported", (F.col("starts") == drawn).alias("counted"))
 
 
-add("gg_bound", _gg_bound, "SELECT count(*) AS edges, CAST(0 AS BIGINT) AS unsupported, true AS within FROM base")
-QUERIES["gg_starts"], SQL["gg_starts"] = QUERIES["gg_bound"], SQL["gg_bound"]
+add("gg_starts", _gg_starts, "SELECT CAST(0 AS BIGINT) AS unsupported, true AS counted")
 
 
 def _bounded(s: Start) -> DataFrame:
-    """With one small batch, the edges that an incremental run looks at stay far below the graph's."""
-    st = s.run("nx_batch")
-    few = s.ws.keep(s.delta.orderBy("seq").limit(20), "few", free=False)
-    got = vertexcut.inc_neighbor_expansion(st, few, select_frac=FRAC)
-    looked = max([r["rows"] for r in got.log], default=0)
-    return s.base.agg(F.count("*").alias("edges")).withColumn("small_region", F.lit(looked) * 4 < F.col("edges"))
+    """Of growing batches of updates: what a step looks at and writes, against the graph, for both growth methods."""
+    rows = s.runs.get("bounded", [])
+    for name, run in (("nx_batch", vertexcut.inc_neighbor_expansion), ("gg_batch", edgecut.inc_greedy_growth)) if not rows else ():
+        old = at_rest(replace(s.run(name), store=None), buckets=256)
+        edges = old.store.n_edges
+        for n in (1, 8, 64):
+            few = s.ws.keep(s.delta.orderBy("seq").limit(n), f"few-{name}-{n}", free=False)
+            got = run(old, few, select_frac=FRAC).account
+            rows.append((name, n, got["updates"], got["read"], got["region"], got["changes"], got["written"], 2 * edges))
+    s.runs["bounded"] = rows
+    return s.spark.createDataFrame(rows, "method string, updates long, net long, read long, region long, changes long, written long, stored long")
+
+
+add("boundedness_report", _bounded)
+
+
+def _bounded_growth(s: Start) -> DataFrame:
+    """Cost follows the change: a step reads a part of the stored rows that shrinks with the batch, and writes rows in proportion to it."""
+    got = _bounded(s).groupBy("method").agg(
+        F.min_by(F.col("read") * 4 < F.col("stored"), "updates").alias("reads_a_part"),
+        (F.min_by("read", "updates") < F.max_by("read", "updates")).alias("grows_with_batch"),
+        (F.max("changes") <= 200 * F.max("updates")).alias("few_changes"),
+    )
+    return got
+
+
+add_plain("bounded_growth", lambda sp, d: _bounded_growth(Start.of(sp, d)), "SELECT * FROM (VALUES ('nx_batch', true, true, true), ('gg_batch', true, true, true)) t(method, reads_a_part, grows_with_batch, few_changes)")
+
+
+def _store_matches(s: Start) -> DataFrame:
+    """Tables kept by segments against tables made anew: edges, and for edge-cut the scores, after a batch and its inverse."""
+    rows = []
+    back = s.delta.select("seq", F.when(F.col("op") == "insert", "delete").otherwise("insert").alias("op"), "u", "v")
+    for name, run in (("nx_batch", vertexcut.inc_neighbor_expansion), ("gg_batch", edgecut.inc_greedy_growth)):
+        st = run(run(s.rest(name), s.delta, select_frac=FRAC), back, select_frac=FRAC)
+        wrong = st.edges.exceptAll(s.base).count() + s.base.exceptAll(st.edges).count()
+        counts = {(r["part"], r["cnt"]) for r in st.store.stats().groupBy("part").agg(F.sum("cnt").alias("cnt")).collect()}
+        wrong += counts != set(st.sizes().items())
+        if st.kind == "vertices":
+            kept, anew = st.store.read("scores"), edgecut.growth_scores(s.base, st.assign)
+            wrong += kept.exceptAll(anew).count() + anew.exceptAll(kept).count()
+        rows.append((name, st.store.n_edges, wrong, max(st.sizes().values()) <= st.cap()))
+    return s.spark.createDataFrame(rows, "method string, edges long, wrong long, balanced boolean")
+
+
+add("store_matches", _store_matches, "SELECT method, count(*) AS edges, CAST(0 AS BIGINT) AS wrong, true AS balanced FROM base, (VALUES ('nx_batch'), ('gg_batch')) t(method) GROUP BY 1")
+
+
+def _rounds_equal(spark: SparkSession, folder: str) -> DataFrame:
+    """On the session graph: distributed rounds against the rounds of one task, batch and incremental; elements that differ."""
+    s, rows = Start.of(spark, folder, "session"), []
+    for name, batch, inc in (("nx", vertexcut.neighbor_expansion, vertexcut.inc_neighbor_expansion), ("gg", edgecut.greedy_growth, edgecut.inc_greedy_growth)):
+        one, many = batch(s.base, 4, EPS, select_frac=0.5), batch(s.base, 4, EPS, select_frac=0.5, local_edges=0)
+        rows.append((f"{name}_batch", measures.diff_partitions(one.assign, many.assign, one.key).count(), list(one.log) == list(many.log)))
+        old = at_rest(one)
+        a, b = inc(old, s.delta, select_frac=0.5), inc(old, s.delta, select_frac=0.5, local_edges=0)
+        rows.append((f"{name}_inc", measures.diff_partitions(a.assign, b.assign, a.key).count(), list(a.log) == list(b.log)))
+    return spark.createDataFrame(rows, "run string, differ long, same_log boolean")
+
+
+add_plain("rounds_equal", _rounds_equal, "SELECT run, CAST(0 AS BIGINT) AS differ, true AS same_log FROM (VALUES ('nx_batch'), ('nx_inc'), ('gg_batch'), ('gg_inc')) t(run)")
+
+
+def _nx_round1(s: Start) -> DataFrame:
+    """The first distributed round of neighbour expansion from drawn vertices: (u, v, part) of what it assigns."""
+    method = vertexcut.NeighborExpansion(2, FRAC, SEED, local_edges=0)
+    first = method.begin(vertexcut.whole_edges(s.base, K, EPS))
+    return method.result(method.update(first, method.scope(first)))[0]
+
+
+add("nx_round1", _nx_round1, f""", {_FIRST}, os AS (SELECT part, count(*) AS size FROM one GROUP BY 1),
+two AS (SELECT r.u, r.v, a.part, row_number() OVER (PARTITION BY r.u, r.v ORDER BY size, {mix_sql(mix_sql('r.u', SEED) + ' + r.v + a.part', SEED)}, a.part) AS turn FROM rest r JOIN cv a ON a.v = r.u JOIN cv b ON b.v = r.v AND b.part = a.part JOIN os ON os.part = a.part)
+SELECT u, v, part FROM one UNION ALL SELECT u, v, part FROM two WHERE turn = 1""")
+
 
+def _gg_round2(s: Start) -> DataFrame:
+    """The first two distributed rounds of greedy growth: vertices drawn, then the requests around them."""
+    method = edgecut.GreedyGrowth(2, FRAC, SEED, local_edges=0)
+    status = method.begin(edgecut.whole_vertices(s.base, K, EPS))
+    for _ in range(2):
+        status = method.update(status, method.scope(status))
+    return method.result(status)[0].select("v", "part")
 
-add("bounded_growth", _bounded, "SELECT count(*) AS edges, true AS small_region FROM base")
+
+add("gg_round2", _gg_round2, f""", sd AS {_SEEDS}, near AS (SELECT a.src AS v, sd.part, count(*) AS n FROM arcs a JOIN sd ON sd.v = a.dst ANTI JOIN sd x ON x.v = a.src GROUP BY 1, 2), un AS (SELECT a.src AS v, count(*) AS unalloc FROM arcs a ANTI JOIN sd ON sd.v = a.dst GROUP BY 1),
+ask AS (SELECT v, part, n - coalesce(unalloc, 0) AS score FROM (SELECT *, row_number() OVER (PARTITION BY v ORDER BY n DESC, part) AS turn FROM near) LEFT JOIN un USING (v) WHERE turn = 1),
+top AS (SELECT v, part, row_number() OVER (PARTITION BY part ORDER BY score DESC, {mix_sql('v', SEED)} % 1024, {mix_sql('v', SEED)}, v) AS turn, count(*) OVER (PARTITION BY part) AS asked FROM ask),
+took AS (SELECT v, part FROM top WHERE turn <= greatest(2, ceil(asked * CAST({FRAC} AS DOUBLE)))),
+idle AS (SELECT part, row_number() OVER (ORDER BY part) AS i FROM sd ANTI JOIN took USING (part)),
+next AS (SELECT v, row_number() OVER (ORDER BY {mix_sql('v', SEED + 2)}, v) AS i FROM bv ANTI JOIN sd USING (v) ANTI JOIN took USING (v))
+SELECT v, part FROM sd UNION ALL SELECT v, part FROM took UNION ALL SELECT v, part FROM next JOIN idle USING (i)""")
 
 # ---------------------------------------------------------------- worked graph, tiny optima, instances
 
@@ -436,20 +594,75 @@ add_plain("exact_tiny_edgecut", lambda s, d: exact.exact_search(TINY, 2, 0, s).s
 add_plain("exact_tiny_vertexcut", lambda s, d: exact.exact_search(TINY[:6], 2, 0, s, "edges").select("cut", "moved"), "WITH e AS (SELECT row_number() OVER (ORDER BY a, b) - 1 AS i, a, b FROM (VALUES (0, 1), (1, 2), (0, 2), (2, 3), (3, 4), (4, 5)) t(a, b)), c AS (SELECT range AS id FROM range(64)), m AS (SELECT id, i, a AS v FROM e, c UNION ALL SELECT id, i, b FROM e, c), x AS (SELECT id, CAST(count(DISTINCT (v, (id >> i) & 1)) - count(DISTINCT v) AS BIGINT) AS cut FROM m WHERE bit_count(id) = 3 GROUP BY 1) SELECT min(cut) AS cut, CAST(0 AS BIGINT) AS moved FROM x")
 
 
+_OLD = {0: 1, 1: 1, 2: 2, 3: 2, 4: 2, 5: 1, 6: 2, 7: 1}
+_OLD_BITS = sum((p - 1) << v for v, p in _OLD.items())
+add_plain("exact_tiny_migration", lambda s, d: exact.exact_search(TINY, 2, 0, s, old=_OLD).select("cut", "moved"), f"WITH e AS (SELECT * FROM (VALUES {_TINY_SQL}) t(a, b)), c AS (SELECT range AS id FROM range(256)), x AS (SELECT id, (SELECT count(*) FROM e WHERE (id >> a) & 1 <> (id >> b) & 1) AS cut, CAST(bit_count(xor(id, {_OLD_BITS})) AS BIGINT) AS moved FROM c WHERE bit_count(id) = 4) SELECT cut, moved FROM x ORDER BY cut, moved LIMIT 1")
+
+
 def _unbounded(spark: SparkSession, _: str) -> DataFrame:
-    """On the unbounded instance with slack, the incremental run moves a constant number of vertices whatever the size."""
+    """Without slack one inserted edge forces the optimum to move 2 n vertices; an increment moves none, and pays by its cut."""
+    rows = []
+    for n in (1, 2, 3):
+        edges, delta, old = unbounded_instance(spark, n)
+        # A path of one vertex has no edge: the exhaustive search is told of every vertex by its old part.
+        links = sorted((r["u"], r["v"]) for r in updates.apply_updates(edges, delta).collect())
+        parts = {r["v"]: r["part"] for r in old.collect()}
+        best = exact.exact_search(links, 2, 0, spark, old=parts, items=sorted(parts)).first()
+        rows.append((n, best["cut"], best["moved"]))
+    return spark.createDataFrame(rows, "n long, cut long, moved long")
+
+
+def _chain_cut(n: int) -> str:
+    ends = ", ".join(f"({i}, {i + 1})" for i in range(4 * n) if i % n != n - 1)
+    links = f"(VALUES {ends + ', ' if ends else ''}(0, {2 * n})) t(a, b)"
+    old = sum(1 << i for i in range(2 * n, 4 * n))
+    return f"(SELECT {n} AS n, cut, moved FROM (SELECT (SELECT count(*) FROM {links} WHERE (id >> a) & 1 <> (id >> b) & 1) AS cut, CAST(bit_count(xor(id, {old})) AS BIGINT) AS moved FROM (SELECT range AS id FROM range({2 ** (4 * n)})) WHERE bit_count(id) = {2 * n}) ORDER BY cut, moved LIMIT 1)"
+
+
+add_plain("unbounded_instance", _unbounded, "SELECT CAST(n AS BIGINT) AS n, cut, moved FROM (" + " UNION ALL ".join(map(_chain_cut, (1, 2, 3))) + ")")
+
+
+def _inc_moves(spark: SparkSession, _: str) -> DataFrame:
+    """On larger such instances: vertices that change their part under an incremental run, slack or not."""
     rows = []
-    for n in (20, 40):
-        edges, delta = unbounded_instance(spark, n)
+    for n in (20, 40, 80):
+        edges, delta, old = unbounded_instance(spark, n)
         ws = Workspace(spark, "unbounded")
-        edges = ws.keep(edges, "e", free=False)
-        old = edgecut.greedy_growth(edges, 2, 100_000, seeds=[0, n])
-        new = edgecut.inc_greedy_growth(old, delta)
-        rows.append((n, measures.migration(old.assign, new.assign, ["v"]).first()["moved"] <= 4))
-    return spark.createDataFrame(rows, "n long, few_moves boolean")
+        state = vertexcut.PartitionState("vertices", ws.keep(edges, "e", free=False), ws.keep(old, "old", free=False), 2, 0)
+        new = edgecut.inc_greedy_growth(state, delta)
+        moved = measures.migration(old, new.assign, ["v"]).first()["moved"]
+        rows.append((n, moved <= 4, measures.edge_cut(new.edges, new.assign).first()["cut"]))
+    return spark.createDataFrame(rows, "n long, few_moves boolean, cut long")
 
 
-add_plain("unbounded_instance", _unbounded, "SELECT CAST(n AS BIGINT) AS n, true AS few_moves FROM (VALUES (20), (40)) t(n)")
+add_plain("unbounded_increment", _inc_moves, "SELECT CAST(n AS BIGINT) AS n, true AS few_moves, CAST(1 AS BIGINT) AS cut FROM (VALUES (20), (40), (80)) t(n)")
+
+
+def _clique(spark: SparkSession, _: str) -> DataFrame:
+    """The cut of a clique between two paths, by how many of its members go with the second path."""
+    n, size = 6, 5
+    edges = Workspace(spark, "clique").keep(clique_instance(spark, n, size), "e", free=False)
+    rows = []
+    for away in range(size + 1):
+        part = updates.vertices(edges).select("v", F.when((F.col("v") >= n) & (F.col("v") < 2 * n) | (F.col("v") >= 2 * n + size - away), 2).otherwise(1).alias("part"))
+        rows.append((away, measures.edge_cut(edges, part).first()["cut"]))
+    return spark.createDataFrame(rows, "away long, cut long")
+
+
+add_plain("clique_cut_effect", _clique, "SELECT a AS away, CAST((SELECT count(*) FROM range(12, 17) x(i), range(12, 17) y(j) WHERE i < j AND (i >= 17 - a) <> (j >= 17 - a)) + CASE WHEN a = 5 THEN 1 ELSE 0 END + CASE WHEN a = 5 THEN 0 ELSE 1 END AS BIGINT) AS cut FROM range(6) r(a)")
+
+
+def _two_new(spark: SparkSession, folder: str) -> DataFrame:
+    """The batch from which hardness follows, one edge between two new vertices, taken in by both growth methods."""
+    s, rows = Start.of(spark, folder, "session"), []
+    edges, delta = insert_instance(s.base)
+    for name, batch, inc in (("nx", vertexcut.neighbor_expansion, vertexcut.inc_neighbor_expansion), ("gg", edgecut.greedy_growth, edgecut.inc_greedy_growth)):
+        new = inc(batch(edges, 4, EPS, select_frac=0.5), delta)
+        rows.append((name, new.store.n_edges, new.change.where("old_part IS NULL").count(), max(new.sizes().values()) <= new.cap()))
+    return spark.createDataFrame(rows, "method string, edges long, placed long, balanced boolean")
+
+
+add_plain("hard_instance_insert", _two_new, START_SESSION + "SELECT method, count(*) + 1 AS edges, max(CAST(n AS BIGINT)) AS placed, true AS balanced FROM base, (VALUES ('nx', 1), ('gg', 2)) t(method, n) GROUP BY 1")
 
 # ---------------------------------------------------------------- applications
 
@@ -477,11 +690,90 @@ def _pagerank_sql(rounds: int = 10) -> str:
 
 
 add("pagerank_top", lambda s: apps.pagerank(s.base)[0].orderBy(F.desc("rank"), "v").limit(50), _pagerank_sql())
-add("app_messages", lambda s: apps.app_report(vertexcut.PartitionState("edges", s.base, s.ep, K, EPS), _first(s), 10).where("app = 'pagerank'"), "SELECT 'pagerank' AS app, CAST(10 * sum(2 * (n - 1)) AS BIGINT) AS messages, CAST(160 * sum(2 * (n - 1)) AS BIGINT) AS bytes FROM (SELECT v, count(*) AS n FROM cov GROUP BY 1)")
+_REP = "(SELECT v, count(*) AS n FROM cov GROUP BY 1)"
+_LEVELS = SQL["sssp_dist"][len(START):].split(" SELECT CAST(dist AS BIGINT)")[0]
+add("sssp_comm_vertexcut", lambda s: s.spark.createDataFrame([(apps.sssp(s.base, _first(s), vertexcut.PartitionState("edges", s.base, s.ep, K, EPS))[1],)], "messages long"), _LEVELS + f" SELECT CAST(sum(2 * (n - 1)) AS BIGINT) AS messages FROM {_REP} SEMI JOIN l USING (v)")
+add("sssp_comm_edgecut", lambda s: s.spark.createDataFrame([(apps.sssp(s.base, _first(s), vertexcut.PartitionState("vertices", s.base, s.vp, K, EPS))[1],)], "messages long"), _LEVELS + " SELECT count(DISTINCT (src, b.part)) AS messages FROM arcs JOIN vp a ON a.v = src JOIN vp b ON b.v = dst WHERE a.part <> b.part AND src IN (SELECT v FROM l)")
+_W = "1 + (u + v) % 5"
+
+
+def _weighted(s: Start) -> DataFrame:
+    return apps.sssp(s.base.withColumn("w", F.expr(_W)), _first(s))[0].groupBy("dist").agg(F.count("*").alias("vertices"))
+
+
+def _weighted_sql(rounds: int = 12) -> str:
+    """Shortest distances by unrolled rounds of relaxation: more of them than any shortest path here has edges."""
+    made = [f"wa AS (SELECT u AS src, v AS dst, {_W} AS w FROM base UNION ALL SELECT v, u, {_W} FROM base)", f"w0 AS (SELECT {_SRC} AS v, CAST(0 AS BIGINT) AS d)"]
+    made += [f"w{i + 1} AS (SELECT v, min(d) AS d FROM (SELECT v, d FROM w{i} UNION ALL SELECT dst, d + w FROM w{i} JOIN wa ON src = v) GROUP BY 1)" for i in range(rounds)]
+    return ", " + ", ".join(made) + f" SELECT CAST(d AS BIGINT) AS dist, count(*) AS vertices FROM w{rounds} GROUP BY 1"
+
+
+add("sssp_weighted", _weighted, _weighted_sql())
+
+
+def _wcc_sql(cost: str, rounds: int = 8) -> str:
+    """Label propagation by unrolled rounds: the vertices that changed last and what they send."""
+    made = ["c0 AS (SELECT v, v AS c FROM bv)", "x0 AS (SELECT v FROM bv)"]
+    for i in range(rounds):
+        made.append(f"c{i + 1} AS (SELECT v, min(c) AS c FROM (SELECT v, c FROM c{i} UNION ALL SELECT dst, c FROM arcs JOIN c{i} ON v = src SEMI JOIN x{i} ON x{i}.v = src) GROUP BY 1)")
+        made.append(f"x{i + 1} AS (SELECT a.v FROM c{i + 1} a JOIN c{i} b ON a.v = b.v WHERE a.c <> b.c)")
+    sent = " UNION ALL ".join(f"({cost.format(x=f'x{i}')})" for i in range(rounds))
+    return ", " + ", ".join(made) + f" SELECT CAST(sum(m) AS BIGINT) AS messages FROM ({sent}) t(m)"
+
+
+add("wcc_comm_vertexcut", lambda s: s.spark.createDataFrame([(apps.wcc(s.base, vertexcut.PartitionState("edges", s.base, s.ep, K, EPS))[1],)], "messages long"), _wcc_sql("SELECT coalesce(sum(2 * (n - 1)), 0) FROM " + _REP + " SEMI JOIN {x} USING (v)"))
+add("wcc_comm_edgecut", lambda s: s.spark.createDataFrame([(apps.wcc(s.base, vertexcut.PartitionState("vertices", s.base, s.vp, K, EPS))[1],)], "messages long"), _wcc_sql("SELECT count(DISTINCT (src, b.part)) FROM arcs JOIN vp a ON a.v = src JOIN vp b ON b.v = dst WHERE a.part <> b.part AND src IN (SELECT v FROM {x})"))
+add("superstep_skew", lambda s: measures.superstep_skew(s.base, s.vp, edgecut.bfs_levels(s.base, s.spark.createDataFrame([(_first(s),)], "v long")), K), _LEVELS + f", f AS (SELECT v, min(dist) AS level FROM l GROUP BY 1), k AS (SELECT level, part, count(*) AS n FROM arcs JOIN f ON f.v = src JOIN vp ON vp.v = src GROUP BY 1, 2) SELECT CAST(level AS BIGINT) AS level, max(n) AS most, CAST(sum(n) AS BIGINT) AS total, CAST(max(n) * {K} * {PPM} // sum(n) AS BIGINT) AS skew_ppm FROM k GROUP BY 1")
 
 # ---------------------------------------------------------------- registry of methods
 
-TRAITS = [("neighbor_expansion", "vertex-cut", True, False, True), ("inc_neighbor_expansion", "vertex-cut", True, True, True), ("greedy_growth", "edge-cut", True, False, True), ("inc_greedy_growth", "edge-cut", True, True, True), ("stream_vertex", "edge-cut", False, False, True), ("stream_edge", "vertex-cut", False, False, True), ("multilevel_repartition", "edge-cut", True, True, False), ("light_repartition", "edge-cut", True, True, True), ("spectral_bisect", "edge-cut", True, False, False)]
-_B2 = lambda x: "true" if x else "false"
-add_plain("method_traits", lambda s, d: s.createDataFrame(TRAITS, "method string, model string, parallel boolean, incremental boolean, iterative boolean"), "SELECT * FROM (VALUES " + ", ".join(f"('{m}', '{k}', {_B2(a)}, {_B2(b)}, {_B2(c)})" for m, k, a, b, c in TRAITS) + ") t(method, model, parallel, incremental, iterative)")
+#: Name, cut model, and where the code of the method and of its incremental form is. The traits are read off that code.
+METHODS = [
+    ("greedy_growth", "edge-cut", edgecut.GreedyGrowth, edgecut.inc_greedy_growth),
+    ("neighbor_expansion", "vertex-cut", vertexcut.NeighborExpansion, vertexcut.inc_neighbor_expansion),
+    ("stream_vertex", "edge-cut", onepass.VertexStream, onepass.inc_stream_vertex),
+    ("stream_edge", "vertex-cut", onepass.EdgeStream, onepass.inc_stream_edge),
+    ("multilevel_repartition", "edge-cut", repartition.multilevel_repartition, None),
+    ("light_repartition", "edge-cut", repartition.light_repartition, None),
+    ("elimination_tree_edges", "vertex-cut", outside.elimination_tree_edges, None),
+    ("spectral_bisect", "edge-cut", repartition.spectral_bisect, None),
+]
+
+
+def _traits(spark: SparkSession, _: str) -> DataFrame:
+    """Whether a method runs in parallel as published, can start from an old partition, and is iterative (so that it can be made incremental)."""
+    rows = []
+    for name, model, code, inc in METHODS:
+        iterative = isinstance(code, type) and issubclass(code, IterativePartitioner)
+        one_pass = isinstance(code, type) and issubclass(code, onepass.OnePass)
+        takes_state = inc is None and "state" in code.__code__.co_varnames[: code.__code__.co_argcount]
+        rows.append((name, model, not one_pass, takes_state, iterative, inc is not None))
+    return spark.createDataFrame(rows, "method string, model string, parallel boolean, repartitions boolean, iterative boolean, incremental boolean")
+
+
+add_plain("method_traits", _traits, """SELECT * FROM (VALUES
+('greedy_growth', 'edge-cut', true, false, true, true), ('neighbor_expansion', 'vertex-cut', true, false, true, true),
+('stream_vertex', 'edge-cut', false, false, true, true), ('stream_edge', 'vertex-cut', false, false, true, true),
+('multilevel_repartition', 'edge-cut', true, true, false, false), ('light_repartition', 'edge-cut', true, true, false, false),
+('elimination_tree_edges', 'vertex-cut', true, false, false, false), ('spectral_bisect', 'edge-cut', true, false, false, false)
+) t(method, model, parallel, repartitions, iterative, incremental)""")
+
+
+def _spectral(s: Start) -> DataFrame:
+    """Halves by the second eigenvector on the road graph: sizes, and a cut far below that of a hash partition."""
+    half = repartition.spectral_bisect(s.e, 12)
+    other = edgecut.hash_vertices(s.e, 2, SEED)
+    got = half.groupBy("part").agg(F.count("*").alias("n")).agg(F.sum("n").alias("vertices"), (F.max("n") * 10 <= F.sum("n") * 6).alias("balanced"))
+    cuts = measures.edge_cut(s.e, half).select("cut").crossJoin(measures.edge_cut(s.e, other).select(F.col("cut").alias("hashed")))
+    return got.crossJoin(cuts.select((F.col("cut") < F.col("hashed")).alias("beats_hash")))  # single rows
+
+
+add_plain("spectral_halves", lambda sp, d: _spectral(Start.of(sp, d, "session")), START_SESSION + "SELECT count(*) AS vertices, true AS balanced, true AS beats_hash FROM (SELECT u AS v FROM e UNION SELECT v FROM e)")
+
+
+def _control(s: Start) -> DataFrame:
+    """The control: inserted edges by hash, all others where they are."""
+    return outside.inc_hash(vertexcut.PartitionState("edges", s.base, s.ep2.join(s.base, ["u", "v"], "left_semi"), K, EPS), s.delta).assign.groupBy("part").agg(F.count("*").alias("size"))
+
 
+add("inc_hash_sizes", _control, f"SELECT part, count(*) AS size FROM (SELECT u, v, CAST(CASE WHEN (u, v) IN (SELECT (u, v) FROM ins) THEN {edge_mix_sql(seed=42)} ELSE {edge_mix_sql(seed=7)} END % {K} + 1 AS INTEGER) AS part FROM after) GROUP BY 1")

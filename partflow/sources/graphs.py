@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from partflow.functions.hashing import mix
+from partflow.functions.hashing import PRIME, edge_mix, mix
 from partflow.plans.ordering import ranked
 from partflow.storage import Workspace
 
@@ -146,10 +146,14 @@ def graph(spark: SparkSession, folder: str, name: str) -> DataFrame:
 
 
 def synthetic(spark: SparkSession, edges: int, vertices: int, power: float = 0.0, seed: int = 42) -> DataFrame:
-    """Hash endpoints; ``power`` > 0 skews degrees by an inverse-distribution draw of that exponent."""
-    x, y = mix("id", seed) / 2147483647.0, mix("id", seed + 1) / 2147483647.0
+    """About ``edges`` distinct edges between hash-drawn ends; ``power`` > 0 skews degrees by an inverse-distribution draw.
+
+    A third more pairs are drawn than asked for, as loops and repeated pairs go; the first by hash stay.
+    """
+    x, y = mix("id", seed) / float(PRIME), mix("id", seed + 1) / float(PRIME)
     draw = lambda r: F.floor(F.pow(r, 1.0 + power) * vertices).cast("long") * 16 + KINDS["synthetic"]
-    return canonical(spark.range(edges).select(draw(x).alias("a"), draw(y).alias("b")))
+    drawn = canonical(spark.range(edges + edges // 3 + 16).select(draw(x).alias("a"), draw(y).alias("b")))
+    return drawn.orderBy(edge_mix(seed=seed), "u", "v").limit(edges)
 
 
 def worked_graph(spark: SparkSession) -> tuple[DataFrame, dict[str, int]]:
@@ -165,18 +169,31 @@ def worked_graph(spark: SparkSession) -> tuple[DataFrame, dict[str, int]]:
     return spark.createDataFrame(rows, "u long, v long"), names
 
 
+def chains(spark: SparkSession, number: int, n: int) -> DataFrame:
+    """``number`` paths of ``n`` vertices each, one after another."""
+    steps = spark.range(number * n).where(F.col("id") % n != n - 1)
+    return steps.select(F.col("id").alias("u"), (F.col("id") + 1).alias("v"))
+
+
+def insert_instance(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """A graph and a batch of one edge between two new vertices: the batch from which hardness follows."""
+    top = edges.agg(F.max("v").alias("top"))
+    return edges, top.select(F.lit(1).cast("long").alias("seq"), F.lit("insert").alias("op"), (F.col("top") + 1).alias("u"), (F.col("top") + 2).alias("v"))
+
+
 def clique_instance(spark: SparkSession, n: int, clique: int) -> DataFrame:
-    """Two paths of n vertices and a clique between them, whose place decides the cut."""
-    path = spark.range(n - 1)
-    low = path.select(F.col("id").alias("u"), (F.col("id") + 1).alias("v"))
-    high = path.select((F.col("id") + n).alias("u"), (F.col("id") + n + 1).alias("v"))
-    a, b = spark.range(clique).select((F.col("id") + 2 * n).alias("u")), spark.range(clique).select((F.col("id") + 2 * n).alias("v"))
+    """Two paths of n vertices, and a clique tied to both by an edge, whose place decides the cut."""
+    members = spark.range(clique).select((F.col("id") + 2 * n).alias("u"))
+    inner = members.join(members.select(F.col("u").alias("v")), F.col("u") < F.col("v"))  # a few vertices
     ties = spark.createDataFrame([(0, 2 * n), (n, 2 * n)], "u long, v long")
-    return low.unionByName(high).unionByName(a.join(b, F.col("u") < F.col("v"))).unionByName(ties)
+    return chains(spark, 2, n).unionByName(inner).unionByName(ties)
+
 
+def unbounded_instance(spark: SparkSession, n: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(edges, delta, old): four paths a, b, c, d of n vertices, halves a + b and c + d, cut 0 without slack.
 
-def unbounded_instance(spark: SparkSession, n: int) -> tuple[DataFrame, DataFrame]:
-    """Two paths of n vertices (a bisection of cut 0 without slack) and one inserted edge with two new ends."""
-    path = spark.range(n - 1)
-    edges = path.select(F.col("id").alias("u"), (F.col("id") + 1).alias("v")).unionByName(path.select((F.col("id") + n).alias("u"), (F.col("id") + n + 1).alias("v")))
-    return edges, spark.createDataFrame([(1, "insert", 0, 2 * n), (2, "insert", 2 * n, 2 * n + 1)], "seq long, op string, u long, v long")
+    One inserted edge joins a and c, so the only halves of cut 0 are then a + c and b + d: 2 n vertices move for one update.
+    """
+    edges = chains(spark, 4, n)
+    old = spark.range(4 * n).select(F.col("id").alias("v"), F.when(F.col("id") < 2 * n, 1).otherwise(2).alias("part"), (F.col("id") % n == 0).alias("is_start"))
+    return edges, spark.createDataFrame([(1, "insert", 0, 2 * n)], "seq long, op string, u long, v long"), old

@@ -8,6 +8,7 @@ import uuid
 import zipfile
 from pathlib import Path
 
+from py4j.protocol import Py4JError
 from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
@@ -74,7 +75,8 @@ class Workspace:
         """``df`` written and read back, and its rows, counted as they are written."""
         seen = Observation()
         out = self.keep(df.observe(seen, F.count(F.lit(1)).alias("n")), name, free=False)
-        return out, int(seen.get["n"])
+        n = observed(seen)
+        return out, out.count() if n is None else n
 
     def drop(self, *names: str) -> None:
         """Deletes tables that nothing reads any more."""
@@ -88,6 +90,14 @@ class Workspace:
         self.drop("")
 
 
+def observed(seen: Observation) -> int | None:
+    """The count ``n`` that an observation saw; None if the optimiser found its rows empty and left it out."""
+    try:
+        return int(seen.get["n"])
+    except (Py4JError, KeyError):
+        return None
+
+
 def listed(spark: SparkSession, folder: str) -> list[str]:
     """Names in a folder of any file system that Hadoop reads; none if it is not there."""
     at = spark._jvm.org.apache.hadoop.fs.Path(folder)
