@@ -34,12 +34,10 @@ def best_of(doc_id: str = "doc_id"):
     return F.struct(F.char_length(text_or_empty()).alias("points"), F.bitwise_not(doc_id).alias("back"))
 
 
-def hot_digests(docs: DataFrame) -> DataFrame:
-    """text_sha256 of the hot texts: fewer than HOT_SHARE rows."""
-    counts = docs.groupBy(F.sha2(normalised(), 256).alias("text_sha256")).agg(F.count("*").alias("n"))
-    ws = Workspace(docs.sparkSession, "exact")
-    many = ws.keep(counts.where("n > 1"), "counts", merge=True)
-    total = docs.agg(F.count("*").alias("total"))
+def hot_digests(ws: Workspace, digests: DataFrame) -> DataFrame:
+    """text_sha256 of the hot texts among rows (text_sha256): fewer than HOT_SHARE rows."""
+    many = ws.keep(digests.groupBy("text_sha256").agg(F.count("*").alias("n")).where("n > 1"), "counts", merge=True)
+    total = digests.agg(F.count("*").alias("total"))
     return many.crossJoin(F.broadcast(total)).where(F.col("n") * HOT_SHARE > F.col("total")).select("text_sha256")  # one row
 
 
@@ -49,24 +47,25 @@ def _sorted(rows: DataFrame, body, more: list) -> DataFrame:
     return placed.withColumn("body", body).groupBy("head", "text_sha256", "body").agg(*more)
 
 
-def collapsed(docs: DataFrame, carry: bool) -> DataFrame:
-    """One row for each distinct normalised text: text_sha256, best, group_size and, with ``carry``, the whole row that is best."""
-    hot = Workspace(docs.sparkSession, "exact").keep(hot_digests(docs), "hot", merge=True)
-    load, body, take = [normalised().alias("body")], F.col("body"), []
+def collapsed(ws: Workspace, docs: DataFrame, digests: DataFrame, carry: bool) -> DataFrame:
+    """One row for each distinct normalised text: text_sha256, best, group_size and, with ``carry``, the whole row that is best.
+
+    ``digests``: text_sha256 of every row of ``docs``.
+    """
+    hot = ws.keep(hot_digests(ws, digests), "hot", merge=True)
+    load, body, take = [], F.col("body"), []
     if carry:
         load, body, take = [F.struct("*").alias("row")], normalised("row.text"), [F.max_by("row", "best").alias("row")]
-    rows = docs.select(*load, best_of().alias("best"), F.sha2(normalised(), 256).alias("text_sha256"), F.substring(normalised(), 1, HEAD).alias("head"))
+    # The text is normalised once, and what is made of it after that.
+    rows = docs.select(*load, best_of().alias("best"), normalised().alias("body")).withColumns({"text_sha256": F.sha2("body", 256), "head": F.substring("body", 1, HEAD)})
     cold = rows.join(F.broadcast(hot), "text_sha256", "left_anti")
-    lone = _sorted(cold, body, [*take, F.max("best").alias("best"), F.count("*").alias("group_size")])
-    warm = rows.join(F.broadcast(hot), "text_sha256", "left_semi").withColumn("body", body).withColumn("split", F.spark_partition_id())
-    early = warm.groupBy("head", "text_sha256", "body", "split").agg(*take, F.max("best").alias("best"), F.count("*").alias("n"))
-    many = _sorted(early, F.col("body"), [*take, F.max("best").alias("best"), F.sum("n").alias("group_size")])
-    return lone.unionByName(many).select("text_sha256", *(["row"] if carry else []), "best", "group_size")
-
-
-def content_classes(docs: DataFrame) -> DataFrame:
-    """One row for each distinct normalised text: text_sha256, keep_id, group_size."""
-    return collapsed(docs, False).select("text_sha256", F.bitwise_not("best.back").alias("keep_id"), "group_size")
+    cold = cold.drop("body") if carry else cold
+    out = _sorted(cold, body, [*take, F.max("best").alias("best"), F.count("*").alias("group_size")])
+    if not hot.isEmpty():
+        warm = rows.join(F.broadcast(hot), "text_sha256", "left_semi").withColumn("split", F.spark_partition_id())
+        early = warm.groupBy("head", "text_sha256", "body", "split").agg(*take, F.max("best").alias("best"), F.count("*").alias("n"))
+        out = out.unionByName(_sorted(early, F.col("body"), [*take, F.max("best").alias("best"), F.sum("n").alias("group_size")]))
+    return out.select("text_sha256", *(["row"] if carry else []), "best", "group_size")
 
 
 def decide(docs: DataFrame) -> DataFrame:
@@ -75,7 +74,8 @@ def decide(docs: DataFrame) -> DataFrame:
     # Rows without a doc_id may be many of one text: they are numbered within splits, and the first split has the kept one.
     split = F.when(F.col("doc_id").isNull(), F.spark_partition_id()).otherwise(0).alias("split")
     rows = ws.keep(docs.select("doc_id", F.sha2(normalised(), 256).alias("text_sha256"), split), "rows")
-    classes = content_classes(docs).join(rows.where("doc_id IS NULL").groupBy("text_sha256").agg(F.min("split").alias("first")), "text_sha256", "left")
+    classes = collapsed(ws, docs, rows.select("text_sha256"), False).select("text_sha256", F.bitwise_not("best.back").alias("keep_id"), "group_size")
+    classes = classes.join(rows.where("doc_id IS NULL").groupBy("text_sha256").agg(F.min("split").alias("first")), "text_sha256", "left")
     turn = F.row_number().over(Window.partitionBy("doc_id", "text_sha256", "split").orderBy("doc_id"))
     one = (F.col("turn") == 1) & (F.col("doc_id").isNotNull() | (F.col("split") == F.col("first")))
     kept = F.col("doc_id").eqNullSafe(F.col("keep_id")) & one
@@ -84,7 +84,8 @@ def decide(docs: DataFrame) -> DataFrame:
 
 def deduplicated(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns. Repeated rows of one doc_id and text stay once."""
-    return collapsed(docs, True).select("row.*")
+    ws = Workspace(docs.sparkSession, "exact")
+    return collapsed(ws, docs, docs.select(F.sha2(normalised(), 256).alias("text_sha256")), True).select("row.*")
 
 
 def op8_content_sort(spark: SparkSession, sf_dir: str) -> DataFrame:
