@@ -69,7 +69,8 @@ def plan(docs: DataFrame, seed: int = SEED, mark: Column | None = None, **target
     ``mark``, if given, is a column of ``docs`` to carry along, which tells rows of one doc_id apart.
     """
     ws = Workspace(docs.sparkSession, "mixture")
-    order = F.xxhash64(F.lit(seed), "doc_id")
+    # The text has a say, so that the rows of a null or repeated doc_id do not queue in one place.
+    order = F.xxhash64(F.lit(seed), "doc_id", F.xxhash64("text"))
     marks = [] if mark is None else ["mark"]
     rows = ws.keep(docs.select("doc_id", "source", *([] if mark is None else [mark.alias("mark")]), word_count(text_or_empty()).alias("size"), order.alias("order")).withColumn("tie", F.monotonically_increasing_id()), "sizes")
     goals = source_targets(ws, rows, **targets)

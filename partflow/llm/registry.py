@@ -2,7 +2,7 @@
 
 from partflow.llm.exact_dedup import OP8_SQL, op8_content_sort
 from partflow.llm.kneser_ney import op2_kneser_ney
-from partflow.llm.language_id import op7_evidence_fusion
+from partflow.llm.language_id import op7_evidence_fusion, page_languages
 from partflow.llm.mixture import op10_curriculum
 from partflow.llm.packing import op5_binary_packing
 from partflow.llm.secret_scan import op9_secret_ledger
@@ -22,5 +22,6 @@ QUERIES = {
     "op8_content_sort": op8_content_sort,
     "op9_secret_ledger": op9_secret_ledger,
     "op10_curriculum": op10_curriculum,
+    "page_languages": page_languages,
 }
 ORACLE_SQL = {"op6_block_topk": OP6_SQL, "op8_content_sort": OP8_SQL}

@@ -14,7 +14,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from partflow.llm.common import Workspace, table, text_or_empty
+from partflow.llm.common import Workspace, maybe_in, table, text_or_empty
+from partflow.storage import listed
 
 # The patterns and least lengths of the contract, rule version 1. `[0-9a-f]+` and `AKIA[A-Z0-9]+` of at
 # least n characters are written with the bound inside: a run either has it from its leftmost start or from none.
@@ -69,24 +70,42 @@ def scan(unseen: DataFrame) -> DataFrame:
 
 
 class BlobLedger:
-    """Findings by (blob, rule version), as Parquet in a shared folder: one folder for each update."""
+    """Findings by (blob, rule version), as Parquet in a shared folder: ``rules=r/update=i``, one folder for each update.
+
+    What the ledger holds is what lies in the folder, so a ledger opened again, in this session or another, goes on where
+    the last one stopped. An update that failed half way has no success mark; it counts for nothing and is written anew.
+    """
 
     def __init__(self, spark: SparkSession, path: str, rules: int = RULES_VERSION) -> None:
-        self.spark, self.path, self.rules, self.updates = spark, path, rules, 0
+        self.spark, self.path, self.rules = spark, path, rules
+
+    @property
+    def folder(self) -> str:
+        return f"{self.path}/rules={self.rules}"
+
+    def updates(self) -> list[int]:
+        """Numbers of the updates that are complete."""
+        found = [name for name in listed(self.spark, self.folder) if name.startswith("update=")]
+        return sorted(int(name[7:]) for name in found if "_SUCCESS" in listed(self.spark, f"{self.folder}/{name}"))
 
     def known(self) -> DataFrame:
-        if not self.updates:
+        done = self.updates()
+        if not done:
             return self.spark.createDataFrame([], LEDGER_SCHEMA)
-        return self.spark.read.schema(LEDGER_SCHEMA).parquet(*[f"{self.path}/update={i}" for i in range(self.updates)]).where(F.col("rules") == self.rules)
-
-    def update(self, docs: DataFrame) -> None:
-        """Scans the blobs of ``docs`` that the ledger lacks under this rule version."""
-        new = blobs(docs).groupBy("blob").agg(F.first("content").alias("content"))
-        if self.updates:
-            new = new.join(self.known().select("blob"), "blob", "left_anti")
-        rows = scan(new)
-        rows.withColumn("rules", F.lit(self.rules)).select(*[x.split()[0] for x in LEDGER_SCHEMA.split(", ")]).repartition(self.spark.sparkContext.defaultParallelism).write.parquet(f"{self.path}/update={self.updates}")
-        self.updates += 1
+        return self.spark.read.schema(LEDGER_SCHEMA).parquet(*[f"{self.folder}/update={i}" for i in done])
+
+    def update(self, docs: DataFrame) -> int:
+        """Scans the blobs of ``docs`` that the ledger lacks under this rule version; the number of the update."""
+        done, content = self.updates(), blobs(docs)
+        if done:
+            # Only addresses are compared; contents move for unseen blobs alone.
+            unseen = Workspace(self.spark, "ledger").keep(content.select("blob").distinct().join(self.known().select("blob"), "blob", "left_anti"), "unseen", merge=True)
+            content = maybe_in(content, unseen, "blob").join(unseen, "blob", "left_semi")
+        new = content.groupBy("blob").agg(F.first("content").alias("content"))
+        number = max(done, default=-1) + 1
+        rows = scan(new).withColumn("rules", F.lit(self.rules)).select(*[x.split()[0] for x in LEDGER_SCHEMA.split(", ")])
+        rows.repartition(self.spark.sparkContext.defaultParallelism).write.mode("overwrite").parquet(f"{self.folder}/update={number}")
+        return number
 
     def paths(self, docs: DataFrame) -> DataFrame:
         """A row of findings for every row of ``docs``, all of whose blobs are in the ledger."""
@@ -94,7 +113,10 @@ class BlobLedger:
 
 
 def op9_secret_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The table is committed twice, the second time to the ledger opened again: that update finds every blob known and scans none."""
     docs = table(spark, sf_dir, "documents")
-    ledger = BlobLedger(spark, Workspace(spark, "op9").path("ledger"))
-    ledger.update(docs)
+    path = Workspace(spark, "op9").path("ledger")
+    for _ in range(2):
+        ledger = BlobLedger(spark, path)
+        ledger.update(docs)
     return ledger.paths(docs).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans")

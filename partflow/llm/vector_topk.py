@@ -7,11 +7,12 @@ of falling bound: the first ones set a query's k-th score, then every block whos
 scored too; the others cannot hold a better row, nor an equal one.
 
 Queries grow with the rows, so they come in tiles, and tiles meet groups of block summaries by equality of a group
-number: neither side is ever gathered whole.
+number: neither side is ever gathered whole. Bounds are compared where they are made: a group gives a query its best
+FIRST_BLOCKS blocks, and later the blocks that reach the query's k-th score, never a row for every query and block.
 
 Defined results. Vectors that are null or hold a null or a non-finite component take no part, as query or candidate.
 A query's own row is every row with its vec_id; rows with a null vec_id take no part. Shorter vectors count as padded
-with zeros. Repeated rows of another vec_id are candidates each; repeated queries give one list. Ties go to the smaller
+with zeros. Repeated rows of another vec_id are candidates each; repeated queries give one list, by their least vector. Ties go to the smaller
 vec_id. An empty table gives no rows.
 """
 
@@ -101,24 +102,24 @@ def top_k(rows: DataFrame, is_query: Column, k: int = 10, block_rows: int = BLOC
     ws = Workspace(rows.sparkSession, "topk")
     vectors = whole(rows)
     blocks = ws.keep(cut(vectors, block_rows), "blocks")
-    tiles = ws.keep(cut(vectors.where(is_query).dropDuplicates(["vec_id"]), TILE_QUERIES).select(F.col("block").alias("tile"), F.col("ids").alias("q_ids"), F.col("dims").alias("q_dims"), F.col("matrix").alias("q_matrix")), "tiles")
+    tiles = ws.keep(cut(vectors.where(is_query).groupBy("vec_id").agg(F.min("vec").alias("vec")), TILE_QUERIES).select(F.col("block").alias("tile"), F.col("ids").alias("q_ids"), F.col("dims").alias("q_dims"), F.col("matrix").alias("q_matrix")), "tiles")
 
     # Bounds: every tile meets every group of summaries.
     n = max(1, -(-blocks.count() // GROUP_BLOCKS))
     groups = blocks.select(F.pmod(F.xxhash64("block"), F.lit(n)).alias("group"), "block", "high", "low").groupBy("group").agg(F.collect_list(F.struct("block", "high", "low")).alias("blocks"))
     met = tiles.withColumn("group", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long")))).join(groups, "group").select("tile", "q_ids", "q_dims", "q_matrix", "blocks")
-    pairs = ws.keep(met.mapInPandas(_bound, "tile long, block long, slots binary, bounds binary"), "bounds")
 
-    # The first blocks of each query, by falling bound.
+    # The first blocks of each query, by falling bound: the best of the best of every group.
     order = Window.partitionBy("tile", "slot").orderBy(F.desc("bound"), "block")
-    flat = pairs.mapInPandas(_unpacked, "tile long, block long, slot int, bound long")
-    first = ws.keep(flat.withColumn("turn", F.row_number().over(order)).where(F.col("turn") <= FIRST_BLOCKS).select("tile", "block", "slot"), "first")
-    scored = ws.keep(_scored(first, tiles, blocks, k), "scored")
+    flat = met.mapInPandas(_first, "tile long, block long, slot int, bound long")
+    first = ws.keep(flat.withColumn("turn", F.row_number().over(order)).where(F.col("turn") <= FIRST_BLOCKS).select("tile", "block", "slot"), "first", merge=True)
+    scored = ws.keep(_scored(first, tiles, blocks, k), "scored", merge=True)
 
     # Every other block whose bound reaches the k-th score so far; all blocks while there are fewer than k rows.
-    kth = best(scored, k).groupBy("tile", "slot").agg(F.min("score").alias("kth"), F.count("*").alias("n"))
-    rest = flat.join(first, ["tile", "block", "slot"], "left_anti").join(kth, ["tile", "slot"], "left").where(F.col("kth").isNull() | (F.col("n") < k) | (F.col("bound") >= F.col("kth")))
-    more = _scored(rest.select("tile", "block", "slot", F.when(F.col("n") >= k, F.col("kth")).alias("kth")), tiles, blocks, k)
+    kth = best(scored, k).groupBy("tile", "slot").agg(F.min("score").alias("kth"), F.count("*").alias("n")).where(F.col("n") >= k)
+    limits = kth.groupBy("tile").agg(F.collect_list(F.struct("slot", "kth")).alias("limits"))  # a tile's queries
+    rest = met.join(limits, "tile", "left").mapInPandas(_rest, "tile long, block long, slot int, kth long")
+    more = _scored(rest.join(first, ["tile", "block", "slot"], "left_anti"), tiles, blocks, k)
     ranked = best(scored.unionByName(more), k)
     return ranked.select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
@@ -128,33 +129,47 @@ def best(scores: DataFrame, k: int) -> DataFrame:
     return scores.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
 
 
-def _bound(frames: Iterator) -> Iterator:
+def _bounds(dims: int, data: bytes, blocks):
+    """Numbers of the blocks, rising, and the bound of each query (row) in each of them (column)."""
+    import numpy as np
+
+    blocks = sorted(blocks, key=lambda b: b["block"])
+    q = np.frombuffer(data, "<i8").reshape(-1, dims)
+    high, low = _matrix([b["high"] for b in blocks]), _matrix([b["low"] for b in blocks])
+    return np.array([b["block"] for b in blocks]), _products(q.clip(0), high) + _products(q.clip(max=0), low)
+
+
+def _first(frames: Iterator) -> Iterator:
     import numpy as np
     import pandas as pd
 
     for frame in frames:
         for tile, dims, data, blocks in zip(frame["tile"], frame["q_dims"], frame["q_matrix"], frame["blocks"], strict=True):
-            q = np.frombuffer(data, "<i8").reshape(-1, dims)
-            high, low = _matrix([b["high"] for b in blocks]), _matrix([b["low"] for b in blocks])
-            top = _products(q.clip(0), high) + _products(q.clip(max=0), low)
-            slots = np.arange(len(q), dtype="<i4").tobytes()
-            yield pd.DataFrame({"tile": tile, "block": [b["block"] for b in blocks], "slots": slots, "bounds": [np.ascontiguousarray(top[:, j]).astype("<i8").tobytes() for j in range(len(blocks))]})
+            names, top = _bounds(dims, data, blocks)
+            at = np.argsort(-top, axis=1, kind="stable")[:, :FIRST_BLOCKS]
+            slots = np.repeat(np.arange(len(top), dtype="<i4"), at.shape[1])
+            yield pd.DataFrame({"tile": tile, "block": names[at.ravel()], "slot": slots, "bound": np.take_along_axis(top, at, axis=1).ravel()})
 
 
-def _unpacked(frames: Iterator) -> Iterator:
+def _rest(frames: Iterator) -> Iterator:
     import numpy as np
     import pandas as pd
 
     for frame in frames:
-        for tile, block, slots, data in zip(frame["tile"], frame["block"], frame["slots"], frame["bounds"], strict=True):
-            yield pd.DataFrame({"tile": tile, "block": block, "slot": np.frombuffer(slots, "<i4"), "bound": np.frombuffer(data, "<i8")})
+        for tile, dims, data, blocks, limits in zip(frame["tile"], frame["q_dims"], frame["q_matrix"], frame["blocks"], frame["limits"], strict=True):
+            names, top = _bounds(dims, data, blocks)
+            kth = np.full(len(top), np.iinfo(np.int64).min)
+            for limit in [] if limits is None else limits:
+                kth[limit["slot"]] = limit["kth"]
+            slot, block = np.nonzero(top >= kth[:, None])
+            yield pd.DataFrame({"tile": tile, "block": names[block], "slot": slot.astype("<i4"), "kth": kth[slot]})
 
 
 def _scored(pairs: DataFrame, tiles: DataFrame, blocks: DataFrame, k: int) -> DataFrame:
-    """The k best rows of each block for the queries (tile, slot) that are to look into it."""
+    """The k best rows of each block for the queries (tile, slot) that are to look into it; of at least their ``kth``, if it is there."""
     if "kth" not in pairs.columns:
-        pairs = pairs.withColumn("kth", F.lit(None).cast("long"))
-    work = pairs.groupBy("tile", "block").agg(F.collect_list(F.struct("slot", F.coalesce("kth", F.lit(-(2**63))).alias("kth"))).alias("slots"))
+        pairs = pairs.withColumn("kth", F.expr("cast(-9223372036854775808 as bigint)"))
+    work = pairs.groupBy("tile", "block").agg(F.collect_list(F.struct("slot", "kth")).alias("slots"))
     met = work.join(tiles, "tile").join(blocks.select("block", "ids", "dims", "matrix"), "block")
 
     def score(frames: Iterator) -> Iterator:

@@ -293,11 +293,15 @@ def read_back(archives: DataFrame, folder: str) -> DataFrame:
     return archives.mapInPandas(read, RESULT_SCHEMA)
 
 
+def spread(archives: DataFrame) -> DataFrame:
+    """The rows (archive, ...) dealt one to a partition: their bytes are names, so sizes would put all into one task."""
+    return archives.repartitionByRange(max(1, archives.select("archive").count()), "archive")
+
+
 def op1_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     ws = Workspace(spark, "op1")
-    arcs = ws.keep(write_arcs(table(spark, sf_dir, "pages"), ws.path("arc")), "arcs")
-    spread = arcs.repartition("archive")
-    index = ws.keep(arc_index(spread, ws.path("arc")), "index")
-    todo = arcs.join(decisions(index), "archive", "left").repartition("archive")
-    warcs = ws.keep(convert(todo, ws.path("arc"), ws.path("warc")), "warcs")
-    return read_back(warcs.repartition("archive"), ws.path("warc"))
+    arcs = ws.keep(write_arcs(table(spark, sf_dir, "pages"), ws.path("arc")), "arcs", compact=True)
+    index = ws.keep(arc_index(spread(arcs), ws.path("arc")), "index", merge=True)
+    todo = ws.keep(arcs.join(decisions(index), "archive", "left"), "todo", merge=True)
+    warcs = ws.keep(convert(spread(todo), ws.path("arc"), ws.path("warc")), "warcs", merge=True)
+    return read_back(spread(warcs), ws.path("warc"))
