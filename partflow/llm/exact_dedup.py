@@ -4,8 +4,8 @@ Rows are range-partitioned by sampled splitters over their normalised text (its
 externally by all of it; equal neighbours, compared in full, collapse to one row. A text crosses the network once.
 
 Skew. A digest that stands for more than one in HOT_SHARE rows is hot; there are fewer than HOT_SHARE of those, which
-bounds their broadcast. Copies of a hot text collapse inside each input split before they move, so a text that holds a
-large share of all rows reaches the sort as one row for each split.
+bounds their broadcast. The input split is a last part of the sort key of hot texts alone, so splitters can cut between
+the copies of a text that holds a large share of all rows; what is left of them, a row for each split, is sorted again.
 
 Defined results. A null text is the empty text, and all empty texts (after normalisation) form one group. A null
 doc_id loses ties. Rows that repeat both text and doc_id share ``keep_id``; one of them is kept. Other columns are
@@ -26,7 +26,11 @@ HOT_SHARE = 10_000
 
 
 def normalised(text: str = "text"):
-    return F.translate(text_or_empty(text), BLANKS, "")
+    """The text without blanks: one plain replacement each, which is faster than a translation by character."""
+    out = text_or_empty(text)
+    for blank in BLANKS:
+        out = F.replace(out, F.lit(blank), F.lit(""))
+    return out
 
 
 def best_of(doc_id: str = "doc_id"):
@@ -41,31 +45,25 @@ def hot_digests(ws: Workspace, digests: DataFrame) -> DataFrame:
     return many.crossJoin(F.broadcast(total)).where(F.col("n") * HOT_SHARE > F.col("total")).select("text_sha256")  # one row
 
 
-def _sorted(rows: DataFrame, body, more: list) -> DataFrame:
-    """Rows (text_sha256, head, ...) in content order, equal neighbours collapsed by ``more``. ``body``: their normalised text."""
-    placed = rows.repartitionByRange("head", "text_sha256")
-    return placed.withColumn("body", body).groupBy("head", "text_sha256", "body").agg(*more)
-
-
 def collapsed(ws: Workspace, docs: DataFrame, digests: DataFrame, carry: bool) -> DataFrame:
     """One row for each distinct normalised text: text_sha256, best, group_size and, with ``carry``, the whole row that is best.
 
     ``digests``: text_sha256 of every row of ``docs``.
     """
-    hot = ws.keep(hot_digests(ws, digests), "hot", merge=True)
+    hot = ws.keep(hot_digests(ws, digests), "hot", merge=True).withColumn("hot", F.lit(True))
     load, body, take = [], F.col("body"), []
     if carry:
         load, body, take = [F.struct("*").alias("row")], normalised("row.text"), [F.max_by("row", "best").alias("row")]
     # The text is normalised once, and what is made of it after that.
     rows = docs.select(*load, best_of().alias("best"), normalised().alias("body")).withColumns({"text_sha256": F.sha2("body", 256), "head": F.substring("body", 1, HEAD)})
-    cold = rows.join(F.broadcast(hot), "text_sha256", "left_anti")
-    cold = cold.drop("body") if carry else cold
-    out = _sorted(cold, body, [*take, F.max("best").alias("best"), F.count("*").alias("group_size")])
-    if not hot.isEmpty():
-        warm = rows.join(F.broadcast(hot), "text_sha256", "left_semi").withColumn("split", F.spark_partition_id())
-        early = warm.groupBy("head", "text_sha256", "body", "split").agg(*take, F.max("best").alias("best"), F.count("*").alias("n"))
-        out = out.unionByName(_sorted(early, F.col("body"), [*take, F.max("best").alias("best"), F.sum("n").alias("group_size")]))
-    return out.select("text_sha256", *(["row"] if carry else []), "best", "group_size")
+    rows = rows.join(F.broadcast(hot), "text_sha256", "left").withColumn("split", F.when(F.col("hot"), F.spark_partition_id()).otherwise(-1)).drop("hot")
+    placed = (rows.drop("body") if carry else rows).repartitionByRange("head", "text_sha256", "split")
+    key = ["head", "text_sha256", "split", "body"]
+    first = placed.withColumn("body", body).groupBy(*key).agg(*take, F.max("best").alias("best"), F.count("*").alias("n"))
+    first = ws.keep(first.withColumn("body", F.when(F.col("split") >= 0, F.col("body"))), "first")
+    again = first.where("split >= 0").repartitionByRange("head", "text_sha256").groupBy("head", "text_sha256", "body").agg(*take, F.max("best").alias("best"), F.sum("n").alias("n"))
+    out = ["text_sha256", *(["row"] if carry else []), "best", F.col("n").alias("group_size")]
+    return first.where("split < 0").select(*out).unionByName(again.select(*out))
 
 
 def decide(docs: DataFrame) -> DataFrame:

@@ -7,7 +7,7 @@ counts of counts), context totals and interpolated probabilities are joins of co
 Scoring reads the model as shards: an n-gram of three bytes or more lies in the shard of the last two bytes of its
 context, so one shard holds everything that scores a position; the shorter ones, at most 65,792 a language, lie in all.
 The number of shards follows the model's size, so each has about SHARD_ROWS rows; every block of documents meets each
-shard in turn. Neither documents nor their n-grams are shuffled.
+shard in turn, so shards are read once for each BLOCK characters. Neither documents nor their n-grams are shuffled.
 
 A document's score is its mean negative log probability, drawn towards its language's mean by PULL bytes (a short text
 says little). A language's threshold is a quantile of the scores of trusted rows that were held out of training (a
@@ -33,6 +33,8 @@ QUANTILE = 0.995
 PULL = 100.0
 SHARD_ROWS = 4_000_000
 CHUNK = 1 << 23
+#: Characters of documents that meet the shards of a model together.
+BLOCK = 1 << 25
 
 
 def prepared(text: str | None) -> bytes:
@@ -133,9 +135,10 @@ class Shard:
         from pyarrow import fs
 
         files, at = fs.FileSystem.from_uri(folder)
-        frame = pq.read_table(f"{at}/shard={shard}", filesystem=files, columns=["k", "kind", "lang", "g", "value"], partitioning=None).to_pandas()
+        # Names as codes: a row takes some 20 bytes here.
+        frame = pq.read_table(f"{at}/shard={shard}", filesystem=files, columns=["k", "kind", "lang", "g", "value"], partitioning=None, read_dictionary=["kind", "lang"]).to_pandas()
         self.tables = {}
-        for key, own in frame.sort_values("g").groupby(["lang", "k", "kind"]):
+        for key, own in frame.sort_values("g").groupby(["lang", "k", "kind"], observed=True):
             self.tables[key] = own["g"].to_numpy(), own["value"].to_numpy()
 
     def find(self, key: tuple, g):
@@ -169,26 +172,37 @@ class Shard:
 def scores(docs: DataFrame, folder: str, shards: int, order: int = ORDER) -> DataFrame:
     """doc_id, lang, n, cost of every row (doc_id, lang, text): bytes scored and their negative log probability."""
 
+    def blocks(frames: Iterator) -> Iterator:
+        """Frames, put together to BLOCK bytes where each of them has to meet several shards."""
+        import pandas as pd
+
+        some, size = [], 0
+        for frame in frames:
+            some.append(frame)
+            size += int(frame["text"].str.len().sum())
+            if shards == 1 or size >= BLOCK:
+                yield pd.concat(some, ignore_index=True)
+                some, size = [], 0
+        if some:
+            yield pd.concat(some, ignore_index=True)
+
     def run(frames: Iterator) -> Iterator:
         import numpy as np
         import pandas as pd
 
         one = Shard(folder, 0) if shards == 1 else None
-        for frame in frames:
-            n, cost = np.zeros(len(frame), np.int64), np.zeros(len(frame))
-            for lang, rows in frame.groupby("lang"):
-                at = frame.index.get_indexer(rows.index)
-                data = [prepared(t) for t in rows["text"]]
-                ends = np.cumsum([len(d) for d in data])
-                n[at] = np.diff(ends, prepend=0)
-                for s in range(shards):
-                    shard = one or Shard(folder, s)
-                    for i, d in zip(at, data, strict=True):
-                        for start in range(0, len(d), CHUNK):
-                            g = codes(d[max(0, start - order + 1) : start + CHUNK], order)[min(start, order - 1) :]
-                            if shards > 1:
-                                g = g[((g >> 8) & 0xFFFF) % shards == s]
-                            cost[i] -= shard.score(lang, g, order).sum()
+        for frame in blocks(frames):
+            data, langs = [prepared(t) for t in frame["text"]], frame["lang"].tolist()
+            cost = np.zeros(len(data))
+            for s in range(shards):
+                shard = one or Shard(folder, s)
+                for i, (lang, d) in enumerate(zip(langs, data, strict=True)):
+                    for start in range(0, len(d) if lang is not None else 0, CHUNK):
+                        g = codes(d[max(0, start - order + 1) : start + CHUNK], order)[min(start, order - 1) :]
+                        if shards > 1:
+                            g = g[((g >> 8) & 0xFFFF) % shards == s]
+                        cost[i] -= shard.score(lang, g, order).sum()
+            n = [0 if lang is None else len(d) for lang, d in zip(langs, data, strict=True)]
             yield pd.DataFrame({"doc_id": frame["doc_id"], "lang": frame["lang"], "n": n, "cost": cost})
 
     return docs.select(F.col("doc_id").cast("string").alias("doc_id"), "lang", "text").mapInPandas(run, "doc_id string, lang string, n long, cost double").withColumn("doc_id", F.col("doc_id").cast("long"))

@@ -338,3 +338,224 @@ def test_shards_score_alike(spark, monkeypatch):
     a = {r["doc_id"]: r["cost"] for r in kneser_ney.scores(docs, ws.path("one"), one).collect()}
     b = {r["doc_id"]: r["cost"] for r in kneser_ney.scores(docs, ws.path("many"), many).collect()}
     assert all(abs(a[i] - b[i]) < 1e-9 for i in a)
+
+
+@pytest.mark.parametrize("share", [3, 10_000])
+def test_exact_dedup_with_hot_texts(spark, monkeypatch, share):
+    """A text that half of all rows hold, some of them without a doc_id: with and without hot digests."""
+    monkeypatch.setattr(exact_dedup, "HOT_SHARE", share)
+    rows = [(i, "the same" + " " * (i % 3)) for i in range(40)] + [(None, "the same  "), (None, "the same"), (7, "the same  ")] + [(100 + i, f"text {i}") for i in range(30)]
+    frame = spark.createDataFrame([(i, t, "en", "a", len(t), 1, "x", "y") for i, t in rows], SCHEMA).repartition(6)
+    got = exact_dedup.decide(frame).collect()
+    same = [r for r in got if r["group_size"] > 1]
+    assert len(got) == len(rows) and len(same) == 43 and {r["keep_id"] for r in same} == {2} and sum(r["kept"] for r in got) == 31
+    kept = {(r["doc_id"], r["text"]) for r in exact_dedup.deduplicated(frame).collect()}
+    assert kept == {(2, "the same  ")} | {(100 + i, f"text {i}") for i in range(30)}
+    nulls = spark.createDataFrame([(None, "x y", "en", "a", 3, 1, "x", "y")] * 9, SCHEMA).repartition(4)
+    assert sum(r["kept"] for r in exact_dedup.decide(nulls).collect()) == 1 and exact_dedup.deduplicated(nulls).count() == 1
+
+
+def test_secret_ledger_opened_again(spark, docs, tmp_path):
+    """A ledger of another session scans only what is new to it; another rule version scans all; a broken update counts for nothing."""
+    path = f"file://{tmp_path}/again"
+    secret_scan.BlobLedger(spark, path).update(docs.where("doc_id % 2 = 0"))
+    first = secret_scan.BlobLedger(spark, path).known().count()
+    ledger = secret_scan.BlobLedger(spark, path)
+    assert ledger.update(docs) == 1
+    second = spark.read.parquet(f"{path}/rules=1/update=1").count()
+    every = secret_scan.blobs(docs).select("blob").distinct().count()
+    assert 0 < second == every - first
+    assert ledger.update(docs) == 2 and spark.read.parquet(f"{path}/rules=1/update=2").count() == 0
+    (tmp_path / "again/rules=1/update=1/_SUCCESS").unlink()
+    assert ledger.updates() == [0, 2] and ledger.known().count() == first
+    other = secret_scan.BlobLedger(spark, path, rules=2)
+    other.update(docs)
+    assert other.known().count() == every and set(other.known().select("rules").distinct().toPandas()["rules"]) == {2}
+
+
+def test_blocks_and_groups_of_topk(spark, monkeypatch):
+    """Many groups of block summaries and tiles of queries give the same lists, ties and repeated queries among them."""
+    monkeypatch.setattr(vector_topk, "GROUP_BLOCKS", 2)
+    monkeypatch.setattr(vector_topk, "TILE_QUERIES", 3)
+    rnd = random.Random(9)
+    rows = [(i, [float(rnd.randint(-2, 2)) for _ in range(4)]) for i in range(300)] + [(100, [9.0, 0.0, 0.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = sorted(tuple(r) for r in vector_topk.top_k(df, F.col("vec_id") % 20 == 0, k=5, block_rows=16).collect())
+    query = {}
+    for i, v in rows:
+        if i % 20 == 0:
+            query[i] = min(query.get(i, v), v)
+    want = []
+    for q, v in query.items():
+        best = sorted((-sum(int(1024 * a) * int(1024 * b) for a, b in zip(v, w, strict=True)), i) for i, w in rows if i != q)[:5]
+        want += [(q, r, i, -s) for r, (s, i) in enumerate(best, 1)]
+    assert got == sorted(want)
+
+
+def test_small_archives(spark, monkeypatch, tmp_path):
+    """Many archives: every record comes back once, revisits refer across archives."""
+    monkeypatch.setattr(warc_convert, "ARCHIVE_BYTES", 300)
+    pages = [(i, f"http://h/{i}", "same" if i % 3 else f"own {i}") for i in range(30)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string").repartition(2)
+    folder = f"file://{tmp_path}"
+    arcs = warc_convert.write_arcs(df, f"{folder}/arc").cache()
+    assert arcs.count() > 5
+    index = warc_convert.arc_index(warc_convert.spread(arcs), f"{folder}/arc").cache()
+    warcs = warc_convert.convert(warc_convert.spread(arcs.join(warc_convert.decisions(index), "archive", "left")), f"{folder}/arc", f"{folder}/warc").cache()
+    got = warc_convert.read_back(warc_convert.spread(warcs), f"{folder}/warc").collect()
+    assert {(r["page_id"], r["record_type"], r["refers_to"]) for r in got} == {(i, "revisit" if i % 3 and i != 29 else "response", 29 if i % 3 and i != 29 else None) for i in range(30)}
+
+
+def test_hot_keys_of_simhash(spark, monkeypatch):
+    """Keys held by more fingerprints than a block are cut into units; no link is lost."""
+    from partflow.operators.components import connected_components
+
+    monkeypatch.setattr(simhash_dedup, "BLOCK", 4)
+    rnd = random.Random(2)
+    fps = sorted({(0x1234567 << 30) | rnd.getrandbits(6) << 3 | (rnd.getrandbits(8) << 50) for _ in range(120)})
+    got = dict(connected_components(simhash_dedup.near_links(spark.createDataFrame([(f,) for f in fps], "fp long"), 4)).collect())
+    up = {f: f for f in fps}
+    changed = True
+    while changed:
+        changed = False
+        for a in fps:
+            for b in fps:
+                if up[b] < up[a] and (a ^ b).bit_count() <= 4:
+                    up[a], changed = up[b], True
+    assert {f: got.get(f, f) for f in fps} == up
+
+
+def test_phrases_do_not_depend_on_chunks(monkeypatch):
+    """The parse of a long text is the same whatever is parsed at once."""
+    import numpy as np
+
+    rnd = random.Random(4)
+    data = bytes(rnd.choice(b"abcd ") for _ in range(20_000))
+    whole = [np.concatenate(x) for x in zip(*substring_dedup.phrases(data), strict=True)]
+    monkeypatch.setattr(substring_dedup, "CHUNK", 700)
+    parts = [np.concatenate(x) for x in zip(*substring_dedup.phrases(data), strict=True)]
+    places = lambda rows: {x: t for lo, hi, t in zip(*rows, strict=True) for x in range(lo, hi + 1)}
+    assert places(whole) == places(parts) and len(parts[0]) > len(whole[0])
+
+
+def test_language_of_long_texts(monkeypatch):
+    """Trigrams are those of the text as a whole, and classes of bytes cover all."""
+    classes = language_id.byte_classes()
+    c, codes = language_id._codes("Straße" * 50, classes)
+    assert len(codes) == len(c) - 2 == len(("Straße" * 50).encode()) and classes.max() < language_id.CLASSES
+
+
+def test_hot_hosts_get_their_priors(spark, monkeypatch):
+    """A prior by broadcast is that by shuffle."""
+    from partflow.llm.common import Workspace
+
+    rows = [("big", i) for i in range(60)] + [("small", 100), ("other", 101), (None, 102), ("unseen", 103)]
+    scored = spark.createDataFrame(rows, "host string, n long")
+    priors = spark.createDataFrame([("big", [0.1, 0.9]), ("small", [0.5, 0.5]), ("other", [1.0, 0.0])], "host string, prior array<double>")
+    got = []
+    for share in (2, 1_000_000):
+        monkeypatch.setattr(language_id, "HOT_SHARE", share)
+        got.append(Counter((r["host"], r["n"], None if r["prior"] is None else tuple(r["prior"])) for r in language_id.with_priors(Workspace(spark, "t"), scored, priors).collect()))
+    assert got[0] == got[1] and sum(got[0].values()) == len(rows)
+
+
+def test_posteriors_by_brute_force(spark):
+    """The fused posterior of every row against a plain computation from its definition."""
+    import math
+
+    rnd = random.Random(3)
+    vocab = {"en": ["the", "and", "of", "that"], "fr": ["le", "être", "vous", "que"]}
+    rows = [(i, " ".join(rnd.choice(vocab[lang]) for _ in range(6)), lang if i % 5 else None, ["en", "fr", None][i % 3], ["a.x.org", "b.x.org", "c7", None][i % 4]) for i, lang in enumerate(list(vocab) * 15)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, declared string, address string, host string")
+    langs, classes = ("en", "fr"), language_id.byte_classes()
+    size = language_id.CLASSES
+    n3 = {g: Counter() for g in langs}
+    for _, text, lang, _, _ in rows:
+        if lang:
+            n3[lang].update(language_id._codes(text, classes)[1].tolist())
+    n1 = Counter()
+    for g in langs:
+        for code, n in n3[g].items():
+            n1[code % size] += n
+    total = sum(n1.values()) + size * language_id.SMOOTH
+    p1 = lambda c: (n1[c] + language_id.SMOOTH) / total
+    s = size * language_id.SMOOTH
+    n2 = {g: Counter() for g in langs}
+    for g in langs:
+        for code, n in n3[g].items():
+            n2[g][code % (size * size)] += n
+    row2 = {g: Counter() for g in langs}
+    row3 = {g: Counter() for g in langs}
+    for g in langs:
+        for code, n in n2[g].items():
+            row2[g][code // size] += n
+        for code, n in n3[g].items():
+            row3[g][code // size] += n
+    p2 = lambda g, code: (n2[g][code % (size * size)] + s * p1(code % size)) / (row2[g][code // size % size] + s)
+    p3 = lambda g, code: (n3[g][code] + s * p2(g, code)) / (row3[g][code // size] + s)
+    like = {i: [sum(math.log(p3(g, c)) for c in language_id._codes(text, classes)[1].tolist()) for g in langs] for i, text, *_ in rows}
+    votes, kin, world = {}, {}, [0.0, 0.0]
+    of = lambda host: "x.org" if host.endswith(".x.org") else "c"
+    for i, _, _, _, host in rows:
+        if host:
+            at = max(range(2), key=lambda j: like[i][j])
+            votes.setdefault(host, [0.0, 0.0])[at] += 1
+            kin.setdefault(of(host), [0.0, 0.0])[at] += 1
+            world[at] += 1
+    lean = lambda n, up: [(a + language_id.LEAN * b) / (sum(n) + language_id.LEAN) for a, b in zip(n, up, strict=True)]
+    for r in language_id.identify(df, langs).collect():
+        i, _, lang, address, host = rows[r["doc_id"]]
+        prior = lean(votes[host], lean(kin[of(host)], lean(world, [0.5, 0.5]))) if host else [0.5, 0.5]
+        logs = []
+        for j, g in enumerate(langs):
+            x = language_id.TEMPER * like[i][j] + math.log(prior[j])
+            for said, trust in ((lang, language_id.RELIABLE_DECLARED), (address, language_id.RELIABLE_ADDRESS)):
+                x += 0 if said is None else math.log(trust if said == g else 1 - trust)
+            logs.append(x)
+        best = max(range(2), key=lambda j: logs[j])
+        assert r["lang"] == langs[best] and abs(r["posterior"] - 1 / sum(math.exp(x - logs[best]) for x in logs)) < 1e-4
+
+
+def test_kneser_ney_by_brute_force(spark):
+    """Perplexities of every row against a plain computation from the definition of the model."""
+    import math
+
+    rnd = random.Random(6)
+    good = ["".join(rnd.choice("ab c") for _ in range(rnd.randint(3, 30))) for _ in range(40)]
+    rows = [(i, "en", t) for i, t in enumerate(good)] + [(100, "en", "zz top 9"), (101, "en", "abc" * 40), (102, "en", None)]
+    docs = spark.createDataFrame(rows, "doc_id long, lang string, text string")
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(40)], "doc_id long, quality int, toxic int")
+    held = {r["doc_id"] for r in kneser_ney.trusted(labels).where("held_out").collect()}
+    order, top = 3, Counter()
+    grams = lambda data, k: [(b"\0" * (order - 1) + data)[i + order - k : i + order] for i in range(len(data))]
+    for i, _, t in rows[:40]:
+        if i not in held:
+            top.update(grams(kneser_ney.prepared(t), order))
+    counts = {order: top}
+    for k in (2, 1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    off = {}
+    for k, c in counts.items():
+        n = [0, *[sum(1 for x in c.values() if x == i) for i in (1, 2, 3, 4)]]
+        y = n[1] / (n[1] + 2 * n[2]) if n[1] else 0.5
+        off[k] = [0.0, *[max(0.05, min(i - 0.05, i - (i + 1) * y * n[i + 1] / n[i] if n[i] else i / 2)) for i in (1, 2, 3)]]
+
+    def p(g):
+        k = len(g)
+        if not k:
+            return 1 / 256
+        own = [x for x in counts[k] if x[:-1] == g[:-1]]
+        total = sum(counts[k][x] for x in own)
+        if not total:
+            return p(g[1:])
+        left = sum(off[k][min(3, counts[k][x])] for x in own)
+        seen = counts[k].get(g, 0)
+        return (max(0.0, seen - off[k][min(3, seen)]) + left * p(g[1:])) / total
+
+    for r in kneser_ney.classify(docs, labels, order=order).collect():
+        data = kneser_ney.prepared(rows[r["doc_id"] if r["doc_id"] < 40 else r["doc_id"] - 60][2])
+        if data:
+            cost = -sum(math.log(p(g)) for g in grams(data, order))
+            assert abs(r["perplexity"] - math.exp(cost / len(data))) < 1e-6 * r["perplexity"]
+        else:
+            assert r["perplexity"] is None
