@@ -57,13 +57,13 @@ class Workspace:
         """``df``, written once and read back. With ``free``, shuffle files of what made it can go at once.
 
         ``compact`` is for tables of short rows: they are dealt to as many files as the cluster has cores. ``merge`` is for
-        those that come out of a shuffle: its tasks are merged to a few a core, without another shuffle.
+        those that come out of a shuffle: its tasks are merged to one a core, without another shuffle.
         """
         schema = df.schema
         if compact:
             df = df.repartition(self.spark.sparkContext.defaultParallelism)
         elif merge:
-            df = df.coalesce(4 * self.spark.sparkContext.defaultParallelism)
+            df = df.coalesce(self.spark.sparkContext.defaultParallelism)
         df.write.parquet(self.path(name), mode="overwrite", compression="zstd", partitionBy=partition_by)
         del df
         if free:
