@@ -26,7 +26,7 @@ WEIGHTS = (3, 1, 2)
 SHARE_PERCENT = 150
 MOST_PASSES = 2
 #: Rows in one slice of a queue; a slice is sorted in one task.
-SLICE_ROWS = 20_000
+SLICE_ROWS = 4_000
 SEED = 42
 
 
