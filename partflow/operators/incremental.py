@@ -26,11 +26,6 @@ def _turned(edges: DataFrame, *more: str) -> DataFrame:
     return edges.select(F.explode(F.array(way("u", "v"), way("v", "u"))).alias("x")).select("x.*")
 
 
-def _count(rows: DataFrame, column: str) -> dict:
-    """Rows by part: at most one row a part reaches the driver."""
-    return {r[column]: r["n"] for r in rows.groupBy(column).agg(F.count("*").alias("n")).collect()}
-
-
 class Incrementalizer:
     """``method`` made incremental.
 
@@ -66,6 +61,11 @@ class Incrementalizer:
         account["read"] += observed(seen) or 0
         return out
 
+    def _sizes(self, ws: Workspace, placed: DataFrame, size: dict) -> tuple[DataFrame, int, dict]:
+        """What a run placed, its rows, and the sizes of parts with it."""
+        placed, n, taken = ws.tallied(placed, "placed", "part", sorted(size))
+        return placed, n, {p: m + taken[p] for p, m in size.items()}
+
     def _plan(self, store: Store, ws: Workspace, gone: DataFrame, at: str, cap: int, touched: list[int]) -> tuple[DataFrame, list[int]]:
         """(bkt, part, r) and the buckets that give something up."""
         less = gone.groupBy(bucket(at, store.buckets).alias("bkt"), "part").agg((-F.count("*")).alias("cnt"))
@@ -76,16 +76,16 @@ class Incrementalizer:
     # ------------------------------------------------------------ vertex-cut
 
     def _edges(self, store: Store, ws: Workspace, last: DataFrame, account: dict) -> PartitionState:
-        touched = ws.keep(vertices(last), "touched", free=False)
-        tb = store.buckets_of(touched)
+        parts = sorted(store.size)
+        touched = vertices(last)
+        tb = store.buckets_of(touched, n=account["updates"])
         near = self._scan(store, ws, account, "near", "arcs", tb, lambda t: t.join(touched.select(F.col("v").alias("src")), "src", "left_semi"))
         present = near.where("src < dst").select(F.col("src").alias("u"), F.col("dst").alias("v"), "part")
-        effective = ws.keep(last.join(present, ["u", "v"], "left").where("(op = 'delete') = (part IS NOT NULL)"), "effective", free=False)
-        by = {(r["op"], r["part"]): r["n"] for r in effective.groupBy("op", "part").agg(F.count("*").alias("n")).collect()}
+        effective, n_effective, lost_by = ws.tallied(last.join(present, ["u", "v"], "left").where("(op = 'delete') = (part IS NOT NULL)"), "effective", "part", parts)
         gone = effective.where("op = 'delete'").select("u", "v", "part")
         gone_both = _turned(gone)
-        size = {p: n - by.get(("delete", p), 0) for p, n in store.size.items()}
-        n_edges = sum(size.values()) + by.get(("insert", None), 0)
+        size = {p: n - lost_by[p] for p, n in store.size.items()}
+        n_edges = sum(size.values()) + n_effective - sum(lost_by.values())
         cap = capacity(n_edges, store.k, store.ppm)
         pieces = [effective.where("op = 'insert'").select("u", "v", F.lit(None).cast("int").alias("old"))]
         alive = near.join(gone_both, ["src", "dst"], "left_anti")
@@ -101,48 +101,46 @@ class Incrementalizer:
         free = pieces[0]
         for piece in pieces[1:]:
             free = free.unionByName(piece)
-        free, n_free = ws.counted(free, "free")
-        for p, n in _count(free.where("old IS NOT NULL"), "old").items():
-            size[p] -= n
-        ends = ws.keep(vertices(free), "ends", free=False)
-        vb = store.buckets_of(ends)
+        free, n_free, freed = ws.tallied(free, "free", "old", parts)
+        size = {p: n - freed[p] for p, n in size.items()}
+        ends = vertices(free)
+        vb = store.buckets_of(ends, n=n_free)
         away = gone_both.unionByName(_turned(free))
         cov = self._scan(store, ws, account, "cover", "arcs", vb, lambda t: t.join(ends.select(F.col("v").alias("src")), "src", "left_semi").join(away, ["src", "dst"], "left_anti").groupBy(F.col("src").alias("v"), "part").agg(F.count("*").alias("cnt")))
         placed, log = self.method.run(Region(free, cov, None, size, store.k, cap, n_free, (n_edges, 0)))
+        placed, _, size = self._sizes(ws, placed, size)
         moved = free.join(placed.select("u", "v", "part"), ["u", "v"]).where("NOT (old <=> part)").select("u", "v", F.col("old").alias("old_part"), F.col("part").alias("new_part"))
         lost = gone.select("u", "v", F.col("part").alias("old_part"), F.lit(None).cast("int").alias("new_part"))
         change, n_change = ws.counted(moved.unionByName(lost), "change")
         rows = _turned(change, "new_part").select("src", "dst", F.col("new_part").alias("part"), F.col("new_part").isNotNull().alias("alive"))
         signed = change.select(bucket("u", store.buckets).alias("bkt"), F.explode(F.array(F.struct(F.col("old_part").alias("part"), F.lit(-1).cast("long").alias("n")), F.struct(F.col("new_part").alias("part"), F.lit(1).cast("long").alias("n")))).alias("x")).where("x.part IS NOT NULL")
-        for p, n in _count(placed, "part").items():
-            size[p] += n
         account |= {"region": n_free, "changes": n_change, "written": 2 * n_change, "rounds": len(log.rounds)}
-        written = sorted(set(store.buckets_of(vertices(change)))) if n_change else []
+        written = store.buckets_of(vertices(change), n=n_change) if n_change else []
         new = store.append({"arcs": (rows, 2 * n_change)}, signed.groupBy("bkt", "x.part").agg(F.sum("x.n").alias("cnt")), written, n_edges=n_edges, size=size)
         return new.state(tuple(log.rounds), change, account)
 
     # ------------------------------------------------------------ edge-cut
 
     def _vertices(self, store: Store, ws: Workspace, last: DataFrame, account: dict) -> PartitionState:
+        parts = sorted(store.size)
         touched = ws.keep(vertices(last), "touched", free=False)
-        tb = store.buckets_of(touched)
+        tb = store.buckets_of(touched, n=account["updates"])
         near = self._scan(store, ws, account, "near", "arcs", tb, lambda t: t.join(touched.select(F.col("v").alias("src")), "src", "left_semi"))
         old = self._scan(store, ws, account, "old", "nodes", tb, lambda t: t.join(touched, "v", "left_semi"))
         present = near.where("src < dst").select(F.col("src").alias("u"), F.col("dst").alias("v"), F.lit(True).alias("there"))
-        effective = ws.keep(last.join(present, ["u", "v"], "left").where("(op = 'delete') = (there IS NOT NULL)").drop("there"), "effective", free=False)
+        effective = last.join(present, ["u", "v"], "left").where("(op = 'delete') = (there IS NOT NULL)").drop("there")
         sign = F.when(F.col("op") == "insert", 1).otherwise(-1).cast("long")
-        steps = ws.keep(_turned(effective.withColumn("n", sign), "n"), "steps", free=False)
+        steps, n_steps, signs = ws.tallied(_turned(effective.withColumn("n", sign), "n"), "steps", "n", [1, -1])
         # Degrees after the batch tell which touched vertices vanish and which are new.
         degree = near.select(F.col("src").alias("v"), F.lit(1).cast("long").alias("n")).unionByName(steps.select(F.col("src").alias("v"), "n")).groupBy("v").agg(F.sum("n").alias("d"))
         seen = touched.join(degree, "v", "left").join(old.select("v", "part"), "v", "left").select("v", "part", (F.coalesce("d", F.lit(0)) > 0).alias("lives"))
-        seen = ws.keep(seen.where("part IS NOT NULL OR lives"), "seen", free=False)
+        seen = seen.where("part IS NOT NULL OR lives").withColumn("fate", F.when(F.col("part").isNull(), 0).when(F.col("lives"), -1).otherwise(F.col("part")))
+        seen, _, fates = ws.tallied(seen, "seen", "fate", [0, *parts])
         vanished = seen.where("part IS NOT NULL AND NOT lives").select("v", "part")
         fresh = seen.where("part IS NULL").select("v")
-        counts = {(r["part"], r["lives"]): r["n"] for r in seen.groupBy("part", "lives").agg(F.count("*").alias("n")).collect()}
-        size = {p: n - counts.get((p, False), 0) for p, n in store.size.items()}
-        n_vertices = sum(size.values()) + counts.get((None, True), 0)
-        changed = {r["op"]: r["n"] for r in effective.groupBy("op").agg(F.count("*").alias("n")).collect()}
-        n_edges = store.n_edges + changed.get("insert", 0) - changed.get("delete", 0)
+        size = {p: n - fates[p] for p, n in store.size.items()}
+        n_vertices = sum(size.values()) + fates[0]
+        n_edges = store.n_edges + (signs[1] - signs[-1]) // 2
         cap = capacity(n_vertices, store.k, store.ppm)
         # What the updates do to the scores of their ends, by the old parts of the other ends.
         first = steps.join(old.select(F.col("v").alias("dst"), "part"), "dst").groupBy(F.col("src").alias("v"), "part").agg(F.sum("n").alias("nbr_w")).where("nbr_w <> 0")
@@ -162,10 +160,9 @@ class Incrementalizer:
         free = pieces[0]
         for piece in pieces[1:]:
             free = free.unionByName(piece.select("v", "old"))
-        free, n_free = ws.counted(free, "free")
-        for p, n in _count(free.where("old IS NOT NULL"), "old").items():
-            size[p] -= n
-        fb = store.buckets_of(free)
+        free, n_free, freed = ws.tallied(free, "free", "old", parts)
+        size = {p: n - freed[p] for p, n in size.items()}
+        fb = store.buckets_of(free, n=n_free)
         mine = free.select(F.col("v").alias("src"))
         after = steps.join(mine, "src", "left_semi")
         links = self._scan(store, ws, account, "links", "arcs", fb, lambda t: t.join(mine, "src", "left_semi").join(after, ["src", "dst"], "left_anti").unionByName(after.where("n > 0").select("src", "dst")))
@@ -173,7 +170,7 @@ class Incrementalizer:
         lent = inner.where("old IS NOT NULL").select(F.col("src").alias("v"), F.col("old").alias("part"), F.lit(-1).cast("long").alias("nbr_w"))
         scores = self._scan(store, ws, account, "scores", "scores", fb, lambda t: t.join(free, "v", "left_semi").unionByName(first.join(free, "v", "left_semi")).unionByName(lent).groupBy("v", "part").agg(F.sum("nbr_w").alias("nbr_w")).where("nbr_w > 0"))
         placed, log = self.method.run(Region(free.select("v"), scores, inner.select("src", "dst"), size, store.k, cap, n_free, (n_edges, n_vertices)))
-        both = ws.keep(free.join(placed.select("v", "part", "is_start"), "v"), "both", free=False)
+        both, _, size = self._sizes(ws, free.join(placed.select("v", "part", "is_start"), "v"), size)
         moved = both.where("NOT (old <=> part)").select("v", F.col("old").alias("old_part"), F.col("part").alias("new_part"))
         lost = vanished.select("v", F.col("part").alias("old_part"), F.lit(None).cast("int").alias("new_part"))
         change, n_change = ws.counted(moved.unionByName(lost), "change")
@@ -182,11 +179,8 @@ class Incrementalizer:
         told, n_told = ws.counted(told.unionByName(first).groupBy("v", "part").agg(F.sum("nbr_w").alias("nbr_w")).where("nbr_w <> 0"), "told")
         nodes = both.select("v", "part", "is_start", F.lit(True).alias("alive")).unionByName(vanished.select("v", "part", F.lit(False).alias("is_start"), F.lit(False).alias("alive")))
         signed = change.select(bucket("v", store.buckets).alias("bkt"), F.explode(F.array(F.struct(F.col("old_part").alias("part"), F.lit(-1).cast("long").alias("n")), F.struct(F.col("new_part").alias("part"), F.lit(1).cast("long").alias("n")))).alias("x")).where("x.part IS NOT NULL")
-        for p, n in _count(placed, "part").items():
-            size[p] += n
-        n_steps = 2 * sum(changed.values())
         account |= {"region": n_free, "changes": n_change, "written": n_steps + n_free + n_told, "rounds": len(log.rounds)}
-        written = sorted({*tb, *fb, *store.buckets_of(told)})
+        written = sorted({*tb, *fb, *store.buckets_of(told, n=n_told)})
         tables = {"arcs": (steps.select("src", "dst", (F.col("n") > 0).alias("alive")), n_steps), "nodes": (nodes, n_free), "scores": (told, n_told)}
         new = store.append(tables, signed.groupBy("bkt", "x.part").agg(F.sum("x.n").alias("cnt")), written, n_edges=n_edges, n_vertices=n_vertices, size=size)
         return new.state(tuple(log.rounds), change, account)

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from partflow.functions.hashing import mix
 from partflow.operators.updates import arcs
 from partflow.plans.state import PartitionState
-from partflow.storage import Workspace, listed
+from partflow.storage import Workspace, listed, write_text
 
 BUCKETS = 32
 #: Segments that a bucket may have before it is compacted.
@@ -89,7 +89,7 @@ class Store:
     @classmethod
     def open(cls, spark: SparkSession, root: str, version: int | None = None) -> Store:
         """The last committed version at ``root``, or an earlier one."""
-        found = [int(name[1:]) for name in listed(spark, f"{root}/manifest") if name.startswith("v")]
+        found = [int(name[1:]) for name in listed(spark, f"{root}/manifest") if name[:1] == "v"]
         if not found:
             raise ValueError(f"no store at {root}")
         text = spark.read.text(f"{root}/manifest/v{max(found) if version is None else version}", wholetext=True).first()[0]
@@ -99,7 +99,7 @@ class Store:
 
     def commit(self) -> Store:
         m = {name: getattr(self, name) for name in ("kind", "k", "ppm", "buckets", "version", "n_edges", "n_vertices", "size", "lineage", "floors", "segments")}
-        self.spark.createDataFrame([(json.dumps(m),)], "manifest string").coalesce(1).write.mode("overwrite").text(f"{self.root}/manifest/v{self.version}")
+        write_text(self.spark, f"{self.root}/manifest/v{self.version}", json.dumps(m))
         return self
 
     # ------------------------------------------------------------ writing
@@ -187,8 +187,13 @@ class Store:
         got = self.spark.read.schema(STATS).parquet(f"{self.root}/stats").where(F.col("seq").isin(list(self.lineage)))
         return got.groupBy("bkt", "part").agg(F.sum("cnt").alias("cnt")).where("cnt <> 0")
 
-    def buckets_of(self, some: DataFrame, column: str = "v") -> list[int]:
-        """Numbers of the buckets of the vertices ``column``: at most as many as there are buckets."""
+    def buckets_of(self, some: DataFrame, column: str = "v", n: int = 0) -> list[int]:
+        """Numbers of the buckets of the vertices ``column``: at most as many as there are buckets.
+
+        ``n``, if known, is the number of rows: so many that hardly a bucket is left out are not looked at.
+        """
+        if n > 8 * self.buckets:
+            return list(range(self.buckets))
         return sorted(r["bkt"] for r in some.select(bucket(column, self.buckets).alias("bkt")).distinct().collect())
 
     def edges(self) -> DataFrame:

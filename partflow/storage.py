@@ -78,6 +78,15 @@ class Workspace:
         n = observed(seen)
         return out, out.count() if n is None else n
 
+    def tallied(self, df: DataFrame, name: str, column: str, values: list) -> tuple[DataFrame, int, dict]:
+        """``df`` written and read back, its rows, and how many have each of ``values`` (a row a part) in a column, counted as they are written."""
+        seen = Observation()
+        each = [F.count_if(F.col(column) == v).alias(f"v{i}") for i, v in enumerate(values)]
+        out = self.keep(df.observe(seen, F.count(F.lit(1)).alias("n"), *each), name, free=False)
+        n = observed(seen)
+        got = seen.get if n is not None else out.agg(F.count(F.lit(1)).alias("n"), *each).first().asDict()
+        return out, int(got["n"]), {v: int(got[f"v{i}"]) for i, v in enumerate(values)}
+
     def drop(self, *names: str) -> None:
         """Deletes tables that nothing reads any more."""
         jvm, conf = self.spark._jvm, self.spark._jsc.hadoopConfiguration()
@@ -98,6 +107,14 @@ def observed(seen: Observation) -> int | None:
         return None
 
 
+def write_text(spark: SparkSession, path: str, text: str) -> None:
+    """A small file, written by the driver through Hadoop's file systems; it replaces one that is there."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    out = at.getFileSystem(spark._jsc.hadoopConfiguration()).create(at, True)
+    out.write(bytearray(text.encode()))
+    out.close()
+
+
 def listed(spark: SparkSession, folder: str) -> list[str]:
     """Names in a folder of any file system that Hadoop reads; none if it is not there."""
     at = spark._jvm.org.apache.hadoop.fs.Path(folder)
