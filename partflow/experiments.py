@@ -226,6 +226,7 @@ SQL: dict[str, str] = {
     "exp_road_holds": _want([(m, 8, 10, "both") for m in PAIR]),
     "exp_windows_holds": _FEED + " SELECT method, CAST(w AS INTEGER) AS \"window\", count(*) FILTER (b <= w AND d > w) AS edges, true AS balanced FROM x, range(3, 6) r(w), (VALUES ('neighbor_expansion'), ('greedy_growth')) t(method) GROUP BY 1, 2",
     "exp_growth_holds": "SELECT method, CAST(3 AS BIGINT) AS sizes, true AS flat, true AS balanced FROM (VALUES ('neighbor_expansion'), ('greedy_growth')) t(method)",
+    "exp_control": "SELECT * FROM (VALUES ('incremental', true), ('hash', false)) t(run, balanced)",
     "exp_apps_holds": "SELECT method, true AS sends_near FROM (VALUES ('neighbor_expansion'), ('greedy_growth'), ('stream_edge'), ('stream_vertex')) t(method)",
 }
 
