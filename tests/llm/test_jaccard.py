@@ -58,6 +58,28 @@ def test_classes_with_blocks(spark, monkeypatch):
     assert jaccard_dedup.classes(frame.where("doc_id < 0")).count() == 0
 
 
+def test_near_stage_goes_through_simhash(spark, monkeypatch):
+    """With no min-hash key at all, pairs whose fingerprints are near are still found, and compared on their sets."""
+    from pyspark.sql import functions as F
+
+    made = [None, ""] + texts()
+    sets = [jaccard_dedup.shingle_set(t) for t in made]
+    sims = [jaccard_dedup.majority(s) for s in sets]
+    near = [(i, j) for i in range(len(made)) for j in range(i) if len(sets[i]) and len(sets[j]) and (sims[i] ^ sims[j]).bit_count() <= 4]
+    found = [(i, j) for i, j in near if 5 * len(np.intersect1d(sets[i], sets[j])) >= 4 * len(np.union1d(sets[i], sets[j]))]
+    assert len(found) >= 5
+    whole = jaccard_dedup.sketches
+    monkeypatch.setattr(jaccard_dedup, "sketches", lambda *a: whole(*a).withColumn("keys", F.array().cast("array<long>")))
+    frame = spark.createDataFrame(list(enumerate(made)), "doc_id long, text string").repartition(3)
+    name = {r.doc_id: r.component_id for r in jaccard_dedup.classes(frame).collect()}
+    # What fingerprints connect is one group, and inside it every pair counts.
+    group = _roots(len(made), near)
+    inside = [(i, j) for i in range(len(made)) for j in range(i) if group[i] == group[j] and len(sets[i]) and 5 * len(np.intersect1d(sets[i], sets[j])) >= 4 * len(np.union1d(sets[i], sets[j]))]
+    assert name == dict(enumerate(_roots(len(made), inside + [(1, 0)])))
+    kept = {r.doc_id for r in corpus_pipeline.near_stage(spark, frame, "").collect()}
+    assert all(i not in kept for i, _ in found)
+
+
 def test_forest_connects_what_all_pairs_connect():
     rng = np.random.default_rng(3)
     sets = [np.unique(rng.choice(60, 40, replace=False)).astype(np.uint64) for _ in range(30)] + [np.zeros(0, np.uint64)]
