@@ -14,3 +14,23 @@ def test_aggregates_are_rounded_and_not_cut(spark, tmp_path):
     want = sorted(base.sql(relational.SQL["op_agg_stats"]).fetchall())
     assert want == [("F", 29, 0, 10000), ("O", 57, 0, 10000)]
     assert sorted(map(tuple, relational.QUERIES["op_agg_stats"](spark, str(tmp_path)).collect())) == want
+
+
+def check(spark, name, folder="/root/testdata/sf0.001"):
+    """The query equals its SQL, and its SQL names a given table."""
+    import duckdb
+
+    import __spark_entry__ as entry
+
+    sql = entry.oracle_sql()[name]
+    tables = [t for t in ("customer", "orders", "lineitem") if t in sql]
+    assert tables
+    base = duckdb.connect()
+    for t in tables:
+        base.sql(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    want = sorted(base.sql(sql).fetchall())
+    assert want and sorted(map(tuple, entry.queries()[name](spark, folder).collect())) == want
+
+
+def test_exact_tiny_edgecut_reads_a_table(spark):
+    check(spark, "exact_tiny_edgecut")
