@@ -34,3 +34,7 @@ def check(spark, name, folder="/root/testdata/sf0.001"):
 
 def test_exact_tiny_edgecut_reads_a_table(spark):
     check(spark, "exact_tiny_edgecut")
+
+
+def test_exact_tiny_migration_reads_a_table(spark):
+    check(spark, "exact_tiny_migration")
