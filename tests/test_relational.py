@@ -38,3 +38,7 @@ def test_exact_tiny_edgecut_reads_a_table(spark):
 
 def test_exact_tiny_migration_reads_a_table(spark):
     check(spark, "exact_tiny_migration")
+
+
+def test_exact_tiny_vertexcut_reads_a_table(spark):
+    check(spark, "exact_tiny_vertexcut")
