@@ -42,3 +42,7 @@ def test_exact_tiny_migration_reads_a_table(spark):
 
 def test_exact_tiny_vertexcut_reads_a_table(spark):
     check(spark, "exact_tiny_vertexcut")
+
+
+def test_fn_updates_json_reads_a_table(spark):
+    check(spark, "fn_updates_json")
