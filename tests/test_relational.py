@@ -46,3 +46,7 @@ def test_exact_tiny_vertexcut_reads_a_table(spark):
 
 def test_fn_updates_json_reads_a_table(spark):
     check(spark, "fn_updates_json")
+
+
+def test_op_recursive_cte_reads_a_table(spark):
+    check(spark, "op_recursive_cte")
