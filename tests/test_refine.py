@@ -4,7 +4,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from partflow.operators.repartition import Refiner
+from partflow.operators.repartition import Refiner, multilevel_repartition
+from partflow.plans.state import PartitionState
 
 
 def graph(spark, weighted: bool):
@@ -37,3 +38,18 @@ def test_refining_millions_is_one_task(spark, monkeypatch):
     monkeypatch.setattr(Refiner, "half_step", lambda *_: pytest.fail("half-steps as jobs"))
     sizes = {r["part"]: r["count"] for r in refiner.run(4).groupBy("part").count().collect()}
     assert sum(sizes.values()) == 90 and max(sizes.values()) <= 25
+
+
+def path_state(spark):
+    """A ring with chords, and halves of it."""
+    edges = spark.createDataFrame([(i, (i + d) % 120) if i + d < 120 else ((i + d) % 120, i) for i in range(120) for d in (1, 7)], "u long, v long")
+    return edges, spark.createDataFrame([(i, 1 + i // 60, False) for i in range(120)], "v long, part int, is_start boolean")
+
+
+def test_multilevel_repartition_refines_in_one_task(spark, monkeypatch):
+    monkeypatch.setattr(Refiner, "half_step", lambda *_: pytest.fail("half-steps as jobs"))
+    edges, halves = path_state(spark)
+    delta = spark.createDataFrame([(1, "delete", 0, 1), (2, "insert", 3, 200)], "seq long, op string, u long, v long")
+    got = multilevel_repartition(PartitionState("vertices", edges, halves, 2, 100_000), delta)
+    sizes = got.sizes()
+    assert sum(sizes.values()) == 121 and max(sizes.values()) <= got.cap()
