@@ -4,7 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from partflow.operators.repartition import Refiner, multilevel_repartition
+from partflow.operators.repartition import Refiner, multilevel, multilevel_repartition
 from partflow.plans.state import PartitionState
 
 
@@ -53,3 +53,10 @@ def test_multilevel_repartition_refines_in_one_task(spark, monkeypatch):
     got = multilevel_repartition(PartitionState("vertices", edges, halves, 2, 100_000), delta)
     sizes = got.sizes()
     assert sum(sizes.values()) == 121 and max(sizes.values()) <= got.cap()
+
+
+def test_multilevel_refines_in_one_task(spark, monkeypatch):
+    monkeypatch.setattr(Refiner, "half_step", lambda *_: pytest.fail("half-steps as jobs"))
+    got = multilevel(path_state(spark)[0], 2)
+    sizes = got.sizes()
+    assert sum(sizes.values()) == 120 and max(sizes.values()) <= got.cap()
