@@ -43,7 +43,7 @@ def test_no_order_of_all_rows(spark):
     assert "GlobalLimit 20000" not in plan
 
 
-@pytest.mark.parametrize("name", ["bounded_growth", "inc_gg_stable"])
+@pytest.mark.parametrize("name", ["bounded_growth", "inc_nx_stable", "inc_gg_stable"])
 def test_queries_put_their_runs_side_by_side(spark, monkeypatch, name):
     from partflow import queries
 
