@@ -1,4 +1,4 @@
-"""Independent runs share the cores, and the first of a hash order need no task that holds them all."""
+"""Independent runs share the cores; a batch is made once; the first of a hash order need no task that holds them all."""
 
 import threading
 
@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from partflow import storage
+from partflow.experiments import Setting
 from partflow.functions.hashing import edge_mix
 from partflow.plans.ordering import least
 from partflow.queries import QUERIES, Start
@@ -43,6 +44,12 @@ def test_no_order_of_all_rows(spark):
     assert "GlobalLimit 20000" not in plan
 
 
+def test_a_batch_is_made_once(spark):
+    s = Setting(spark, "path", spark.range(100).select(F.col("id").alias("u"), (F.col("id") + 1).alias("v")))
+    assert s.batch(10) is s.batch(10)
+    assert s.batch(10)[1].count() == 10
+
+
 @pytest.mark.parametrize("name", ["bounded_growth", "inc_nx_stable", "inc_gg_stable"])
 def test_queries_put_their_runs_side_by_side(spark, monkeypatch, name):
     from partflow import queries
