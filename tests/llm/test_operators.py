@@ -301,6 +301,23 @@ def test_page_evidence(spark):
     assert got[1] == ("fr-ca", "de", "a.example.fr") and got[3][1:] == ("es", "b.example.es")
 
 
+def test_op7_fuses_the_evidence_of_documents_and_pages(spark, tmp_path):
+    """Pages that differ in nothing but their address differ in their posterior, and every row of both tables has one."""
+    english, french = "the and of that with " * 4, "le vous que dans pour " * 4
+    docs = [(i, french if i % 2 else english, "fr" if i % 2 else "en", "s") for i in range(20)] + [(None, None, None, None)]
+    page = lambda i, path: (i, f"https://a.example.org/{path}{i}", f"<html lang={'fr' if i % 2 else 'en'}><p>{french if i % 2 else english}")
+    short = lambda i, path: (i, f"https://a.example.org/{path}{i}", "<p>x")
+    pages = [page(i, "") for i in range(18)] + [short(18, "fr/"), short(19, ""), short(20, "en/"), (None, None, None)]
+    spark.createDataFrame(docs, "doc_id long, text string, lang string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame(pages, "page_id long, url string, html string").write.parquet(f"{tmp_path}/pages.parquet")
+    rows = language_id.op7_evidence_fusion(spark, str(tmp_path)).collect()
+    assert Counter((r["doc_id"], r["page_id"]) for r in rows) == Counter([(i, None) for i in (*range(20), None)] + [(None, i) for i in (*range(21), None)])
+    got = {r["page_id"]: [r["posterior"], r["lang"]] for r in rows if r["page_id"] in (18, 19, 20)}
+    toward = {i: x if lang == "en" else 1 - x for i, (x, lang) in got.items()}
+    assert toward[18] < toward[19] < toward[20]
+    assert sorted((r["doc_id"], r["lang"], r["kept"]) for r in rows if r["doc_id"] is not None) == [(i, "fr" if i % 2 else "en", True) for i in range(20)]
+
+
 def test_kneser_ney_sums_to_one_and_flags_junk(spark):
     import numpy as np
 
